@@ -100,7 +100,10 @@ def _scan(buckets: int, words: int):
             first = np.flatnonzero(np.concatenate([[True], tok[1:] != tok[:-1]]))
             count = np.diff(np.append(first, len(tok)))
             frequent = np.repeat(count >= FREQUENT, count)
-            _pack(rows, _POSTINGS, tok[~frequent], [own[~frequent]], buckets)
+            cold, whose = tok[~frequent], own[~frequent]
+            for b, lo, hi in _slices(cold, buckets):  # nodes as places in a list of the slice's own
+                names, place = np.unique(whose[lo:hi], return_inverse=True)
+                rows.append((b, _POSTINGS, planes(cold[lo:hi]), planes(place.astype(np.uint32)), planes(names)))
             _pack(rows, _DIRECT, _u(own[frequent]), [tok[frequent]], buckets)
             _pack(rows, _WITNESS, tok[first[count >= FREQUENT]], [], buckets)
             _pack(rows, _SIZES, _u(node), [size], buckets)
@@ -153,7 +156,10 @@ def _count_nodes(buckets: int):
     def run(t: pa.Table) -> pa.Table:
         import pyarrow.compute  # noqa: F401
 
-        tok, node = _distinct(*_of(t, _POSTINGS, ("a", np.uint64), ("b", np.int64)))
+        posted = t.filter(pa.compute.equal(t.column("kind"), _POSTINGS))
+        (tok,) = _of(t, _POSTINGS, ("a", np.uint64))
+        node = [unplanes(c, np.int64)[unplanes(b, np.uint32)] for b, c in zip(posted.column("b").to_pylist(), posted.column("c").to_pylist(), strict=True)]
+        tok, node = _distinct(tok, np.concatenate(node or [np.zeros(0, np.int64)]))
         (known,) = _of(t, _WITNESS, ("a", np.uint64))
         first = np.flatnonzero(np.concatenate([[True], tok[1:] != tok[:-1]])) if len(tok) else np.zeros(0, np.int64)
         count = np.diff(np.append(first, len(tok)))

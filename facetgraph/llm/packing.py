@@ -220,7 +220,7 @@ def _pack_shards(df: DataFrame, pieces: int, level: int, capacity: int) -> DataF
     shards = max(1, -(-pieces // SHARD_PIECES))
     schema = T.StructType([*df.schema.fields, T.StructField("sequence_id", T.LongType()), T.StructField("offset", T.LongType()), T.StructField("_open", T.IntegerType())])
 
-    def run(key, t: pa.Table) -> pa.Table:
+    def run(key, t):
         shard = key[0].as_py()
         t = t.drop_columns(["_shard"])
         sizes = t.column("length").to_numpy()

@@ -9,8 +9,9 @@ suffixes at anchors are dealt by sampled splitters of their leading bytes, and e
 quicksort over the words (leading bytes, key, context). Equal neighbours by context: every window of them is
 repeated, all bytes of the context go. Equal by key only: some windows may be.
 
-Tier 2, windows. The suffixes at all places of those undecided anchors, and of one witness of each repeated context,
-are dealt and sorted in the same way, by leading bytes and the window.
+Tier 2, windows. The windows whose anchor is undecided, and those of one witness of each repeated context whose key
+stands in other contexts too, are dealt and sorted in the same way, by leading bytes and the window. Windows are asked
+for in parts: only where what all windows of the part share is repeated as well.
 
 A map chunk settles what repeats inside it and sends one row for it, so a passage of a third of all documents comes to
 a bucket at most once for each chunk. Keys that a chunk holds often with different contexts are split over all buckets
@@ -20,8 +21,6 @@ leading bytes never straddle two buckets). Keys, contexts and windows are compar
 
 from __future__ import annotations
 
-import hashlib
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -30,13 +29,16 @@ from pyspark.sql import functions as F
 from .common import byte_chunks, materialise, mix, planes, prefix_hash, range_hash, shuffle_count, table, unplanes
 
 WINDOW, KEY = 400, 200
+#: The windows of an anchor in so many parts by their starts; what all windows of a part share tells where to look on.
+PARTS = 4
 #: Rows of a chunk with one key and different contexts from which the key is split; suffixes of a chunk; rows of a bucket.
 OFTEN, CHUNK_SUFFIXES, BUCKET_ROWS = 32, 1_500_000, 8000
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 _SUFFIX, _MULTI, _WITNESS, _SETTLED = range(4)
-_PACKED = "bucket int, kind int, lead binary, key binary, context binary, doc binary, text binary, pos binary"
-_COLUMNS = (("lead", np.uint64), ("key", np.uint64), ("context", np.uint64), ("doc", np.int64), ("text", np.int64), ("pos", np.int32))
-COVERS, UNDECIDED = 1, 2
+_PACKED = "bucket int, kind int, lead binary, key binary, context binary, sub0 binary, sub1 binary, doc binary, text binary, pos binary"
+_COLUMNS = (("lead", np.uint64), ("key", np.uint64), ("context", np.uint64), ("sub0", np.uint64), ("sub1", np.uint64), ("doc", np.int64), ("text", np.int64), ("pos", np.int32))
+#: Bits of a flag: the whole context goes; the windows of parts 0 to 3 must be compared.
+COVERS, UNDECIDED = 1, 30
 
 
 def multikey_quicksort(words: list[np.ndarray], small: int = 2048) -> np.ndarray:
@@ -68,8 +70,8 @@ def _lead(data: np.ndarray, at: np.ndarray) -> np.ndarray:
     return out
 
 
-def anchors(data: np.ndarray, off: np.ndarray, h: np.ndarray, window: int, key: int) -> tuple[np.ndarray, np.ndarray]:
-    """Places of all anchors in data, and the document (between off[i] and off[i + 1]) of each."""
+def window_anchors(data: np.ndarray, off: np.ndarray, h: np.ndarray, window: int, key: int) -> tuple[np.ndarray, np.ndarray]:
+    """Starts of all windows inside the documents (document i from off[i] to off[i + 1]), and each one's anchor."""
     n = len(data)
     long = np.flatnonzero(np.diff(off) >= window)
     if not len(long):
@@ -85,11 +87,28 @@ def anchors(data: np.ndarray, off: np.ndarray, h: np.ndarray, window: int, key:
         low = np.minimum(low[: len(low) - (width - span)], low[width - span :])
     first, last = off[long], off[long + 1] - window
     starts = np.repeat(first - np.concatenate([[0], np.cumsum(last - first + 1)[:-1]]), last - first + 1) + np.arange((last - first + 1).sum())
-    a = (low[starts] & ((np.uint64(1) << bits) - np.uint64(1))).astype(np.int64)
-    a = a[np.concatenate([[True], a[1:] != a[:-1]])]
+    return starts, (low[starts] & ((np.uint64(1) << bits) - np.uint64(1))).astype(np.int64)
+
+
+def anchors(data: np.ndarray, off: np.ndarray, h: np.ndarray, window: int, key: int) -> tuple[np.ndarray, np.ndarray]:
+    """Places of all anchors in data, and the document of each."""
+    _, a = window_anchors(data, off, h, window, key)
+    a = a[np.concatenate([[True], a[1:] != a[:-1]])] if len(a) else a
     return a, np.searchsorted(off, a, side="right") - 1
 
 
+def _subs(h: np.ndarray, a: np.ndarray, first: np.ndarray, last: np.ndarray, window: int, key: int) -> tuple[np.ndarray, np.ndarray]:
+    """For each anchor and part, 32 bits of a hash of the bytes that all windows of the part share; 0: it has no window."""
+    step, out = (window - key) // PARTS, []
+    for q in range(PARTS):
+        lo = a - step * q
+        hi = lo + window - (step if q < PARTS - 1 else window - key - step * q)
+        ok = (lo >= first) & (hi <= last)
+        f = range_hash(h, np.where(ok, lo, first), np.where(ok, hi, first)) >> np.uint64(32)
+        out.append(np.where(ok, f | np.uint64(1), np.uint64(0)))
+    return out[0] << np.uint64(32) | out[1], out[2] << np.uint64(32) | out[3]
+
+
 def _rows(kind: int, buckets: np.ndarray, cols: list) -> list:
     """One packed row for each bucket."""
     order = np.argsort(buckets, kind="stable")
@@ -99,9 +118,9 @@ def _rows(kind: int, buckets: np.ndarray, cols: list) -> list:
 
 
 def _batch(rows: list) -> pa.RecordBatch:
-    cols = list(zip(*rows, strict=True)) if rows else [[]] * 8
-    kinds = [pa.int32(), pa.int32(), *[pa.binary()] * 6]
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["bucket", "kind", "lead", "key", "context", "doc", "text", "pos"])
+    cols = list(zip(*rows, strict=True)) if rows else [[]] * 10
+    kinds = [pa.int32(), pa.int32(), *[pa.binary()] * 8]
+    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["bucket", "kind", "lead", "key", "context", "sub0", "sub1", "doc", "text", "pos"])
 
 
 def _firsts(*words):
@@ -115,19 +134,20 @@ def _combine(cols: list, splitters: np.ndarray) -> list:
     if not len(cols[0]):
         return []
     order = np.lexsort((cols[2], cols[1]))
-    lead, key, ctx, doc, text, pos = cols = [c[order] for c in cols]
+    lead, key, ctx, _, _, doc, *_ = cols = [c[order] for c in cols]
     buckets = len(splitters) + 1
     new = _firsts(key, ctx)
     size = np.diff(np.append(np.flatnonzero(new), len(key)))
     multi = np.repeat(size > 1, size)
     rows = _rows(_SETTLED, (mix(doc[~new].view(np.uint64)) % np.uint64(buckets)).astype(np.int64), [c[~new] for c in cols])
-    lead, key, ctx, doc, text, pos, multi = (c[new] for c in (*cols, multi))
+    cols, multi = [c[new] for c in cols], multi[new]
+    lead, key, ctx = cols[:3]
     begin = np.flatnonzero(_firsts(key))
     size = np.diff(np.append(begin, len(key)))
     often = np.repeat(size >= OFTEN, size)
     own = np.searchsorted(splitters, lead, side="right")
     bucket = np.where(often, (mix(ctx ^ key) % np.uint64(buckets)).astype(np.int64), own)
-    part = lambda m: [c[m] for c in (lead, key, ctx, doc, text, pos)]
+    part = lambda m: [c[m] for c in cols]
     rows += _rows(_SUFFIX, bucket[~multi], part(~multi)) + _rows(_MULTI, bucket[multi], part(multi))
     tell = begin[size >= OFTEN]
     witness = np.zeros(len(key), bool)
@@ -141,7 +161,7 @@ def _combine(cols: list, splitters: np.ndarray) -> list:
 
 def _scan(splitters: np.ndarray, window: int, key: int):
     def run(batches):
-        held, n = [[] for _ in range(6)], 0
+        held, n = [[] for _ in range(8)], 0
         for b in batches:
             ids, texts = b.column("doc").to_numpy(), b.column("text_id").to_numpy()
             for lo, off, data in byte_chunks(b.column("text")):
@@ -151,12 +171,12 @@ def _scan(splitters: np.ndarray, window: int, key: int):
                     continue
                 left, right = np.maximum(off[d], a + key - window), np.minimum(off[d + 1], a + window)
                 ctx = mix(range_hash(h, left, right) + (a - left).astype(np.uint64) * _STEP)
-                for col, x in zip(held, (_lead(data, a), range_hash(h, a, a + key), ctx, ids[lo + d], texts[lo + d], (a - off[d]).astype(np.int32)), strict=True):
+                for col, x in zip(held, (_lead(data, a), range_hash(h, a, a + key), ctx, *_subs(h, a, off[d], off[d + 1], window, key), ids[lo + d], texts[lo + d], (a - off[d]).astype(np.int32)), strict=True):
                     col.append(x)
                 n += len(a)
                 if n >= CHUNK_SUFFIXES:
                     yield _batch(_combine([np.concatenate(c) for c in held], splitters))
-                    held, n = [[] for _ in range(6)], 0
+                    held, n = [[] for _ in range(8)], 0
         if n:
             yield _batch(_combine([np.concatenate(c) for c in held], splitters))
 
@@ -173,10 +193,10 @@ def _unpack(t: pa.Table, *kinds) -> list[np.ndarray]:
 
 def _flag_suffixes(t: pa.Table) -> pa.Table:
     """A bucket's suffixes in order: those whose context or key stands beside an equal one."""
-    lead, key, ctx, doc, text, pos, kind = _unpack(t, _SUFFIX, _MULTI, _WITNESS)
+    lead, key, ctx, sub0, sub1, doc, text, pos, kind = _unpack(t, _SUFFIX, _MULTI, _WITNESS)
     real = kind != _WITNESS
     order = multikey_quicksort([lead, key, ctx, (~real).astype(np.uint64)])
-    lead, key, ctx, doc, text, pos, kind = (c[order] for c in (lead, key, ctx, doc, text, pos, kind))
+    lead, key, ctx, sub0, sub1, doc, text, pos, kind = (c[order] for c in (lead, key, ctx, sub0, sub1, doc, text, pos, kind))
     act = np.zeros(len(key), np.int32)
     if len(key):
         real = kind != _WITNESS
@@ -184,15 +204,18 @@ def _flag_suffixes(t: pa.Table) -> pa.Table:
         k_run, c_run = np.cumsum(k_new) - 1, np.cumsum(c_new) - 1
         rows = np.bincount(c_run, weights=real)[c_run]
         again = (rows > 1) | (np.bincount(c_run, weights=kind == _MULTI)[c_run] > 0)
-        others = np.bincount(k_run, weights=c_new)[k_run] > 1  # the key stands in other contexts too
-        told = np.bincount(k_run, weights=~real)[k_run] > 0
+        told = np.bincount(k_run, weights=~real)[k_run] > 0  # rows of this key stand in other buckets
         act[again] |= COVERS
-        act[(~again | c_new) & (others | told)] |= UNDECIDED
+        one = np.flatnonzero(c_new)  # a row of each context
+        for q in range(PARTS):
+            sub = ((sub0, sub1)[q // 2][one] >> np.uint64(32 * (1 - q % 2))) & np.uint64(0xFFFFFFFF)
+            _, group, size = np.unique(mix(sub ^ mix(k_run[one].astype(np.uint64))), return_inverse=True, return_counts=True)
+            act[one[(sub > 0) & ((size[group] > 1) | told[one])]] |= 2 << q
         act[~real] = 0
     keep = act > 0
     s = _unpack(t, _SETTLED)
     cat = lambda a, b, k: pa.array(np.concatenate([a[keep], b]), k)
-    return pa.table({"doc": cat(doc, s[3], pa.int64()), "text_id": cat(text, s[4], pa.int64()), "pos": cat(pos, s[5], pa.int32()), "act": cat(act, np.full(len(s[3]), COVERS, np.int32), pa.int32())})
+    return pa.table({"doc": cat(doc, s[5], pa.int64()), "text_id": cat(text, s[6], pa.int64()), "pos": cat(pos, s[7], pa.int32()), "act": cat(act, np.full(len(s[5]), COVERS, np.int32), pa.int32())})
 
 
 def _union(lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -205,51 +228,32 @@ def _union(lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return lo[new], hi[np.append(np.flatnonzero(new)[1:] - 1, len(hi) - 1)]
 
 
-def _starts(pos: np.ndarray, n: int, window: int, key: int) -> np.ndarray:
-    """Starts of all windows that hold the key at one of pos."""
-    mark = np.zeros(n + 2, np.int64)
-    lo, hi = np.maximum(0, pos + key - window), np.minimum(pos, n - window)
-    ok = lo <= hi
-    np.add.at(mark, lo[ok], 1)
-    np.add.at(mark, hi[ok] + 1, -1)
-    return np.flatnonzero(np.cumsum(mark) > 0)
-
-
-_DONE = "doc long, text_id long, text string, lo array<int>, hi array<int>"
-
-
 def _second_tier(splitters: np.ndarray, window: int, key: int):
-    """Windows to compare, as packed rows; documents' own intervals are worked out again where they are needed."""
+    """Windows whose anchor asks for their part, as packed rows."""
+    step = (window - key) // PARTS
 
     def run(batches):
-        held, n = [[] for _ in range(6)], 0
+        held, n = [[] for _ in range(8)], 0
         for b in batches:
             ids, texts = b.column("doc").to_numpy(), b.column("text_id").to_numpy()
             pos, act = b.column("pos").to_pylist(), b.column("act").to_pylist()
             for lo, off, data in byte_chunks(b.column("text")):
                 h = prefix_hash(data)
+                asks = np.zeros(len(data) + 1, np.int64)
                 for i in range(len(off) - 1):
-                    p, a = np.array(pos[lo + i], np.int64), np.array(act[lo + i], np.int64)
-                    size = int(off[i + 1] - off[i])
-                    s = _starts(p[(a & UNDECIDED) > 0], size, window, key)
-                    if not len(s):
-                        continue
-                    # Windows inside a settled context have a witness elsewhere, unless this row is it.
-                    settled = p[a == COVERS]
-                    if len(settled):
-                        inside = np.zeros(size + 1, bool)
-                        inside[_starts(settled, size, window, key)] = True
-                        mine = np.zeros(size + 1, bool)
-                        mine[_starts(p[a == COVERS | UNDECIDED], size, window, key)] = True
-                        s = s[~inside[s] | mine[s]]
-                    at = s + off[i]
-                    fp = range_hash(h, at, at + window)
-                    for col, x in zip(held, (_lead(data, at), fp, np.zeros(len(s), np.uint64), np.full(len(s), ids[lo + i]), np.full(len(s), texts[lo + i]), s.astype(np.int32)), strict=True):
-                        col.append(x)
-                    n += len(s)
-                    if n >= CHUNK_SUFFIXES:
-                        yield _batch(_combine([np.concatenate(c) for c in held], splitters))
-                        held, n = [[] for _ in range(6)], 0
+                    np.bitwise_or.at(asks, np.array(pos[lo + i], np.int64) + off[i], np.array(act[lo + i], np.int64))
+                s, a = window_anchors(data, off, h, window, key)
+                own = (asks[a] >> (1 + np.minimum((a - s) // step, PARTS - 1))) & 1 > 0
+                s = s[own]
+                if not len(s):
+                    continue
+                d = np.searchsorted(off, s, side="right") - 1
+                for col, x in zip(held, (_lead(data, s), range_hash(h, s, s + window), *np.zeros((3, len(s)), np.uint64), ids[lo + d], texts[lo + d], (s - off[d]).astype(np.int32)), strict=True):
+                    col.append(x)
+                n += len(s)
+                if n >= CHUNK_SUFFIXES:
+                    yield _batch(_combine([np.concatenate(c) for c in held], splitters))
+                    held, n = [[] for _ in range(8)], 0
         if n:
             yield _batch(_combine([np.concatenate(c) for c in held], splitters))
 
@@ -258,13 +262,13 @@ def _second_tier(splitters: np.ndarray, window: int, key: int):
 
 def _flag_windows(t: pa.Table) -> pa.Table:
     """Runs (lo, hi) of starts of repeated windows for each document."""
-    lead, key, _, doc, text, pos, kind = _unpack(t, _SUFFIX, _MULTI)
+    lead, key, _, _, _, doc, text, pos, kind = _unpack(t, _SUFFIX, _MULTI)
     order = multikey_quicksort([lead, key])
     lead, key, doc, text, pos, kind = (c[order] for c in (lead, key, doc, text, pos, kind))
     run = np.cumsum(_firsts(lead, key)) - 1 if len(key) else np.zeros(0, np.int64)
     again = ((np.bincount(run) > 1) | (np.bincount(run, weights=kind == _MULTI) > 0))[run] if len(key) else np.zeros(0, bool)
     s = _unpack(t, _SETTLED)
-    return pa.table({"doc": pa.array(np.concatenate([doc[again], s[3]])), "text_id": pa.array(np.concatenate([text[again], s[4]])), "start": pa.array(np.concatenate([pos[again], s[5]]))})
+    return pa.table({"doc": pa.array(np.concatenate([doc[again], s[5]])), "text_id": pa.array(np.concatenate([text[again], s[6]])), "start": pa.array(np.concatenate([pos[again], s[7]]))})
 
 
 def _cut(window: int, key: int):
