@@ -17,7 +17,10 @@ def extract_from_urls(link: DataFrame) -> DataFrame:
 def render_entity_pages(hidden: DataFrame, facets: list[str], breadcrumb: int = 0) -> DataFrame:
     """entity_id, html: pages that print all facets, or (breadcrumb k > 0) the path of the first k facets only."""
     shown = facets if not breadcrumb else facets[:breadcrumb]
-    rows = F.concat(*[F.array_join(F.transform(F.col(f), lambda v, f=f: F.concat(F.lit(f"<li>{f}: "), v, F.lit("</li>"))), "") for f in shown])
+    def items(f: str):
+        return F.array_join(F.transform(F.col(f), lambda v: F.concat(F.lit(f"<li>{f}: "), v, F.lit("</li>"))), "")
+
+    rows = F.concat(*[items(f) for f in shown])
     return hidden.select("entity_id", F.concat(F.lit("<ul>"), rows, F.lit("</ul>")).alias("html"))
 
 

@@ -148,7 +148,7 @@ def generate_site(spark: SparkSession, sf_dir: str, site: str, config: SiteConfi
         results = results.union(lists.join(F.broadcast(ids)).select("src", F.explode(shown).alias("entity_id"), F.lit(config.promoted_block).alias("block")))
     entity_links = results.select("src", entity_url(F.col("entity_id")).alias("dst"), none.alias("anchor"), "block", none.alias("heading"))
     # Facet links: one for each value that refines the path's result, with the count in the anchor.
-    deep = pages.filter((F.col("sort") == 0) & (F.size("path") > 0)).select("path", "n", F.slice("path", 1, F.size("path") - 1).alias("parent"), F.element_at("path", -1).alias("last"))
+    deep = pages.filter((F.col("sort") == 0) & (F.size("path") > 0)).select("path", "n", F.slice("path", 1, F.greatest(F.size("path") - 1, F.lit(0))).alias("parent"), F.try_element_at("path", F.lit(-1)).alias("last"))
     deep = deep.withColumn("heading", F.substring_index("last", "=", 1)).withColumn("value", F.expr("substring(last, instr(last, '=') + 1)"))
     if config.hide_single_value_facets:
         deep = deep.withColumn("_k", F.count("*").over(Window.partitionBy("parent", "heading"))).filter("_k > 1")
