@@ -43,7 +43,7 @@ def shingle_sets(texts: pa.Array, words: int = WORDS):
     for lo, at, w in word_hashes(texts, _WORD_BYTE):
         rolled = np.zeros(len(w), np.uint64)
         for k in range(words):
-            rolled[: len(w) - k] += w[k:] * _STEPS[k]
+            rolled[: max(0, len(w) - k)] += w[k:] * _STEPS[k]
         rolled = mix(rolled)
         for i in range(len(at) - 1):
             n = at[i + 1] - at[i]
