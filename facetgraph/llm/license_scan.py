@@ -43,7 +43,7 @@ def template_join(df: DataFrame, templates: dict, percent: int, id_col: str, tex
 
     An exact set-similarity join. Tokens are ordered by how many blocks of the whole corpus hold them, rarest first.
     A block that holds `need` of a template's `size` tokens must hold one of its size - need + 1 rarest (prefix filter)
-    and must have `need` tokens (length filter); a block whose rarest shared token stands at place p of the order can
+    and must have `need` template tokens (length filter); a block whose rarest shared token stands at place p of the order can
     share size - p tokens at most (positional filter); what is left is counted exactly. Templates are a parameter of
     a few hundred short texts, so their side is a small literal table."""
     notices = [(label, i, sorted(set(t.split()))) for label, texts in templates.items() for i, t in enumerate(texts)]
@@ -52,11 +52,12 @@ def template_join(df: DataFrame, templates: dict, percent: int, id_col: str, tex
     if not vocabulary:
         return df.select(F.col(id_col).alias(id_col), F.lit("").alias("label"), F.lit(0.0).alias("containment")).limit(0)
     vocab = F.array(*map(F.lit, vocabulary))
-    lines = df.select(id_col, F.explode(F.split(F.coalesce(F.col(text_col), F.lit("")), "\n", -1)).alias("_line"))
     least = min(-(-percent * len(ws) // 100) for _, _, ws in notices)
-    rough = lines.filter(F.size(F.split("_line", _NOT_WORD)) >= least)  # length filter before words are compared
-    blocks = rough.select(id_col, F.array_intersect(F.array_distinct(_words(F.col("_line"))), vocab).alias("_b"), F.size(F.array_distinct(_words(F.col("_line")))).alias("_n"))
-    blocks = blocks.filter(F.size("_b") > 0)
+    low = F.split(F.translate(F.coalesce(F.col(text_col), F.lit("")), UPPER, LOWER), "\n", -1)
+    # The outer form has the same rows (a text has a line at least), and Spark adds no filter that cuts the words twice.
+    words = F.explode_outer(F.transform(low, lambda x: F.array_distinct(F.filter(F.split(x, _NOT_WORD), lambda w: w != ""))))
+    rough = df.select(id_col, words.alias("_d")).filter(F.size("_d") >= least)  # length filter before words are compared
+    blocks = materialise(rough.select(id_col, F.array_intersect("_d", vocab).alias("_b"))).filter(F.size("_b") > 0)
     counts = {r["w"]: r["n"] for r in blocks.select(F.explode("_b").alias("w")).groupBy("w").agg(F.count("*").alias("n")).collect()}  # at most one row for each template word
     rows = []
     for label, i, ws in notices:
@@ -67,9 +68,9 @@ def template_join(df: DataFrame, templates: dict, percent: int, id_col: str, tex
 
     def survives(t):
         first = F.array_position(F.transform(t["order"], lambda w: F.array_contains(F.col("_b"), w)), True)  # from 1; 0: none
-        return (F.col("_n") >= t["need"]) & (first > 0) & (first <= t["prefix"]) & (F.size(t["order"]) - first + 1 >= t["need"])
+        return (F.size("_b") >= t["need"]) & (first > 0) & (first <= t["prefix"]) & (F.size(t["order"]) - first + 1 >= t["need"])
 
-    pairs = blocks.select(id_col, "_b", F.explode(F.filter(side, survives)).alias("_t"))
+    pairs = blocks.filter(F.size("_b") >= least).select(id_col, "_b", F.explode_outer(F.filter(side, survives)).alias("_t")).filter("_t is not null")
     shared = F.size(F.array_intersect("_b", "_t.order"))
     hits = pairs.select(id_col, F.col("_t.label").alias("label"), F.col("_t.need").alias("_need"), shared.alias("_shared"), F.size("_t.order").alias("_size")).filter("_shared >= _need")
     return hits.select(id_col, "label", (F.col("_shared") / F.col("_size")).alias("containment"))
