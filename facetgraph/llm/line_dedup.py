@@ -34,8 +34,9 @@ def dedup_lines(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", m
     doc = F.coalesce(F.col(id_col).cast("long"), F.lit(-(2**63)))
     lines = F.split(F.coalesce(F.col(text_col), F.lit("")), "\n", -1)
     row = [doc.alias("_doc"), F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias("_text")]  # rows of one id with different texts keep apart
+    # The outer form has the same rows (a text has a line at least), and Spark adds no filter that cuts and hashes the lines twice.
     # Written once: hashes and places are a small share of the texts, which are then not cut into lines again.
-    spots = materialise(base.select(*row, F.posexplode(_keys(lines, min_chars)).alias("_pos", "_k")).filter("_k is not null").select("_doc", "_text", "_pos", "_k.h1", "_k.h2"))
+    spots = materialise(base.select(*row, F.posexplode_outer(_keys(lines, min_chars)).alias("_pos", "_k")).filter("_k is not null").select("_doc", "_text", "_pos", "_k.h1", "_k.h2"))
     # Distinct (key, document) pairs first, so that a key in a third of all documents is counted in pieces.
     pairs = spots.select("_doc", "h1", "h2").distinct()
     shared = materialise(pairs.groupBy("h1", "h2").agg(F.count("*").alias("_n"), F.max("_doc").alias("_last")).filter(F.col("_n") >= min_docs))
