@@ -56,3 +56,29 @@ def cluster_quality(cluster: DataFrame, truth: DataFrame) -> DataFrame:
     b = cell.groupBy("query").agg(F.sum("c").alias("n")).agg(F.sum(two(F.col("n"))).alias("pq"))
     c = cell.agg(F.sum(two(F.col("c"))).alias("pb"))
     return a.join(b).join(c).select((F.col("m") / F.col("n")).alias("purity"), (F.col("pb") / F.col("pc")).alias("pair_precision"), (F.col("pb") / F.col("pq")).alias("pair_recall"))
+
+
+def edge_quality(edges: DataFrame, truth: DataFrame) -> DataFrame:
+    """n_edges, n_truth, n_both, precision, recall of edges(parent, child) over queries as text, against truth(parent, child)."""
+    key = ["parent", "child"]
+    both = edges.select(*key).distinct().withColumn("m", F.lit(1)).join(truth.select(*key).distinct().withColumn("r", F.lit(1)), key, "full_outer")
+    c = both.agg(F.count("m").alias("n_edges"), F.count("r").alias("n_truth"), F.count(F.col("m") + F.col("r")).alias("n_both"))
+    share = lambda d: F.when(F.col(d) > 0, F.col("n_both") / F.col(d))
+    return c.select("*", share("n_edges").alias("precision"), share("n_truth").alias("recall"))
+
+
+def accuracy_curve(log: DataFrame, found: DataFrame, truth: DataFrame) -> DataFrame:
+    """tick, pages, n_found, precision, recall after each tick; log(url, tick) of fetches, found(entity_id, attr, value, tick).
+
+    Windows run over ticks only."""
+    from pyspark.sql import Window
+
+    first = found.groupBy(*KEY).agg(F.min("tick").alias("tick"))
+    hit = first.join(truth.select(*KEY).distinct().withColumn("_t", F.lit(1)), KEY, "left")
+    new = hit.groupBy("tick").agg(F.count("*").alias("m"), F.count("_t").alias("b"))
+    cost = log.groupBy("tick").agg(F.count_distinct("url").alias("p"))
+    n = F.broadcast(truth.select(*KEY).distinct().agg(F.count("*").alias("n")))
+    w = Window.orderBy("tick")
+    r = cost.join(new, "tick", "full_outer").na.fill(0).join(n)
+    m, b = F.sum("m").over(w), F.sum("b").over(w)
+    return r.select("tick", F.sum("p").over(w).alias("pages"), m.alias("n_found"), F.when(m > 0, b / m).alias("precision"), (b / F.col("n")).alias("recall"))

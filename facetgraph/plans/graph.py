@@ -39,13 +39,16 @@ def reduce_transitive(edges: DataFrame) -> DataFrame:
 
 
 def recover_queries(edges: DataFrame, nodes: DataFrame, max_rounds: int = 16) -> DataFrame:
-    """(node, preds): the sorted set of attr=value labels gathered along a longest path from a source; nodes(node)."""
+    """(node, preds): the sorted set of attr=value labels gathered along the longest paths from a source; nodes(node).
+
+    Several longest paths to one query carry the same labels. A node that stands for several queries with equal
+    entities gets the labels of all: each is true of every entity there."""
     has_parent = edges.select(F.col("child").alias("node")).distinct()
     level = nodes.select("node").join(has_parent, "node", "left_anti").select("node", F.array().cast("array<string>").alias("preds"))
     found = level.withColumn("depth", F.lit(0))
     steps = edges.select("parent", F.col("child").alias("node"), F.concat("attr", F.lit("="), "value").alias("step")).distinct()
     for depth in range(1, max_rounds + 1):
-        level = cut(level.withColumnRenamed("node", "parent").join(steps, "parent").select("node", F.array_sort(F.array_union("preds", F.array("step"))).alias("preds")).groupBy("node").agg(F.max("preds").alias("preds")))
+        level = cut(level.withColumnRenamed("node", "parent").join(steps, "parent").select("node", F.array_sort(F.array_union("preds", F.array("step"))).alias("preds")).groupBy("node").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_set("preds")))).alias("preds")))
         if level.isEmpty():
             best = found.groupBy("node").agg(F.max_by("preds", "depth").alias("preds"))
             return best

@@ -55,10 +55,15 @@ def grow_clusters(link: DataFrame, starts: DataFrame, tau: float = 0.6, lookahea
     return cut(grown), cut(looked.distinct())
 
 
-def run_online(link: DataFrame, seeds: DataFrame | None = None, tau: float = 0.6, gamma: float = 0.95, lookahead: str = "lazy", rule: str = "evidence", entity_filter: str = "none", max_rounds: int = 16, max_pages: int | None = None) -> dict:
-    """Nodes, edges, member and recovered pairs, and crawl_log(url, op, round). rule none prunes nothing."""
+def run_online(link: DataFrame, seeds: DataFrame | None = None, tau: float = 0.6, gamma: float = 0.95, lookahead: str = "lazy", rule: str = "evidence", entity_filter: str = "none", max_rounds: int = 16, max_pages: int | None = None, rollups: bool = True) -> dict:
+    """Nodes, edges, member and recovered pairs, and crawl_log(url, op, round). rule none prunes nothing.
+
+    With rollups, links to shorter queries are crawled too, so one list page anywhere reaches the whole site."""
     link = cut(link)
     labels = cut(link_labels(link).filter("attr is not null"))
+    ways = labels.select("src", "dst")
+    if rollups:
+        ways = cut(ways.union(link.filter("block = 'rollup'").select("src", "dst")).distinct())
     frontier = cut(seeds if seeds is not None else seed_pages(link))
     state: dict = {"cluster": None, "member": None, "eq": None, "log": None}
     add = lambda k, df: df if state[k] is None else state[k].unionByName(df)
@@ -77,7 +82,7 @@ def run_online(link: DataFrame, seeds: DataFrame | None = None, tau: float = 0.6
         state["eq"] = cut(eq)
         alive = state["eq"].filter("node = canonical").select("node").join(grown.select("node").distinct(), "node", "left_semi")
         pages = grown.join(alive, "node", "left_semi").select(F.col("url").alias("src"))
-        frontier = cut(labels.join(pages, "src", "left_semi").select(F.col("dst").alias("url")).distinct().join(state["cluster"].select("url"), "url", "left_anti"))
+        frontier = cut(ways.join(pages, "src", "left_semi").select(F.col("dst").alias("url")).distinct().join(state["cluster"].select("url"), "url", "left_anti"))
         if frontier.isEmpty() or (max_pages and state["log"].filter("op = 'fetch'").count() >= max_pages):
             break
     canon = state["cluster"].join(state["eq"], "node").select("url", F.col("canonical").alias("node"))
@@ -89,7 +94,7 @@ def run_online(link: DataFrame, seeds: DataFrame | None = None, tau: float = 0.6
     both = best.select("parent", "child").join(own.withColumnRenamed("node", "child"), "child").join(own.withColumnRenamed("node", "parent"), ["parent", "entity_id"]).groupBy("parent", "child").agg(F.count("*").alias("o")).join(n, "child").filter(F.col("o") >= gamma * F.col("n"))
     edges = cut(best.join(both.select("parent", "child"), ["parent", "child"]).select("parent", "child", "attr", "value"))
     nodes = cut(recover_queries(reduce_transitive(edges), own.select("node").distinct()))
-    return {"cluster": state["cluster"], "member": own, "edges": edges, "nodes": nodes, "log": state["log"], "recovered": propagate_predicates(own, nodes)}
+    return {"cluster": state["cluster"], "member": own, "edges": edges, "nodes": nodes, "eq": state["eq"], "log": state["log"], "recovered": propagate_predicates(own, nodes)}
 
 
 def crawl_by_url(link: DataFrame, seeds: DataFrame | None = None, max_rounds: int = 64) -> DataFrame:

@@ -154,8 +154,9 @@ def generate_site(spark: SparkSession, sf_dir: str, site: str, config: SiteConfi
         deep = deep.withColumn("_k", F.count("*").over(Window.partitionBy("parent", "heading"))).filter("_k > 1")
     child = deep.select(F.col("parent").alias("path"), F.col("path").alias("child"), "heading", F.concat("value", F.lit(" ("), F.col("n").cast("string"), F.lit(")")).alias("anchor"))
     facet_links = lists.select("src", "path", "sort").join(child, "path").select("src", url(F.col("child"), F.col("sort"), F.lit(1)).alias("dst"), "anchor", F.lit("facet").alias("block"), "heading")
+    # The pager links the page itself too, so the two pages of a short list share their links.
     near = F.array_distinct(F.concat(F.array(F.lit(1), F.col("n_pages")), F.sequence(F.greatest(F.lit(1), F.col("page_no") - config.pager_window), F.least("n_pages", F.col("page_no") + config.pager_window))))
-    pager = lists.select("src", "path", "sort", "page_no", F.explode(near).alias("to")).filter("to <> page_no").select("src", url(F.col("path"), F.col("sort"), F.col("to")).alias("dst"), F.col("to").cast("string").alias("anchor"), F.lit("pager").alias("block"), none.alias("heading"))
+    pager = lists.filter("n_pages > 1").select("src", "path", "sort", "page_no", F.explode(near).alias("to")).select("src", url(F.col("path"), F.col("sort"), F.col("to")).alias("dst"), F.col("to").cast("string").alias("anchor"), F.lit("pager").alias("block"), none.alias("heading"))
     others = F.filter(F.sequence(F.lit(0), F.lit(config.sorts - 1)), lambda s: s != F.col("sort"))
     sorts = lists.select("src", "path", F.explode(others).alias("to")).select("src", url(F.col("path"), F.col("to"), F.lit(1)).alias("dst"), F.concat(F.lit("sort "), F.col("to").cast("string")).alias("anchor"), F.lit("sort").alias("block"), none.alias("heading"))
     up = lists.filter(F.size("path") > 0).select("src", "path", "sort", F.explode(F.sequence(F.lit(1), F.size("path"))).alias("k"))
