@@ -4,15 +4,25 @@ from __future__ import annotations
 
 import tempfile
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+def shared_dir(spark: SparkSession) -> str:
+    """The session's spark.checkpoint.dir; where it is unset, a temporary folder of a single machine. Also sets the
+    folder of checkpoints."""
+    context = spark.sparkContext._jsc.sc()
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not context.getCheckpointDir().isDefined():
+        if not named and not context.isLocal():
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+        spark.sparkContext.setCheckpointDir(named or tempfile.mkdtemp(prefix="facetgraph_"))
+    return (named or context.getCheckpointDir().get()).rstrip("/")
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Ends df's lineage by a reliable checkpoint in the session's shared folder."""
-    spark = df.sparkSession
-    if not spark.conf.get("spark.checkpoint.dir", None) and not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="facetgraph_"))
+    shared_dir(df.sparkSession)
     return df.checkpoint()
 
 

@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import uuid
+
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .operators.pages import extract_links
+from .plans.graph import shared_dir
 from .sites import size_band, table
 
 Q: dict = {}
@@ -157,12 +160,8 @@ def _apply(s, d):
 @op("op_sink_roundtrip", "SELECT CAST(p_partkey AS BIGINT) p_partkey, p_brand, p_size FROM part")
 def _sink(s, d):
     """Through Parquet, ORC, JSON and CSV in turn, in the shared folder."""
-    import uuid
-
-    from .plans.graph import cut
-
-    df = cut(table(s, d, "part").select("p_partkey", "p_brand", "p_size"))
-    base = (s.conf.get("spark.checkpoint.dir", None) or s.sparkContext._jsc.sc().getCheckpointDir().get()).rstrip("/") + f"/sink-{uuid.uuid4().hex}"
+    df = table(s, d, "part").select("p_partkey", "p_brand", "p_size")
+    base = f"{shared_dir(s)}/sink-{uuid.uuid4().hex}"
     for fmt in ("parquet", "orc", "json", "csv"):
         w = df.write.partitionBy("p_size") if fmt == "parquet" else df.write
         w.format(fmt).save(f"{base}/{fmt}")
@@ -179,13 +178,8 @@ _simple("size_bands", "SELECT p_partkey, CAST(CAST(least(4, (p_size - 1) // 10)
 
 def replay(s, d, name: str, parts: int = 4):
     """The events as a file stream, several files one by one; a frame with a TIMESTAMP ts."""
-    import uuid
-
-    from .plans.graph import cut
-
     e = table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-    cut(s.range(1))
-    base = (s.conf.get("spark.checkpoint.dir", None) or s.sparkContext._jsc.sc().getCheckpointDir().get()).rstrip("/") + f"/{name}-{uuid.uuid4().hex}"
+    base = f"{shared_dir(s)}/{name}-{uuid.uuid4().hex}"
     e.repartitionByRange(parts, "event_id").write.parquet(f"{base}/in")
     return s.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(f"{base}/in"), base
 
@@ -213,6 +207,6 @@ def _stream(name, sql, build, mode="complete"):
 
 _stream("op_stream_tumbling", "SELECT time_bucket(INTERVAL 1 DAY, ts) t, event_type, CAST(count(*) AS BIGINT) n FROM events GROUP BY 1, 2", lambda st, s, d: st.groupBy(F.window("ts", "1 day"), "event_type").agg(F.count("*").alias("n")).select(F.col("window.start").cast("timestamp_ntz").alias("t"), "event_type", "n"))
 _stream("op_stream_sliding", "SELECT time_bucket(INTERVAL 12 HOUR, ts) - o * INTERVAL 12 HOUR t, CAST(count(*) AS BIGINT) n FROM events, range(2) r(o) GROUP BY 1", lambda st, s, d: st.groupBy(F.window("ts", "1 day", "12 hours")).agg(F.count("*").alias("n")).select(F.col("window.start").cast("timestamp_ntz").alias("t"), "n"))
-_stream("op_stream_session", None, lambda st, s, d: st.groupBy(F.session_window("ts", "6 hours"), "user_id").agg(F.count("*").alias("n")).select("user_id", "n"))
+_stream("op_stream_session", "SELECT user_id, CAST(count(*) AS BIGINT) n FROM (SELECT user_id, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) k FROM (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) <= INTERVAL 6 HOUR THEN 0 ELSE 1 END new FROM events)) GROUP BY user_id, k", lambda st, s, d: st.groupBy(F.session_window("ts", "6 hours"), "user_id").agg(F.count("*").alias("n")).select("user_id", "n"))
 _stream("op_stream_dedup", "SELECT DISTINCT event_id FROM events", lambda st, s, d: st.withWatermark("ts", "40 days").dropDuplicatesWithinWatermark(["event_id"]).select("event_id"), "append")
 _stream("op_stream_static_join", "SELECT event_id, c_mktsegment FROM events JOIN customer ON user_id = c_custkey", lambda st, s, d: st.join(table(s, d, "customer"), F.col("user_id") == F.col("c_custkey")).select("event_id", "c_mktsegment"), "append")
