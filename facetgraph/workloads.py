@@ -155,6 +155,7 @@ query("precision_recall_drift")(lambda s, d: experiments.noise_and_updates(hidde
 query("accuracy_curve_s2")(lambda s, d: experiments.curve_of_accuracy(s, d, "s2", SiteConfig()))
 query("accuracy_curve_promoted_s1")(lambda s, d: experiments.curve_of_accuracy(s, d, "s1", SiteConfig(promoted=5, promoted_mode="fixed")))
 query("online_against_offline_s1")(lambda s, d: experiments.online_against_offline(s, d, "s1"))
+query("online_against_offline_s4")(lambda s, d: experiments.online_against_offline(s, d, "s4", sorts=(2,)))
 query("ablation_s1")(lambda s, d: experiments.ablation(s, d, "s1"))
 
 
