@@ -48,14 +48,16 @@ def linearity(points: DataFrame) -> DataFrame:
 
 
 def cluster_quality(cluster: DataFrame, truth: DataFrame) -> DataFrame:
-    """Purity and pairwise precision and recall, from the table of clusters against true queries; truth(url, query)."""
+    """Purity and pairwise precision and recall, from the table of clusters against true queries; truth(url, query).
+
+    Null where there is nothing to share: no pages, or no cluster (query) of two pages."""
     cell = cluster.join(truth, "url").groupBy("node", "query").agg(F.count("*").alias("c"))
     two = lambda c: c * (c - 1) / 2
     top = cell.groupBy("node").agg(F.max("c").alias("m"), F.sum("c").alias("n"))
     a = top.agg(F.sum("m").alias("m"), F.sum("n").alias("n"), F.sum(two(F.col("n"))).alias("pc"))
     b = cell.groupBy("query").agg(F.sum("c").alias("n")).agg(F.sum(two(F.col("n"))).alias("pq"))
     c = cell.agg(F.sum(two(F.col("c"))).alias("pb"))
-    return a.join(b).join(c).select((F.col("m") / F.col("n")).alias("purity"), (F.col("pb") / F.col("pc")).alias("pair_precision"), (F.col("pb") / F.col("pq")).alias("pair_recall"))
+    return a.join(b).join(c).select(F.try_divide("m", "n").alias("purity"), F.try_divide("pb", "pc").alias("pair_precision"), F.try_divide("pb", "pq").alias("pair_recall"))
 
 
 def edge_quality(edges: DataFrame, truth: DataFrame) -> DataFrame:
@@ -81,4 +83,4 @@ def accuracy_curve(log: DataFrame, found: DataFrame, truth: DataFrame) -> DataFr
     w = Window.orderBy("tick")
     r = cost.join(new, "tick", "full_outer").na.fill(0).join(n)
     m, b = F.sum("m").over(w), F.sum("b").over(w)
-    return r.select("tick", F.sum("p").over(w).alias("pages"), m.alias("n_found"), F.when(m > 0, b / m).alias("precision"), (b / F.col("n")).alias("recall"))
+    return r.select("tick", F.sum("p").over(w).alias("pages"), m.alias("n_found"), F.when(m > 0, b / m).alias("precision"), F.try_divide(b, F.col("n")).alias("recall"))
