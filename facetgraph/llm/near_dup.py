@@ -226,8 +226,8 @@ def _stars(batches):
 def verify(n: np.ndarray, sets: list[np.ndarray], percent: int = PERCENT) -> np.ndarray:
     """A label for each set: the same exactly where sets are connected by links 100 |x & y| >= percent |x | y|.
 
-    n: full sizes; sets: at least all shingles that two of the sets share. Pivots are joined with all others until
-    only one component's sets have not been pivots; that one needs no more comparing inside."""
+    n: full sizes; sets: at least all shingles that two of the sets share. Pivots are joined with all others, in
+    passes, until all sets that have not been pivots lie in one component; that one needs no more comparing inside."""
     k = len(sets)
     label = np.arange(k)
     if k < 2:
@@ -271,14 +271,10 @@ def verify(n: np.ndarray, sets: list[np.ndarray], percent: int = PERCENT) -> np.
                 return found
             level *= 2
 
-    for x in todo:
-        big = label[np.argmax(members[label])]
-        if label[x] == big and done.any():
-            continue
-        done[x] = True
+    def join(x):
         found = candidates(x)
         if not len(found):
-            continue
+            return
         mark[tok[ptr[x] : ptr[x + 1]]] = 1
         lo, hi = ptr[found], ptr[found + 1]
         at = np.repeat(lo - np.concatenate([[0], np.cumsum(hi - lo)[:-1]]), hi - lo) + np.arange((hi - lo).sum())
@@ -288,8 +284,21 @@ def verify(n: np.ndarray, sets: list[np.ndarray], percent: int = PERCENT) -> np.
         if len(linked):
             old = np.unique(np.append(label[linked], label[x]))
             label[np.isin(label, old)] = old[0]
-            members = np.bincount(label, minlength=k)
-    return label
+            members[:] = np.bincount(label, minlength=k)
+
+    big = -1  # none is the largest before the first pivot
+    while True:
+        passed = len(todo)
+        for x in todo:
+            if label[x] == big:
+                continue
+            done[x] = True
+            join(x)
+            big = label[np.argmax(members[label])]
+        # A merge may leave sets that were passed over outside the component that is the largest now.
+        todo = todo[~done[todo]]
+        if len(todo) == passed or len(np.unique(label[todo])) <= 1:
+            return label
 
 
 def _join_clusters(percent: int):

@@ -71,6 +71,30 @@ def test_near_duplicates_against_brute_force(docs, empty, spark):
     assert got == dict(enumerate(label))
 
 
+def test_verify_links_sets_passed_over_before():
+    from itertools import permutations
+
+    core, x, y, z = range(72), range(100, 113), range(200, 215), range(300, 310)
+    chain = [{*core, *x, *y}, {*core, *x}, {*core, *z}, {*core}, {*core, *z, 400}]
+    orders = [[chain[i] for i in o] for o in permutations(range(5))]
+    rng = np.random.default_rng(3)
+    for _ in range(100):  # small groups, each set a few steps from another
+        sets = [set(range(1000 * g, 1000 * g + 40)) for g in range(2)]
+        for i in range(22):
+            s = set(sets[rng.integers(len(sets))])
+            s -= set(rng.choice(sorted(s), rng.integers(0, 5), replace=False).tolist())
+            sets.append(s | {5000 + 10 * i + k for k in range(rng.integers(0, 5))})
+        orders.append([sets[i] for i in rng.permutation(len(sets))])
+    for sets in orders:
+        got = near_dup.verify(np.array([len(s) for s in sets]), [np.array(sorted(s), np.uint64) for s in sets])
+        want = list(range(len(sets)))
+        for i, a in enumerate(sets):
+            for j, b in enumerate(sets[:i]):
+                if 100 * len(a & b) >= 80 * len(a | b):
+                    want = [want[j] if w == want[i] else w for w in want]
+        assert len(set(zip(got.tolist(), want, strict=True))) == len(set(got.tolist())) == len(set(want))
+
+
 def test_packing_round_trip(docs, empty):
     from tokenizers import Tokenizer
 
