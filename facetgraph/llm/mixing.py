@@ -3,14 +3,19 @@
 from __future__ import annotations
 
 import heapq
+import math
+from array import array
+from fractions import Fraction
+from itertools import accumulate
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import materialise, table
 
-#: Rows of a block; shares are multiples of 1/RESOLUTION; sources that the driver plans for.
-BLOCK_ROWS, RESOLUTION, MAX_SOURCES = 16, 1000, 1000
+#: Rows of a block; blocks of a source in one row of the plan; sources that the driver plans for.
+BLOCK_ROWS, PLAN_BLOCKS, MAX_SOURCES = 16, 1024, 1000
 
 
 def schedule_period(units: list[int]) -> list[int]:
@@ -35,43 +40,52 @@ def schedule_period(units: list[int]) -> list[int]:
     return out
 
 
-def share_units(weights: dict, resolution: int = RESOLUTION) -> dict:
-    """Weights as whole numbers of 1/resolution, at least one for each, by largest remainders."""
-    total = sum(weights.values())
-    if min(weights.values()) <= 0:
+def whole_weights(weights: dict) -> dict:
+    """The same weights as whole numbers: each is taken exactly as it is, and all by their least common denominator."""
+    exact = {s: Fraction(w) for s, w in weights.items()}
+    if min(exact.values()) <= 0:
         raise ValueError("weights must be positive")
-    resolution = max(resolution, len(weights))
-    exact = {s: w * resolution / total for s, w in weights.items()}
-    units = {s: max(1, int(x)) for s, x in exact.items()}
-    for s in sorted(exact, key=lambda s: (int(exact[s]) - exact[s], s))[: max(0, resolution - sum(units.values()))]:
-        units[s] += 1
-    return units
-
-
-def plan_phases(blocks: dict, units: dict) -> list[tuple]:
-    """(source, first block, end block, first slot, period, places): how each source's blocks fall into slots.
-
-    In a phase all unfinished sources run at their shares of what is left; it ends when one has no blocks more, and
-    the others' shares grow in proportion. Block b of first <= b < end takes slot
-    first slot + (b - first) // len(places) * period + places[(b - first) % len(places)]."""
-    done, rows, start = {s: 0 for s in blocks}, [], 0
-    live = sorted(s for s, n in blocks.items() if n)
-    while live:
-        own = [units[s] for s in live]
-        period = schedule_period(own)
-        places: dict = {s: [] for s in live}
-        for slot, k in enumerate(period):
-            places[live[k]].append(slot)
-        slot_of = lambda s, b: b // len(places[s]) * len(period) + places[s][b % len(places[s])]  # noqa: E731, B023
-        end = min(slot_of(s, blocks[s] - done[s] - 1) for s in live) + 1
-        for s in live:
-            n = end // len(period) * len(places[s]) + sum(p < end % len(period) for p in places[s])
-            if n:
-                rows.append((s, done[s], done[s] + n, start, len(period), places[s]))
-            done[s] += n
-        start += end
-        live = [s for s in live if done[s] < blocks[s]]
-    return rows
+    by = math.lcm(*(w.denominator for w in exact.values()))
+    return {s: int(w * by) for s, w in exact.items()}
+
+
+def plan_slots(blocks: dict, weights: dict) -> dict:
+    """Source -> array with the slot of each of its blocks, for whole weights; the slots are 0 to sum(blocks) - 1.
+
+    The ideal serves all unfinished sources at once, by their weights; when one has no blocks more, the others' shares
+    grow in proportion. By the level v, each source has had min(weight v, blocks) and the slots t(v) are their sum.
+    Block i of a source is released at slot floor(t(i / weight)) and due at ceil(t((i + 1) / weight)); among released
+    blocks the earliest deadline goes first. So each source is less than one block from the ideal after every slot."""
+    live = sorted((s for s, n in blocks.items() if n), key=lambda s: (Fraction(blocks[s], weights[s]), s))
+    ends = [Fraction(blocks[s], weights[s]) for s in live]
+    # Once the first k sources are used up: the blocks that they had, and the weight of the others.
+    had = [0, *accumulate(blocks[s] for s in live)]
+    left = [sum(weights[s] for s in live)]
+    for s in live:
+        left.append(left[-1] - weights[s])
+    stage = [0] * len(live)  # sources used up at the level of each source's next block
+
+    def due(k: int, i: int) -> tuple[int, int]:
+        """Floor and ceiling of t(i / weight) for the k-th source."""
+        w, j = weights[live[k]], stage[k]
+        while j < k and i * ends[j].denominator >= ends[j].numerator * w:
+            j += 1
+        stage[k] = j
+        low, rest = divmod(left[j] * i, w)
+        return had[j] + low, had[j] + low + (rest > 0)
+
+    waiting = [(0, k, 0, due(k, 1)) for k in range(len(live))]  # release, source, block, (next release, deadline)
+    ready: list[tuple] = []
+    out = {s: array("q") for s in live}
+    for t in range(sum(blocks.values())):
+        while waiting and waiting[0][0] <= t:
+            _, k, i, (following, deadline) = heapq.heappop(waiting)
+            heapq.heappush(ready, (deadline, k, i, following))
+        _, k, i, following = heapq.heappop(ready)
+        out[live[k]].append(t)
+        if i + 1 < blocks[live[k]]:
+            heapq.heappush(waiting, (following, k, i + 1, due(k, i + 2)))
+    return out
 
 
 def _source_key(c: Column) -> Column:
@@ -97,18 +111,18 @@ def mix_sources(df: DataFrame, weights: dict | None = None, source_col: str = "s
     if not counts:
         return base.select("*", F.lit(0).cast("long").alias("block"), F.lit(0).cast("long").alias("slot"), F.lit(0).cast("long").alias("place"))
     named = {"n" if s is None else f"s{s}": w for s, w in (weights or {}).items()}
-    units = share_units({s: named.get(s, n**0.5) for s, n in counts.items()})
-    phases = plan_phases({s: -(-n // block_rows) for s, n in counts.items()}, units)
-    plan = spark.createDataFrame(phases, "_source string, _first long, _end long, _start long, _period long, _places array<int>")
+    slots = plan_slots({s: -(-n // block_rows) for s, n in counts.items()}, whole_weights({s: named.get(s, n**0.5) for s, n in counts.items()}))
+    runs_of = [(s, i, pa.array(x[i : i + PLAN_BLOCKS], pa.int64())) for s, x in slots.items() for i in range(0, len(x), PLAN_BLOCKS)]
+    cut = pa.array([0, *accumulate(len(x) for _, _, x in runs_of)], pa.int32())
+    plan = spark.createDataFrame(pa.table({"_s": pa.array([s for s, _, _ in runs_of]), "_part": pa.array([i // PLAN_BLOCKS for _, i, _ in runs_of], pa.int64()), "_slots": pa.ListArray.from_arrays(cut, pa.concat_arrays([x for _, _, x in runs_of]))}))
     before = Window.partitionBy("_source").orderBy("_run")
     offsets = runs.select("_source", "_run", (F.sum("_n").over(before) - F.col("_n")).alias("_before"))  # 4096 rows a source at most
     within = Window.partitionBy("_source", "_run").orderBy("_mark", F.col(id_col).asc_nulls_last(), F.xxhash64(*[F.col(f"`{c}`").cast("string") for c in base.columns]))
     ranked = rows.withColumn("_i", F.row_number().over(within)).join(offsets, ["_source", "_run"])
     ranked = ranked.withColumn("_rank", F.col("_before") + F.col("_i") - 1).withColumn("block", F.expr(f"_rank div {block_rows}")).withColumn("place", F.col("_rank") % block_rows)
-    # At most MAX_SOURCES phases for each of MAX_SOURCES sources.
-    out = ranked.join(F.broadcast(plan.withColumnRenamed("_source", "_s")), (F.col("_source") == F.col("_s")) & (F.col("block") >= F.col("_first")) & (F.col("block") < F.col("_end")))
-    k = F.col("block") - F.col("_first")
-    slot = F.col("_start") + F.floor(k / F.size("_places")) * F.col("_period") + F.get("_places", (k % F.size("_places")).cast("int"))
+    # 8 bytes for each block, so half a byte for each row of df at 16 rows a block.
+    out = ranked.withColumn("_part", F.expr(f"block div {PLAN_BLOCKS}")).join(F.broadcast(plan.withColumnRenamed("_part", "_p")), (F.col("_source") == F.col("_s")) & (F.col("_part") == F.col("_p")))
+    slot = F.get("_slots", (F.col("block") % PLAN_BLOCKS).cast("int"))
     return out.select(*[F.col(f"`{c}`") for c in base.columns], F.col("block").cast("long").alias("block"), slot.cast("long").alias("slot"), F.col("place").cast("long").alias("place"))
 
 

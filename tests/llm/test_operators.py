@@ -135,6 +135,42 @@ def test_pfair_deviation_and_whole_mix(docs, empty):
     assert mixing.mix_sources(empty).count() == 0
 
 
+def test_mix_keeps_exact_shares_over_a_long_run(spark):
+    from fractions import Fraction
+
+    rng = np.random.default_rng(5)
+    hot = {"hot": 50_000, **{f"t{i:03d}": 1 + i % 3 for i in range(200)}}
+    runs = [{f"s{i:02d}": int(n) for i, n in enumerate(rng.integers(500, 4000, 20))}, hot, {"a": 5, "b": 300, "c": 7}]
+    for blocks in runs:
+        weights = {s: 16 * n if blocks is hot else (16 * n) ** 0.5 for s, n in blocks.items()}
+        slots = mixing.plan_slots(blocks, mixing.whole_weights(weights))
+        order = np.empty(sum(blocks.values()), object)
+        for s, at in slots.items():
+            assert len(at) == blocks[s] and list(at) == sorted(at)
+            order[np.array(at)] = s
+        assert None not in order
+        # The ideal, plainly: unfinished sources by their weights between the slots at which one is used up.
+        had, t, live = dict.fromkeys(blocks, Fraction(0)), Fraction(0), set(blocks)
+        exact, ideal = {s: Fraction(w) for s, w in weights.items()}, []
+        while live:
+            total = sum(exact[s] for s in live)
+            step = min((blocks[s] - had[s]) / exact[s] for s in live) * total
+            ideal.append((t, dict(had), {s: exact[s] / total if s in live else 0 for s in blocks}))
+            had = {s: h + exact[s] * step / total if s in live else h for s, h in had.items()}
+            t, live = t + step, {s for s in live if had[s] < blocks[s]}
+        starts = np.array([float(x[0]) for x in ideal])
+        for s in blocks:
+            after = np.arange(1, len(order) + 1)
+            k = np.searchsorted(starts, after) - 1
+            want = np.array([float(h[s]) for _, h, _ in ideal])[k] + np.array([float(w[s]) for _, _, w in ideal])[k] * (after - starts[k])
+            assert np.abs(np.cumsum(order == s) - want).max() < 1 + 1e-6
+    rows = spark.range(40_000).select(F.col("id").alias("doc_id"), F.when(F.col("id") < 39_990, F.lit("hot")).otherwise(F.concat(F.lit("t"), F.col("id").cast("string"))).alias("source"))
+    got = mixing.mix_sources(rows, {"hot": 39_990, **{f"t{i}": 1 for i in range(39_990, 40_000)}}).collect()
+    assert len({(r.slot, r.place) for r in got}) == 40_000 and {r.slot for r in got} == set(range(2510))
+    # A tiny source gets its block where its own weight says, not at the smallest share of a grid.
+    assert max(r.slot for r in got if r.source != "hot") > 2000
+
+
 def test_toxicity_held_out(spark, docs, empty):
     rng = np.random.default_rng(3)
     rows, bad = [], ["idiot", "scum", "moron"]
