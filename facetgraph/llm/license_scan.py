@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from .common import UPPER, LOWER, materialise, table
 
 PHRASES = {"under the mit license": "mit", "apache license version 2": "apache-2", "cc by nc": "cc-by-nc"}
-#: Label -> notice texts. A block (a line) carries the label where it holds the threshold's share of a notice's different words.
+#: Label -> notice texts. A block (a line, or a window of words over lines) carries the label where it holds the threshold's share of a notice's different words.
 TEMPLATES = {
     "mit": ["released under the mit license", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files to deal in the software without restriction"],
     "apache-2": ["licensed under the apache license version 2 0", "you may not use this file except in compliance with the license you may obtain a copy of the license at apache org licenses"],
@@ -18,6 +18,8 @@ TEMPLATES = {
 }
 THRESHOLD_PERCENT = 80
 _NOT_WORD = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+#: What stands between two paragraphs: lines without a word, so marks of comments and rules too.
+_GAP = r"\n[\x00-\x2F\x3A-\x60\x7B-\x7F]*\n"
 
 
 def _words(text: Column) -> Column:
@@ -39,7 +41,11 @@ def _spots(words: Column, phrase: list[str]) -> Column:
 
 
 def template_join(df: DataFrame, templates: dict, percent: int, id_col: str, text_col: str) -> DataFrame:
-    """(row id, label, containment) for every text block, a line, that holds percent of a template's different words.
+    """(row id, label, containment) for every text block that holds percent of a template's different words.
+
+    Blocks are lines and, so that a notice counts however it is wrapped, windows of successive words of a paragraph (a
+    run of lines that have words) of several lines. A window is as long as the template by 100 / percent, room for the
+    words that percent lets differ; in a whole paragraph, words that have nothing to do with each other would do.
 
     An exact set-similarity join. Tokens are ordered by how many blocks of the whole corpus hold them, rarest first.
     A block that holds `need` of a template's `size` tokens must hold one of its size - need + 1 rarest (prefix filter)
@@ -53,22 +59,38 @@ def template_join(df: DataFrame, templates: dict, percent: int, id_col: str, tex
         return df.select(F.col(id_col).alias(id_col), F.lit("").alias("label"), F.lit(0.0).alias("containment")).limit(0)
     vocab = F.array(*map(F.lit, vocabulary))
     least = min(-(-percent * len(ws) // 100) for _, _, ws in notices)
-    low = F.split(F.translate(F.coalesce(F.col(text_col), F.lit("")), UPPER, LOWER), "\n", -1)
-    # The outer form has the same rows (a text has a line at least), and Spark adds no filter that cuts the words twice.
-    words = F.explode_outer(F.transform(low, lambda x: F.array_distinct(F.filter(F.split(x, _NOT_WORD), lambda w: w != ""))))
-    rough = df.select(id_col, words.alias("_d")).filter(F.size("_d") >= least)  # length filter before words are compared
-    blocks = materialise(rough.select(id_col, F.array_intersect("_d", vocab).alias("_b"))).filter(F.size("_b") > 0)
+    low = F.split(F.translate(F.coalesce(F.col(text_col), F.lit("")), UPPER, LOWER), _GAP, -1)
+    cut = F.transform(low, lambda p: F.transform(F.split(p, "\n", -1), lambda x: F.filter(F.split(x, _NOT_WORD), lambda w: w != "")))
+    width = [-(-100 * len(t.split()) // max(1, percent)) for ts in templates.values() for t in ts]
+    wide = F.array(*[F.struct(F.lit(i).alias("t"), F.array(*map(F.lit, ws)).alias("words"), F.lit(-(-percent * len(ws) // 100)).alias("need"), F.lit(width[i]).alias("width")) for i, (_, _, ws) in enumerate(notices)])
+
+    def best_window(words, t):
+        starts = F.filter(F.sequence(F.lit(1), F.size(words)), lambda i: F.array_contains(t["words"], F.get(words, i - 1)))
+        held = F.transform(starts, lambda i: F.array_intersect(F.slice(words, i, t["width"]), t["words"]))
+        return F.array_max(F.transform(held, lambda d: F.struct(F.size(d).alias("n"), d.alias("d"))))["d"]
+
+    def windows(words):
+        # Bound once by the outer transform; only templates that the paragraph holds at all are looked for.
+        own = F.flatten(F.transform(F.array(F.array_intersect(words, vocab)), lambda b: F.filter(wide, lambda t: F.size(F.array_intersect(b, t["words"])) >= t["need"])))
+        return F.transform(own, lambda t: F.struct(best_window(words, t).alias("_d"), t["t"].alias("_of")))
+
+    lines = F.transform("_l", lambda x: F.struct(F.array_distinct(x).alias("_d"), F.lit(-1).alias("_of")))
+    over = F.when(F.size("_l") > 1, F.flatten(F.transform(F.array(F.flatten("_l")), windows)))
+    # The outer forms have the same rows (a text has a line at least), and Spark adds no filter that cuts the words twice.
+    every = df.select(id_col, F.explode_outer(cut).alias("_l")).select(id_col, F.explode_outer(F.when(F.size("_l") > 1, F.concat(lines, over)).otherwise(lines)).alias("_x"))
+    rough = every.select(id_col, "_x._d", "_x._of").filter(F.size("_d") >= least)  # length filter before words are compared
+    blocks = materialise(rough.select(id_col, F.array_intersect("_d", vocab).alias("_b"), "_of")).filter(F.size("_b") > 0)
     counts = {r["w"]: r["n"] for r in blocks.select(F.explode("_b").alias("w")).groupBy("w").agg(F.count("*").alias("n")).collect()}  # at most one row for each template word
     rows = []
-    for label, i, ws in notices:
+    for at, (label, _, ws) in enumerate(notices):
         order = sorted(ws, key=lambda w: (counts.get(w, 0), w))
         need = -(-percent * len(ws) // 100)
-        rows.append((label, i, order, need, len(ws) - need + 1))
-    side = F.array(*[F.struct(F.lit(a).alias("label"), F.array(*map(F.lit, c)).alias("order"), F.lit(d).alias("need"), F.lit(e).alias("prefix")) for a, b, c, d, e in rows])
+        rows.append((label, at, order, need, len(ws) - need + 1))
+    side = F.array(*[F.struct(F.lit(a).alias("label"), F.array(*map(F.lit, c)).alias("order"), F.lit(d).alias("need"), F.lit(e).alias("prefix"), F.lit(b).alias("t")) for a, b, c, d, e in rows])
 
     def survives(t):
         first = F.array_position(F.transform(t["order"], lambda w: F.array_contains(F.col("_b"), w)), True)  # from 1; 0: none
-        return (F.size("_b") >= t["need"]) & (first > 0) & (first <= t["prefix"]) & (F.size(t["order"]) - first + 1 >= t["need"])
+        return F.col("_of").isin(-1, t["t"]) & (F.size("_b") >= t["need"]) & (first > 0) & (first <= t["prefix"]) & (F.size(t["order"]) - first + 1 >= t["need"])
 
     pairs = blocks.filter(F.size("_b") >= least).select(id_col, "_b", F.explode_outer(F.filter(side, survives)).alias("_t")).filter("_t is not null")
     shared = F.size(F.array_intersect("_b", "_t.order"))

@@ -195,6 +195,26 @@ def test_license_scan(docs, empty):
     assert license_scan.scan_licenses(empty).count() == 0
 
 
+def test_license_notice_over_several_lines(spark):
+    import textwrap
+
+    notices = {(lab, i): t for lab, ts in license_scan.TEMPLATES.items() for i, t in enumerate(ts)}
+    rows, want = [], []
+    for (lab, _), t in notices.items():
+        for form in (t, f"some words stand here before it in the same paragraph {t} and others go on behind it as prose does"):
+            for width in (24, 72):
+                for mark in ("", " * "):
+                    rows.append((len(rows), "Title\n\n" + "\n".join(mark + x for x in textwrap.wrap(form.capitalize(), width)) + "\n\nend"))
+                    want.append(lab)
+    # Words that stand far from each other, and words on both sides of a blank line, are no notice.
+    far = "licensed " + "x " * 40 + "\nunder cc " + "y " * 40 + "\nby nc " + "z " * 40 + "\n4 0"
+    rows += [(len(rows), far), (len(rows) + 1, notices["bsd-3", 0].replace(" with ", "\n *\nwith "))]
+    got = {r.doc_id: r for r in license_scan.scan_licenses(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for i, lab in enumerate(want):
+        assert lab in got[i].labels.split(",") and got[i].score == 1.0, rows[i]
+    assert got[len(want) + 1].labels == "" and got[len(want)].labels == "" and got[len(want)].score == 0
+
+
 def test_vectors_against_brute_force(spark):
     rng = np.random.default_rng(5)
     rows = [(i, [float(x) for x in rng.normal(size=20)], "x") for i in range(300)] + [(300, [0.0] * 20, "x"), (301, None, "x"), (302, [float("nan")] * 20, "x"), (None, [1.0] * 20, "x"), (303, rng.normal(size=3).tolist(), "x")]
