@@ -65,12 +65,14 @@ def pre_token_starts(text: np.ndarray, docs: np.ndarray) -> np.ndarray:
 
 class CachedTokenizer:
     """Token ids of many texts at once: pre-tokens are cut and hashed as arrays, and the model of tokenizers encodes
-    each different one once. Strings of special tokens are ordinary text."""
+    each different one once. A text that holds one of the file's added tokens goes through tokenizers as a whole."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        self.model = Tokenizer.from_file(path).model
+        self.whole = Tokenizer.from_file(path)
+        self.model = self.whole.model
+        self.added = [t.content for t in self.whole.get_added_tokens_decoder().values()]
         self.known: dict[int, int] = {}
         self.ids: list[bytes] = []
         # The byte-level alphabet: printable Latin-1 bytes stand for themselves, the others for characters from 256 on.
@@ -83,6 +85,12 @@ class CachedTokenizer:
     def encode(self, texts: list) -> list[np.ndarray]:
         """The ids of each text; null has none."""
         texts = [t or "" for t in texts]
+        marked = [i for i, t in enumerate(texts) if any(a in t for a in self.added)]
+        apart = {i: np.array(self.whole.encode(texts[i], add_special_tokens=False).ids, "<u4") for i in marked}
+        out = self._encode_plain(["" if i in apart else t for i, t in enumerate(texts)])
+        return [apart.get(i, x) for i, x in enumerate(out)]
+
+    def _encode_plain(self, texts: list[str]) -> list[np.ndarray]:
         size = np.array([len(t) for t in texts], np.int64)
         off = np.concatenate([[0], np.cumsum(size)])
         text = np.frombuffer("".join(texts).encode("utf-32-le"), "<u4")

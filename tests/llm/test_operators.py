@@ -117,6 +117,24 @@ def test_packing_round_trip(docs, empty):
     assert packing.pack_pieces(packing.tokenized_pieces(empty)).count() == 0
 
 
+def test_ids_are_those_of_the_unchanged_tokenizer(spark):
+    import zlib
+
+    from tokenizers import Tokenizer
+
+    from facetgraph import _tokenizer_assets
+
+    texts = ["a <|endoftext|> b", "<|endoftext|>", "it's<|endoftext|><|endoftext|>  \n x", "<|endoftext| >", None, "", "plain text, they'll\u00a0go 12", "word <|endoftext|> " * 900]
+    tok = Tokenizer.from_file(_tokenizer_assets.path(packing.VOCABULARY))
+    want = set()
+    for i, t in enumerate(texts):
+        ids = np.array([*tok.encode(t or "", add_special_tokens=False).ids, packing.END_ID], "<u4")
+        cut = [0, *range((len(ids) - 1) % packing.CAPACITY + 1, len(ids) + 1, packing.CAPACITY)]
+        want |= {(i, k, a, b - a, zlib.crc32(ids[a:b].tobytes())) for k, (a, b) in enumerate(zip(cut[:-1], cut[1:], strict=True))}
+    got = packing.tokenized_pieces(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
+    assert {tuple(r) for r in got} == want and len(got) == len(want)
+
+
 def test_swap_search_empties_bins():
     sizes = np.array([6, 5, 5, 4, 4, 3, 3])
     bins = packing.swap_search([[0], [1, 3], [2, 4], [5, 6]], sizes, 10)
