@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from facetgraph.llm.common import materialise, table
 from facetgraph.llm.line_dedup import dedup_lines
-from facetgraph.llm.mixing import mix_sources
+from facetgraph.llm.mixing import BLOCK_ROWS, mix_sources
 from facetgraph.llm.near_dup import near_duplicates
 from facetgraph.llm.packing import pack_pieces, tokenized_pieces
 from facetgraph.llm.toxicity import fit_from_tables, score_toxicity
@@ -32,13 +32,13 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents in the order of the mix, read file by file."""
-    return mix_sources(docs).orderBy("slot", "place").select(docs.columns)
+    """All documents with mix_order, the number that each has in the mix (with gaps after short blocks)."""
+    return mix_sources(docs).withColumn("mix_order", F.col("slot") * BLOCK_ROWS + F.col("place")).select(*docs.columns, "mix_order")
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of token sequences and their places."""
-    return pack_pieces(tokenized_pieces(docs))
+    """Pieces of token sequences and their places; in the order of sequence_id the sequences follow the mix."""
+    return pack_pieces(tokenized_pieces(docs, keep=("mix_order",)), order="mix_order").drop("mix_order")
 
 
 STAGES = [("toxicity", drop_toxic), ("line_dedup", drop_lines), ("ngram_jaccard", drop_near_duplicates), ("mixing", mix), ("packing", pack)]

@@ -17,6 +17,8 @@ CAPACITY, END_ID, VOCABULARY = 1024, 2, "byte_bpe_50k.json"
 #: Pieces that one task packs together; a bin under this fill is packed again with other tasks' open bins.
 SHARD_PIECES, OPEN_BELOW = 4096, 0.97
 _CACHE_ENTRIES = 600_000
+#: Steps that an order is counted in; bits for the number of a piece in its document.
+ORDER_STEPS, PIECE_BITS = 65_536, 21
 
 
 _CLASSES: list[np.ndarray] = []
@@ -123,9 +125,11 @@ class CachedTokenizer:
         return [out[a:b] for a, b in zip(cut[:-1], cut[1:], strict=True)]
 
 
-def tokenized_pieces(df: DataFrame, tokenizer_path: str | None = None, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, end_id: int = END_ID) -> DataFrame:
+def tokenized_pieces(df: DataFrame, tokenizer_path: str | None = None, id_col: str = "doc_id", text_col: str = "text", capacity: int = CAPACITY, end_id: int = END_ID, keep: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32 for every piece of every row; the end id closes each document.
 
+    keep: whole-number columns of df that each piece carries on.
+
     A document over capacity is cut into pieces of capacity, the first of which takes the remainder. Null or empty
     text: one piece with the end id alone."""
 
@@ -140,21 +144,21 @@ def tokenized_pieces(df: DataFrame, tokenizer_path: str | None = None, id_col: s
         for b in batches:
             for lo in range(0, b.num_rows, 512):
                 part = b.slice(lo, 512)
-                ids, piece, start, length, crc = [], [], [], [], []
-                for i, x in zip(part.column(0).to_pylist(), tok.encode(part.column(1).to_pylist()), strict=True):
+                row, piece, start, length, crc = [], [], [], [], []
+                for i, x in enumerate(tok.encode(part.column(1).to_pylist())):
                     x = np.append(x, end)
                     n, at, k = len(x), 0, 0
                     while at < n:
                         size = ((n - 1) % capacity + 1) if at == 0 else capacity
-                        ids.append(i)
+                        row.append(i)
                         piece.append(k)
                         start.append(at)
                         length.append(size)
                         crc.append(zlib.crc32(x[at : at + size].tobytes()))
                         at, k = at + size, k + 1
-                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64())], names=["doc_id", "piece", "start", "length", "ids_crc32"])
+                yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(row, pa.int64())), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64()), *[part.column(2 + k).take(pa.array(row, pa.int64())) for k in range(len(keep))]], names=["doc_id", "piece", "start", "length", "ids_crc32", *keep])
 
-    return df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long")
+    return df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), *[F.col(c).cast("long").alias(c) for c in keep]).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long" + "".join(f", {c} long" for c in keep))
 
 
 def best_fit(sizes: np.ndarray, capacity: int) -> list[list[int]]:
@@ -223,7 +227,26 @@ def swap_search(bins: list[list[int]], sizes: np.ndarray, capacity: int, tries:
     return [b for b in bins if b]
 
 
-def _pack_shards(df: DataFrame, pieces: int, level: int, capacity: int) -> DataFrame:
+def _run_of(df: DataFrame, order: str) -> DataFrame:
+    """df with _shard: runs of about SHARD_PIECES rows that follow each other in the order."""
+    top = df.agg(F.max(order)).first()[0]
+    step = -(-((top or 0) + 1) // ORDER_STEPS)
+    counts = sorted(df.groupBy(F.expr(f"{order} div {step}")).count().collect())  # ORDER_STEPS rows at most
+    rows, seen, shard = [], 0, 0
+    for at, n in counts:
+        if seen and seen + n > SHARD_PIECES:
+            seen, shard = 0, shard + 1
+        parts = -(-n // SHARD_PIECES)  # over 1 where a step alone is too large, as with a document of thousands of pieces
+        rows.append((at, shard, parts))
+        seen, shard = (seen + n, shard) if parts == 1 else (0, shard + parts)
+    plan = df.sparkSession.createDataFrame(rows, "_step long, _first int, _parts int")
+    shard = F.col("_first") + F.pmod(F.xxhash64("_row"), F.col("_parts")).cast("int")
+    # The row number as in _pack_shards, taken before the join.
+    dealt = df.withColumn("_row", F.monotonically_increasing_id()).withColumn("_step", F.expr(f"{order} div {step}")).join(F.broadcast(plan), "_step")
+    return dealt.select(*[F.col(f"`{c}`") for c in df.columns], shard.alias("_shard"))
+
+
+def _pack_shards(df: DataFrame, pieces: int, level: int, capacity: int, order: str | None = None) -> DataFrame:
     """df with sequence_id, offset, _open; rows are dealt into shards of about SHARD_PIECES."""
     shards = max(1, -(-pieces // SHARD_PIECES))
     schema = T.StructType([*df.schema.fields, T.StructField("sequence_id", T.LongType()), T.StructField("offset", T.LongType()), T.StructField("_open", T.IntegerType())])
@@ -234,27 +257,36 @@ def _pack_shards(df: DataFrame, pieces: int, level: int, capacity: int) -> DataF
         sizes = t.column("length").to_numpy()
         bins = swap_search(best_fit(sizes, capacity), sizes, capacity)
         seq, off, opened = np.zeros(len(sizes), np.int64), np.zeros(len(sizes), np.int64), np.zeros(len(sizes), np.int32)
+        key = None if order is None else (t.column(order).to_numpy() << PIECE_BITS) | t.column("piece").to_numpy()
         for b, items in enumerate(bins):
+            if key is not None:
+                items = sorted(items, key=key.__getitem__)
             s = sizes[items]
-            seq[items] = (level << 58) | (shard << 26) | b
+            seq[items] = (level << 58) | (shard << 26) | b if key is None else key[items[0]]
             off[items] = np.cumsum(s) - s
             opened[items] = s.sum() < OPEN_BELOW * capacity
         return t.append_column("sequence_id", pa.array(seq)).append_column("offset", pa.array(off)).append_column("_open", pa.array(opened))
 
+    if order is not None:
+        return _run_of(df, order).groupBy("_shard").applyInArrow(run, schema)
     # The row number of a written table is the same whenever a task runs again; it deals equal rows evenly too.
     shard = F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(shards)).cast("int")
     return df.withColumn("_shard", shard).groupBy("_shard").applyInArrow(run, schema)
 
 
-def pack_pieces(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
+def pack_pieces(pieces: DataFrame, capacity: int = CAPACITY, order: str | None = None) -> DataFrame:
     """pieces (with a column length, from 1 to capacity, and any others) with sequence_id and offset.
 
     Shards of some thousand pieces are packed apart; bins that stay underfull are then packed together with those of
-    other shards, twice. Equal rows are packed each; an empty table gives an empty one."""
+    other shards, twice. Equal rows are packed each; an empty table gives an empty one.
+
+    order: a column that numbers the documents from 0, each with a number of its own. Pieces that follow each other in
+    it are then packed together, sequence_id is the place of the sequence's first piece and grows with it, and a
+    sequence's pieces stand in the order."""
     left = materialise(pieces.drop("sequence_id", "offset", "_open", "_shard"))
     done, n = [], left.count()
     for level in range(3):
-        packed = materialise(_pack_shards(left, n, level, capacity))
+        packed = materialise(_pack_shards(left, n, level, capacity, order))
         more = n > SHARD_PIECES and level < 2
         if more:
             done.append(packed.filter("_open = 0").drop("_open"))

@@ -295,3 +295,24 @@ def test_pipeline_stage_columns(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     kept = corpus_pipeline.drop_lines(spark, corpus_pipeline.drop_toxic(spark, docs, sf), sf)
     assert kept.columns == docs.columns and 0 < kept.count() <= docs.count()
+
+
+def test_pipeline_sequences_follow_the_mix(spark, sf):
+    import corpus_pipeline
+
+    text = "some text of a document " * 20
+    rows = [(i, f"{i} {text * (1 + i % 7)}", "en", "rare" if i % 10 == 0 else "hot", 0) for i in range(2000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    old = packing.SHARD_PIECES
+    packing.SHARD_PIECES = 100
+    try:
+        got = corpus_pipeline.pack(spark, corpus_pipeline.mix(spark, docs, sf), sf).collect()
+    finally:
+        packing.SHARD_PIECES = old
+    assert sorted((r.doc_id, r.piece) for r in got) == [(i, 0) for i in range(2000)]
+    assert all(sum(r.length for r in got if r.sequence_id == s) <= packing.CAPACITY for s in {r.sequence_id for r in got[:200]})
+    rare = [r.doc_id % 10 == 0 for r in sorted(got, key=lambda r: (r.sequence_id, r.offset))]
+    # Weights 3 to 1 until the rare source is used up, after 800 documents.
+    for lo in (0, 200, 400):
+        assert 35 <= sum(rare[lo : lo + 200]) <= 65
+    assert sum(rare[1100:]) <= 10
