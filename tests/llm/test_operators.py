@@ -282,6 +282,26 @@ def test_suffix_dedup_against_brute_force(spark, docs, empty):
     assert suffix_dedup.remove_repeats(empty).count() == 0 and suffix_dedup.remove_repeats(docs).count() == docs.count()
 
 
+def test_shared_passages_against_brute_force(spark):
+    rng = np.random.default_rng(11)
+    say = lambda n: [f"w{x}" for x in rng.integers(0, 5000, n)]
+    common, rows = say(51), []
+    for i in range(40):
+        n = (0, 51, 43, 60, 47)[i % 5]
+        shared = (common + say(9))[:n] if n != 43 else common[:43]
+        rows.append((i if i % 7 else None, " ".join([*say(rng.integers(0, 80)), *(x.upper() if i % 2 else x for x in shared), *say(rng.integers(0, 80))]).replace(" w1", "\n  w1")))
+    rows += [(100, " ".join(say(300))), (101, "short"), (102, None), (103, "x " * 300), (104, rows[36][1]), (104, rows[36][1])]
+    words = [tuple(re.findall(r"[^\x20\x09-\x0D]+", (t or "").lower())) for _, t in rows]
+    held = {k: [{w[p : p + k] for p in range(len(w) - k + 1)} for w in words] for k in (44, 51)}
+    meets = lambda k, i: any(held[k][i] & held[k][j] for j in range(len(rows)) if j != i)
+    frame = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    got = {(r.doc_id, r.n_bytes): r.shared_passage for r in suffix_dedup.remove_repeats(frame).collect()}
+    for i, (d, t) in enumerate(rows):
+        flag = got[d, len((t or "").encode())]
+        assert flag >= meets(51, i) and flag <= meets(44, i), (i, flag)
+    assert {0, 1} == set(got.values())
+
+
 def test_multikey_quicksort():
     rng = np.random.default_rng(9)
     words = [rng.integers(0, 5, 5000).astype(np.uint64), rng.integers(0, 50, 5000).astype(np.uint64)]
