@@ -30,6 +30,17 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """The names, each with as many underscores before it as keep it apart from df's columns."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name = f"_{name}"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def ascii_lower(c: Column) -> Column:
     """A-Z only; other letters stay as they are."""
     return F.translate(c, UPPER, LOWER)
@@ -57,16 +68,40 @@ def _delete(spark: SparkSession, path: str) -> None:
         pass
 
 
+#: Folders that materialise wrote and nobody has dropped.
+_SCRATCH: list[tuple[SparkSession, str]] = []
+
+
+def scratch() -> int:
+    """A mark for drop_scratch: what is written after it."""
+    return len(_SCRATCH)
+
+
+def drop_scratch(since: int = 0, keep: DataFrame | None = None) -> None:
+    """Deletes the folders written since the mark, but for the one that materialise gave `keep` from. Only for tables
+    that nothing reads any more."""
+    own = getattr(keep, "scratch_path", None)
+    for entry in _SCRATCH[since:]:
+        if entry[1] != own:
+            _delete(*entry)
+            _SCRATCH.remove(entry)
+
+
+atexit.register(drop_scratch)
+
+
 def materialise(df: DataFrame) -> DataFrame:
     """Writes df to the shared folder and reads it again: lineage ends there, and lost executors cost nothing already done.
 
-    The files go when the driver's interpreter ends."""
+    The files go with drop_scratch, at the latest when the driver's interpreter ends."""
     spark = df.sparkSession
     small_batches(spark)
     path = f"{shared_dir(spark)}/facetgraph-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    atexit.register(_delete, spark, path)
-    return spark.read.schema(df.schema).parquet(path)
+    _SCRATCH.append((spark, path))
+    out = spark.read.schema(df.schema).parquet(path)
+    out.scratch_path = path
+    return out
 
 
 def shuffle_count(spark: SparkSession) -> int:

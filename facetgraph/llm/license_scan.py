@@ -48,10 +48,11 @@ def template_join(df: DataFrame, templates: dict, percent: int, id_col: str, tex
     words that percent lets differ; in a whole paragraph, words that have nothing to do with each other would do.
 
     An exact set-similarity join. Tokens are ordered by how many blocks of the whole corpus hold them, rarest first.
-    A block that holds `need` of a template's `size` tokens must hold one of its size - need + 1 rarest (prefix filter)
-    and must have `need` template tokens (length filter); a block whose rarest shared token stands at place p of the order can
-    share size - p tokens at most (positional filter); what is left is counted exactly. Templates are a parameter of
-    a few hundred short texts, so their side is a small literal table."""
+    A block that holds `need` of a template's `size` tokens must hold one of its size - need + 1 rarest: an index from
+    these tokens to templates gives a block's candidates (prefix filter). It must have `need` tokens of the order
+    (length filter), and of the first token that both have on, neither may have fewer than `need` left (positional
+    filter); what is left is counted exactly. Templates are a parameter of a few hundred short texts, so the index is a
+    small literal table."""
     notices = [(label, i, sorted(set(t.split()))) for label, texts in templates.items() for i, t in enumerate(texts)]
     vocabulary = sorted({w for _, _, ws in notices for w in ws})
     spark = df.sparkSession
@@ -81,19 +82,30 @@ def template_join(df: DataFrame, templates: dict, percent: int, id_col: str, tex
     rough = every.select(id_col, "_x._d", "_x._of").filter(F.size("_d") >= least)  # length filter before words are compared
     blocks = materialise(rough.select(id_col, F.array_intersect("_d", vocab).alias("_b"), "_of")).filter(F.size("_b") > 0)
     counts = {r["w"]: r["n"] for r in blocks.select(F.explode("_b").alias("w")).groupBy("w").agg(F.count("*").alias("n")).collect()}  # at most one row for each template word
-    rows = []
+    ordered = sorted(vocabulary, key=lambda w: (counts.get(w, 0), w))
+    rank = {w: i for i, w in enumerate(ordered, 1)}
+    rows, index = [], [[] for _ in ordered]
     for at, (label, _, ws) in enumerate(notices):
-        order = sorted(ws, key=lambda w: (counts.get(w, 0), w))
+        own = sorted(rank[w] for w in ws)
         need = -(-percent * len(ws) // 100)
-        rows.append((label, at, order, need, len(ws) - need + 1))
-    side = F.array(*[F.struct(F.lit(a).alias("label"), F.array(*map(F.lit, c)).alias("order"), F.lit(d).alias("need"), F.lit(e).alias("prefix"), F.lit(b).alias("t")) for a, b, c, d, e in rows])
+        rows.append((label, at, own, need))
+        for r in own[: len(own) - need + 1]:
+            index[r - 1].append(at)
+    side = F.array(*[F.struct(F.lit(a).alias("label"), F.array(*map(F.lit, c)).alias("order"), F.lit(d).alias("need"), F.lit(b).alias("t")) for a, b, c, d in rows])
+    no_one = F.array().cast("array<int>")
+    by_rank = F.array(*[F.array(*map(F.lit, ts)) if ts else no_one for ts in index])
+    # A block's tokens as ranks in the common order; templates are met under the tokens of their prefixes only.
+    ranked = blocks.filter(F.size("_b") >= least).select(id_col, "_of", F.array_sort(F.transform("_b", lambda w: F.array_position(F.array(*map(F.lit, ordered)), w).cast("int"))).alias("_r"))
+    met = F.array_distinct(F.flatten(F.transform("_r", lambda r: F.element_at(by_rank, r))))
 
     def survives(t):
-        first = F.array_position(F.transform(t["order"], lambda w: F.array_contains(F.col("_b"), w)), True)  # from 1; 0: none
-        return F.col("_of").isin(-1, t["t"]) & (F.size("_b") >= t["need"]) & (first > 0) & (first <= t["prefix"]) & (F.size(t["order"]) - first + 1 >= t["need"])
+        shared = F.array_intersect("_r", t["order"])
+        first = F.element_at(shared, 1)
+        after = F.least(F.size(t["order"]) - F.array_position(t["order"], first), F.size("_r") - F.array_position("_r", first))
+        return F.col("_of").isin(-1, t["t"]) & (F.size("_r") >= t["need"]) & (after + 1 >= t["need"])
 
-    pairs = blocks.filter(F.size("_b") >= least).select(id_col, "_b", F.explode_outer(F.filter(side, survives)).alias("_t")).filter("_t is not null")
-    shared = F.size(F.array_intersect("_b", "_t.order"))
+    pairs = ranked.select(id_col, "_r", F.explode_outer(F.filter(F.transform(met, lambda i: F.element_at(side, i + 1)), survives)).alias("_t")).filter("_t is not null")
+    shared = F.size(F.array_intersect("_r", "_t.order"))
     hits = pairs.select(id_col, F.col("_t.label").alias("label"), F.col("_t.need").alias("_need"), shared.alias("_shared"), F.size("_t.order").alias("_size")).filter("_shared >= _need")
     return hits.select(id_col, "label", (F.col("_shared") / F.col("_size")).alias("containment"))
 

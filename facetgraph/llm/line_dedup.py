@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, heavy_split_join, materialise, table
+from .common import ascii_lower, fresh, heavy_split_join, materialise, table
 
 MIN_CHARS, MIN_DOCS = 40, 5
 _WS = " \t\n\x0b\x0c\r"
@@ -29,26 +29,27 @@ def dedup_lines(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", m
     min_docs different ids or more stays only in the largest id that holds it, there with all its lines.
     Null or empty text is one empty line and stays as an empty string. Rows with the same id are one document when
     documents are counted, and each keeps its own lines. A null id counts as one document, smaller than all others.
-    Keys are compared by 128 bits of hash."""
+    Keys are compared by 128 bits of hash. Empty table: empty result; other columns stay as they are, whatever their names."""
     base = df.drop("n_lines", "n_dropped")
+    doc_, text_, lines_, lost_, kept_ = fresh(base, "_doc", "_text", "_lines", "_lost", "_kept")
     doc = F.coalesce(F.col(id_col).cast("long"), F.lit(-(2**63)))
     lines = F.split(F.coalesce(F.col(text_col), F.lit("")), "\n", -1)
-    row = [doc.alias("_doc"), F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias("_text")]  # rows of one id with different texts keep apart
+    row = [doc.alias(doc_), F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias(text_)]  # rows of one id with different texts keep apart
     # The outer form has the same rows (a text has a line at least), and Spark adds no filter that cuts and hashes the lines twice.
     # Written once: hashes and places are a small share of the texts, which are then not cut into lines again.
-    spots = materialise(base.select(*row, F.posexplode_outer(_keys(lines, min_chars)).alias("_pos", "_k")).filter("_k is not null").select("_doc", "_text", "_pos", "_k.h1", "_k.h2"))
+    spots = materialise(base.select(*row, F.posexplode_outer(_keys(lines, min_chars)).alias("_pos", "_k")).filter("_k is not null").select(F.col(doc_).alias("_doc"), F.col(text_).alias("_text"), "_pos", "_k.h1", "_k.h2"))
     # Distinct (key, document) pairs first, so that a key in a third of all documents is counted in pieces.
     pairs = spots.select("_doc", "h1", "h2").distinct()
     shared = materialise(pairs.groupBy("h1", "h2").agg(F.count("*").alias("_n"), F.max("_doc").alias("_last")).filter(F.col("_n") >= min_docs))
     total = shared.agg(F.sum("_n")).first()[0] or 0
     lost = heavy_split_join(spots, shared, ["h1", "h2"], "_n", total).filter("_doc <> _last")
-    per_doc = lost.groupBy("_doc", "_text").agg(F.collect_set("_pos").alias("_lost"))
-    out = base.select("*", *row, lines.alias("_lines")).join(per_doc.hint("shuffle_hash"), ["_doc", "_text"], "left")
-    stay = F.array_except(F.sequence(F.lit(0), F.size("_lines") - 1), F.col("_lost"))
-    kept = F.when(F.col("_lost").isNull(), F.col("_lines")).otherwise(F.transform(stay, lambda p: F.col("_lines")[p]))
-    out = out.withColumn("_kept", kept)
-    cols = [F.array_join("_kept", "\n").alias(text_col) if c == text_col else F.col(f"`{c}`") for c in base.columns]
-    return out.select(*cols, F.size("_lines").cast("long").alias("n_lines"), (F.size("_lines") - F.size("_kept")).cast("long").alias("n_dropped"))
+    per_doc = lost.groupBy(F.col("_doc").alias(doc_), F.col("_text").alias(text_)).agg(F.collect_set("_pos").alias(lost_))
+    out = base.select("*", *row, lines.alias(lines_)).join(per_doc.hint("shuffle_hash"), [doc_, text_], "left")
+    stay = F.array_except(F.sequence(F.lit(0), F.size(lines_) - 1), F.col(lost_))
+    kept = F.when(F.col(lost_).isNull(), F.col(lines_)).otherwise(F.transform(stay, lambda p: F.col(lines_)[p]))
+    out = out.withColumn(kept_, kept)
+    cols = [F.array_join(kept_, "\n").alias(text_col) if c == text_col else F.col(f"`{c}`") for c in base.columns]
+    return out.select(*cols, F.size(lines_).cast("long").alias("n_lines"), (F.size(lines_) - F.size(kept_)).cast("long").alias("n_dropped"))
 
 
 def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

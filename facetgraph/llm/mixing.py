@@ -12,10 +12,16 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import materialise, table
+from .common import fresh, materialise, table
 
-#: Rows of a block; blocks of a source in one row of the plan; sources that the driver plans for.
-BLOCK_ROWS, PLAN_BLOCKS, MAX_SOURCES = 16, 1024, 1000
+#: Rows of a block at least; blocks of the whole mix at most; blocks of a source in one row of the plan; rows of a run.
+BLOCK_ROWS, MAX_BLOCKS, PLAN_BLOCKS, RUN_ROWS = 16, 1 << 20, 1024, 65_536
+
+
+def rows_of_block(rows: int) -> int:
+    """The rows of a block for so many rows: the plan has MAX_BLOCKS blocks at most, and one for each source, at any size.
+    What the method promises, less than one block from the ideal, holds for blocks of any size."""
+    return max(BLOCK_ROWS, -(-rows // MAX_BLOCKS))
 
 
 def schedule_period(units: list[int]) -> list[int]:
@@ -92,38 +98,43 @@ def _source_key(c: Column) -> Column:
     return F.coalesce(F.concat(F.lit("s"), c.cast("string")), F.lit("n"))
 
 
-def mix_sources(df: DataFrame, weights: dict | None = None, source_col: str = "source", id_col: str = "doc_id", block_rows: int = BLOCK_ROWS) -> DataFrame:
+def mix_sources(df: DataFrame, weights: dict | None = None, source_col: str = "source", id_col: str = "doc_id", block_rows: int | None = None) -> DataFrame:
     """df with block (number of its source's block), slot and place (in the block); reading by (slot, place) is the mix.
 
     Every row stays: when a source is used up, the others go on at their shares of the rest. Within a source rows
     stand in the order of md5(id), then id, then all columns' hash, a fixed shuffle. weights maps source to weight (null is a source of
-    its own, key None); left out, or a source that it lacks: the square root of the source's rows. Null ids come last; equal
-    rows get neighbouring places. Empty table: empty result. Clashing columns block, slot, place are replaced."""
+    its own, key None); left out, or a source that it lacks: the square root of the source's rows. block_rows: rows of
+    a block, left out as rows_of_block says. Null ids come last; equal rows get neighbouring places. Empty table: empty
+    result. Clashing columns block, slot, place are replaced, others stay as they are, whatever their names."""
     spark = df.sparkSession
     base = df.drop("block", "slot", "place")
-    mark = F.md5(F.coalesce(F.col(id_col).cast("string"), F.lit("\x7f")))
-    # The first 12 bits split each source into 4096 runs in the order of the mark, so a hot source is ranked in pieces.
-    rows = base.select("*", _source_key(F.col(source_col)).alias("_source"), mark.alias("_mark")).withColumn("_run", F.substring("_mark", 1, 3))
-    runs = materialise(rows.groupBy("_source", "_run").agg(F.count("*").alias("_n")))
-    counts = {r["_source"]: r["n"] for r in runs.groupBy("_source").agg(F.sum("_n").alias("n")).limit(MAX_SOURCES + 1).collect()}
-    if len(counts) > MAX_SOURCES:
-        raise ValueError(f"at most {MAX_SOURCES} sources can be planned")
+    source, mark, run, n_, before, i_, rank, part, block, key, key_part, slots_ = fresh(base, "_source", "_mark", "_run", "_n", "_before", "_i", "_rank", "_part", "block", "_key", "_key_part", "_slots")
+    total = base.select(source_col).count()
+    # Leading hexadecimal digits split each source into runs in the order of the mark, so a hot source is ranked in pieces.
+    digits = 3
+    while total >> (4 * digits) > RUN_ROWS:
+        digits += 1
+    marked = F.md5(F.coalesce(F.col(id_col).cast("string"), F.lit("\x7f")))
+    rows = base.select("*", _source_key(F.col(source_col)).alias(source), marked.alias(mark)).withColumn(run, F.substring(mark, 1, digits))
+    runs = materialise(rows.groupBy(source, run).agg(F.count("*").alias(n_)))
+    counts = {r[0]: r[1] for r in runs.groupBy(source).agg(F.sum(n_)).collect()}  # a row for each source, as in weights
     if not counts:
-        return base.select("*", F.lit(0).cast("long").alias("block"), F.lit(0).cast("long").alias("slot"), F.lit(0).cast("long").alias("place"))
+        zero = F.lit(0).cast("long")
+        return base.select("*", zero.alias("block"), zero.alias("slot"), zero.alias("place"))
+    block_rows = block_rows or rows_of_block(total)
     named = {"n" if s is None else f"s{s}": w for s, w in (weights or {}).items()}
     slots = plan_slots({s: -(-n // block_rows) for s, n in counts.items()}, whole_weights({s: named.get(s, n**0.5) for s, n in counts.items()}))
     runs_of = [(s, i, pa.array(x[i : i + PLAN_BLOCKS], pa.int64())) for s, x in slots.items() for i in range(0, len(x), PLAN_BLOCKS)]
     cut = pa.array([0, *accumulate(len(x) for _, _, x in runs_of)], pa.int32())
-    plan = spark.createDataFrame(pa.table({"_s": pa.array([s for s, _, _ in runs_of]), "_part": pa.array([i // PLAN_BLOCKS for _, i, _ in runs_of], pa.int64()), "_slots": pa.ListArray.from_arrays(cut, pa.concat_arrays([x for _, _, x in runs_of]))}))
-    before = Window.partitionBy("_source").orderBy("_run")
-    offsets = runs.select("_source", "_run", (F.sum("_n").over(before) - F.col("_n")).alias("_before"))  # 4096 rows a source at most
-    within = Window.partitionBy("_source", "_run").orderBy("_mark", F.col(id_col).asc_nulls_last(), F.xxhash64(*[F.col(f"`{c}`").cast("string") for c in base.columns]))
-    ranked = rows.withColumn("_i", F.row_number().over(within)).join(offsets, ["_source", "_run"])
-    ranked = ranked.withColumn("_rank", F.col("_before") + F.col("_i") - 1).withColumn("block", F.expr(f"_rank div {block_rows}")).withColumn("place", F.col("_rank") % block_rows)
-    # 8 bytes for each block, so half a byte for each row of df at 16 rows a block.
-    out = ranked.withColumn("_part", F.expr(f"block div {PLAN_BLOCKS}")).join(F.broadcast(plan.withColumnRenamed("_part", "_p")), (F.col("_source") == F.col("_s")) & (F.col("_part") == F.col("_p")))
-    slot = F.get("_slots", (F.col("block") % PLAN_BLOCKS).cast("int"))
-    return out.select(*[F.col(f"`{c}`") for c in base.columns], F.col("block").cast("long").alias("block"), slot.cast("long").alias("slot"), F.col("place").cast("long").alias("place"))
+    plan = spark.createDataFrame(pa.table({key: pa.array([s for s, _, _ in runs_of]), key_part: pa.array([i // PLAN_BLOCKS for _, i, _ in runs_of], pa.int64()), slots_: pa.ListArray.from_arrays(cut, pa.concat_arrays([x for _, _, x in runs_of]))}))
+    offsets = runs.select(source, run, (F.sum(n_).over(Window.partitionBy(source).orderBy(run)) - F.col(n_)).alias(before))  # rows of a run apart, one for each run
+    within = Window.partitionBy(source, run).orderBy(mark, F.col(id_col).asc_nulls_last(), F.xxhash64(*[F.col(f"`{c}`").cast("string") for c in base.columns]))
+    ranked = rows.withColumn(i_, F.row_number().over(within)).join(offsets, [source, run])
+    ranked = ranked.withColumn(rank, F.col(before) + F.col(i_) - 1).withColumn(block, F.expr(f"{rank} div {block_rows}")).withColumn(part, F.expr(f"{block} div {PLAN_BLOCKS}"))
+    # At most MAX_BLOCKS and one for each source, 8 bytes each.
+    out = ranked.join(F.broadcast(plan), (F.col(source) == F.col(key)) & (F.col(part) == F.col(key_part)))
+    slot = F.get(slots_, (F.col(block) % PLAN_BLOCKS).cast("int"))
+    return out.select(*[F.col(f"`{c}`") for c in base.columns], F.col(block).cast("long").alias("block"), slot.cast("long").alias("slot"), (F.col(rank) % block_rows).cast("long").alias("place"))
 
 
 def op7_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:

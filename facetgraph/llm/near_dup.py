@@ -326,7 +326,7 @@ def _candidate_edges(active: DataFrame) -> DataFrame:
 
 
 def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """doc_id, n_shingles, component_id, node for each row of df.
+    """doc_id, n_shingles, component_id, node, component for each row of df: node tells equal sets, component linked ones.
 
     Words are what stands between ASCII white space, A-Z lower-cased; a row's set is its different `words`-word
     shingles, with fewer words the whole sequence as one. component_id is the smallest id reachable by links. Null or
@@ -354,10 +354,10 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     tagged = materialise(nodes.join(comp.withColumnRenamed("id", "node"), "node", "left").filter("comp is not null or copies > 1").withColumn("comp", F.coalesce("comp", "node")))
     least = tagged.groupBy("comp").agg(F.min("least").alias("component_id"), F.count("*").alias("_n"))
     n = tagged.count()
-    known = materialise(heavy_split_join(tagged, least, ["comp"], "_n", n).select("node", "copies", "component_id"))
+    known = materialise(heavy_split_join(tagged, least, ["comp"], "_n", n).select("node", "copies", "component_id", "comp"))
     total = docs.count()
     out = heavy_split_join(docs, known, ["node"], "copies", total, "left")
-    return out.select("doc_id", "n_shingles", F.when((F.col("node") == 0) | F.col("component_id").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), "node")
+    return out.select("doc_id", "n_shingles", F.when((F.col("node") == 0) | F.col("component_id").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), "node", F.coalesce("comp", "node").alias("component"))
 
 
 def _links(active: DataFrame, percent: int) -> DataFrame:
@@ -378,4 +378,4 @@ def _links(active: DataFrame, percent: int) -> DataFrame:
 
 
 def op2_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_duplicates(table(spark, sf_dir, "documents")).drop("node")
+    return near_duplicates(table(spark, sf_dir, "documents")).drop("node", "component")

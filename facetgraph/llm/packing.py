@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import _powers, materialise, mix, table
+from .common import _powers, fresh, materialise, mix, table
 
 CAPACITY, END_ID, VOCABULARY = 1024, 2, "byte_bpe_50k.json"
 #: Pieces that one task packs together; a bin under this fill is packed again with other tasks' open bins.
@@ -185,50 +185,69 @@ def best_fit(sizes: np.ndarray, capacity: int) -> list[list[int]]:
     return bins
 
 
-def swap_search(bins: list[list[int]], sizes: np.ndarray, capacity: int, tries: int = 20) -> list[list[int]]:
+def _takes(size: np.ndarray, items: list[int]) -> tuple[np.ndarray, list[tuple]]:
+    """All sums of one or two of the items, ascending, and items for each."""
+    own = np.array(items)
+    values, first, count = np.unique(size[own], return_index=True, return_counts=True)
+    at = own[first].tolist()
+    a, b = np.triu_indices(len(values), 1)
+    found = {int(v): (i,) for v, i in zip(values, at, strict=True)}
+    sums, where = np.unique(values[a] + values[b], return_index=True)
+    for v, k in zip(sums.tolist(), where.tolist(), strict=True):
+        found.setdefault(v, (at[a[k]], at[b[k]]))
+    for v, n in zip(values.tolist(), count.tolist(), strict=True):
+        if n > 1:
+            found.setdefault(2 * v, tuple(own[size[own] == v][:2].tolist()))
+    sums = sorted(found)
+    return np.array(sums), [found[x] for x in sums]
+
+
+def swap_search(bins: list[list[int]], sizes: np.ndarray, capacity: int) -> list[list[int]]:
     """Tries to empty the least filled bins: moves an item, exchanges one for one or two for one with other underfull
-    bins. Each step takes tokens from a bin into a fuller one, so the sum of squared fills rises and the search ends."""
-    size = sizes.tolist()
-    fill = [sum(size[i] for i in b) for b in bins]
-    least = -(-sum(fill) // capacity)
-    live = sum(1 for b in bins if b)
-    for victim in sorted(range(len(bins)), key=lambda b: fill[b])[:tries]:
-        if live <= least:
-            break
-        changed = True
-        while bins[victim] and changed:
-            changed = False
-            open_bins = [b for b in range(len(bins)) if b != victim and bins[b] and fill[victim] <= fill[b] < capacity]
-            open_bins.sort(key=lambda b: -fill[b])
-            mine = sorted(bins[victim], key=lambda i: -size[i])
-            takes = [((i,), size[i]) for i in mine] + [((i, j), size[i] + size[j]) for a, i in enumerate(mine[:12]) for j in mine[a + 1 : 12]]
-            for b in open_bins:
-                room = capacity - fill[b]
-                best = None
-                for items, s in takes:
-                    if len(items) == 1 and s <= room:
-                        gain, give = s, ()
-                        if best is None or gain > best[0]:
-                            best = (gain, items, give)
-                    for k in bins[b]:
-                        gain = s - size[k]
-                        if 0 < gain <= room and (best is None or gain > best[0]):
-                            best = (gain, items, (k,))
-                if best:
-                    gain, items, give = best
-                    bins[victim] = [i for i in bins[victim] if i not in items] + list(give)
-                    bins[b] = [i for i in bins[b] if i not in give] + list(items)
-                    fill[victim] -= gain
-                    fill[b] += gain
-                    changed = True
+    bins, each time what takes most tokens. Each step takes tokens from a bin into a fuller one, so the sum of squared
+    fills rises. The search ends when no step is left for any bin, or when the tokens need all bins that are left."""
+    size = np.asarray(sizes, np.int64)
+    bins = [list(b) for b in bins if b]
+    fill = np.array([size[b].sum() for b in bins], np.int64)
+    of = np.zeros(len(size), np.int64)
+    for b, items in enumerate(bins):
+        of[items] = b
+    in_bin = np.array(sorted(i for b in bins for i in b), np.int64)
+    least, live = -(-int(fill.sum()) // capacity), len(bins)
+    moved = True
+    while moved and live > least:
+        moved = False
+        for victim in np.argsort(fill, kind="stable").tolist():
+            while bins[victim] and fill[victim] < capacity and live > least:
+                open_ = (fill >= fill[victim]) & (fill < capacity) & (fill > 0)
+                open_[victim] = False
+                into = np.flatnonzero(open_)
+                if not len(into):
                     break
-            if not bins[victim]:
-                live -= 1
+                sums, which = _takes(size, bins[victim])
+                back = in_bin[open_[of[in_bin]]]
+                give = np.concatenate([np.zeros(len(into), np.int64), size[back]])
+                target = np.concatenate([into, of[back]])
+                at = np.searchsorted(sums, give + capacity - fill[target], side="right") - 1
+                gain = np.where(at >= 0, sums[at] - give, 0)
+                best = int(gain.argmax())
+                if gain[best] <= 0:
+                    break
+                b, items = int(target[best]), which[at[best]]
+                returned = [] if best < len(into) else [int(back[best - len(into)])]
+                bins[victim] = [i for i in bins[victim] if i not in items] + returned
+                bins[b] = [i for i in bins[b] if i not in returned] + list(items)
+                of[list(items)] = b
+                of[returned] = victim
+                fill[victim] -= gain[best]
+                fill[b] += gain[best]
+                moved = True
+                live -= not bins[victim]
     return [b for b in bins if b]
 
 
-def _run_of(df: DataFrame, order: str) -> DataFrame:
-    """df with _shard: runs of about SHARD_PIECES rows that follow each other in the order."""
+def _run_of(df: DataFrame, order: str, shard_name: str) -> DataFrame:
+    """df with shard_name: runs of about SHARD_PIECES rows that follow each other in the order."""
     top = df.agg(F.max(order)).first()[0]
     step = -(-((top or 0) + 1) // ORDER_STEPS)
     counts = sorted(df.groupBy(F.expr(f"{order} div {step}")).count().collect())  # ORDER_STEPS rows at most
@@ -239,21 +258,22 @@ def _run_of(df: DataFrame, order: str) -> DataFrame:
         parts = -(-n // SHARD_PIECES)  # over 1 where a step alone is too large, as with a document of thousands of pieces
         rows.append((at, shard, parts))
         seen, shard = (seen + n, shard) if parts == 1 else (0, shard + parts)
-    plan = df.sparkSession.createDataFrame(rows, "_step long, _first int, _parts int")
-    shard = F.col("_first") + F.pmod(F.xxhash64("_row"), F.col("_parts")).cast("int")
+    row_, step_, first_, parts_ = fresh(df, "_row", "_step", "_first", "_parts")
+    plan = df.sparkSession.createDataFrame(rows, f"{step_} long, {first_} int, {parts_} int")
     # The row number as in _pack_shards, taken before the join.
-    dealt = df.withColumn("_row", F.monotonically_increasing_id()).withColumn("_step", F.expr(f"{order} div {step}")).join(F.broadcast(plan), "_step")
-    return dealt.select(*[F.col(f"`{c}`") for c in df.columns], shard.alias("_shard"))
+    dealt = df.withColumn(row_, F.monotonically_increasing_id()).withColumn(step_, F.expr(f"{order} div {step}")).join(F.broadcast(plan), step_)
+    return dealt.select(*[F.col(f"`{c}`") for c in df.columns], (F.col(first_) + F.pmod(F.xxhash64(row_), F.col(parts_)).cast("int")).alias(shard_name))
 
 
-def _pack_shards(df: DataFrame, pieces: int, level: int, capacity: int, order: str | None = None) -> DataFrame:
-    """df with sequence_id, offset, _open; rows are dealt into shards of about SHARD_PIECES."""
+def _pack_shards(df: DataFrame, pieces: int, level: int, capacity: int, order: str | None, open_: str) -> DataFrame:
+    """df with sequence_id, offset and open_; rows are dealt into shards of about SHARD_PIECES."""
     shards = max(1, -(-pieces // SHARD_PIECES))
-    schema = T.StructType([*df.schema.fields, T.StructField("sequence_id", T.LongType()), T.StructField("offset", T.LongType()), T.StructField("_open", T.IntegerType())])
+    schema = T.StructType([*df.schema.fields, T.StructField("sequence_id", T.LongType()), T.StructField("offset", T.LongType()), T.StructField(open_, T.IntegerType())])
+    (shard_,) = fresh(df, "_shard")
 
     def run(key, t):
         shard = key[0].as_py()
-        t = t.drop_columns(["_shard"])
+        t = t.drop_columns([shard_])
         sizes = t.column("length").to_numpy()
         bins = swap_search(best_fit(sizes, capacity), sizes, capacity)
         seq, off, opened = np.zeros(len(sizes), np.int64), np.zeros(len(sizes), np.int64), np.zeros(len(sizes), np.int32)
@@ -265,13 +285,13 @@ def _pack_shards(df: DataFrame, pieces: int, level: int, capacity: int, order: s
             seq[items] = (level << 58) | (shard << 26) | b if key is None else key[items[0]]
             off[items] = np.cumsum(s) - s
             opened[items] = s.sum() < OPEN_BELOW * capacity
-        return t.append_column("sequence_id", pa.array(seq)).append_column("offset", pa.array(off)).append_column("_open", pa.array(opened))
+        return t.append_column("sequence_id", pa.array(seq)).append_column("offset", pa.array(off)).append_column(open_, pa.array(opened))
 
     if order is not None:
-        return _run_of(df, order).groupBy("_shard").applyInArrow(run, schema)
+        return _run_of(df, order, shard_).groupBy(shard_).applyInArrow(run, schema)
     # The row number of a written table is the same whenever a task runs again; it deals equal rows evenly too.
     shard = F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(shards)).cast("int")
-    return df.withColumn("_shard", shard).groupBy("_shard").applyInArrow(run, schema)
+    return df.withColumn(shard_, shard).groupBy(shard_).applyInArrow(run, schema)
 
 
 def pack_pieces(pieces: DataFrame, capacity: int = CAPACITY, order: str | None = None) -> DataFrame:
@@ -283,19 +303,20 @@ def pack_pieces(pieces: DataFrame, capacity: int = CAPACITY, order: str | None =
     order: a column that numbers the documents from 0, each with a number of its own. Pieces that follow each other in
     it are then packed together, sequence_id is the place of the sequence's first piece and grows with it, and a
     sequence's pieces stand in the order."""
-    left = materialise(pieces.drop("sequence_id", "offset", "_open", "_shard"))
+    left = materialise(pieces.drop("sequence_id", "offset"))
+    (open_,) = fresh(left, "_open")
     done, n = [], left.count()
     for level in range(3):
-        packed = materialise(_pack_shards(left, n, level, capacity, order))
+        packed = materialise(_pack_shards(left, n, level, capacity, order, open_))
         more = n > SHARD_PIECES and level < 2
         if more:
-            done.append(packed.filter("_open = 0").drop("_open"))
-            left = materialise(packed.filter("_open = 1").drop("_open", "sequence_id", "offset"))
+            done.append(packed.filter(f"{open_} = 0").drop(open_))
+            left = materialise(packed.filter(f"{open_} = 1").drop(open_, "sequence_id", "offset"))
             n = left.count()
             if n:
                 continue
         else:
-            done.append(packed.drop("_open"))
+            done.append(packed.drop(open_))
         break
     out = done[0]
     for d in done[1:]:

@@ -17,7 +17,7 @@ QUERIES = {
     "op10_suffix_dedup": suffix_dedup.op10_suffix_dedup,
 }
 SQL = {
-    "op1_url_filter": url_filter.SQL,
+    "op1_url_filter": url_filter.sql(),
     "op5_line_dedup": line_dedup.SQL,
     "op6_nearest_neighbours": vector_search.SQL6,
     "op8_license_scan": license_scan.SQL,

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import pkgutil
 from dataclasses import dataclass, field
+from pathlib import Path
 
 import ahocorasick
 import pyarrow as pa
@@ -12,27 +14,30 @@ from pyspark.sql import types as T
 
 from .common import ascii_lower, table
 
-STRICT, SOFT = 1.0, 0.5
-#: Term -> weight. A term of weight 1 rejects alone; soft terms reject when `soft_needed` different ones stand in the url.
-VOCABULARY = {
-    "porn": STRICT, "xxx": STRICT, "casino": STRICT, "escort": STRICT, "warez": STRICT, "phishing": STRICT,
-    "adult": SOFT, "bet": SOFT, "poker": SOFT, "dating": SOFT, "sexy": SOFT, "torrent": SOFT, "crack": SOFT, "keygen": SOFT, "pills": SOFT, "loan": SOFT, "utm": SOFT, "ref": SOFT, "feed": SOFT,
-}
+STRICT = 1.0
+
+
+def read_vocabulary(path: str | None = None) -> dict:
+    """Term -> weight from lines term,weight (left out: the package's url_terms.csv); blank lines and those that start
+    with # don't count. Read on the driver.
+
+    A term of weight 1 rejects alone; soft terms reject when `soft_needed` different ones stand in the url."""
+    text = Path(path).read_text() if path else pkgutil.get_data(__package__, "url_terms.csv").decode()
+    rows = (line.strip() for line in text.splitlines())
+    pairs = (line.rsplit(",", 1) for line in rows if line and not line.startswith("#"))
+    return {term.strip().lower(): float(weight) for term, weight in pairs}
+
+
 #: (host, path, verdict): fits the host and its subdomains where the url's path starts with the rule's; the longest wins.
 RULES = [("com", "/en/", "block"), ("example.com", "/en/7", "allow"), ("net", "/de/", "allow"), ("example.net", "/de/8", "block"), ("org", "/es/", "block")]
-MAX_TERMS = 1_000_000
 
 
 @dataclass(frozen=True)
 class UrlFilter:
-    vocabulary: dict = field(default_factory=lambda: dict(VOCABULARY))
+    vocabulary: dict = field(default_factory=read_vocabulary)
     rules: list = field(default_factory=lambda: list(RULES))
     soft_needed: int = 2
 
-    def __post_init__(self):
-        if len(self.vocabulary) > MAX_TERMS:
-            raise ValueError(f"at most {MAX_TERMS} terms: each task holds the automaton")
-
 
 def split_url(url):
     """host, path columns: null, or without ://, gives two empty strings."""
@@ -71,7 +76,8 @@ def _hits(vocabulary: dict):
 
 
 def judge_urls(df: DataFrame, id_col: str = "page_id", url_col: str = "url", config: UrlFilter | None = None) -> DataFrame:
-    """id, host, path, rule, verdict, n_strict, n_soft, weight, for every row of df.
+    """id, host, path, rule, verdict, n_strict, n_soft, weight, for every row of df. Each task holds the automaton of
+    the vocabulary, which is a parameter.
 
     A term counts where no letter or digit stands next to it. n_strict counts all places of strict terms, n_soft
     different soft terms. Null or empty urls: empty host and path, no rule, no terms, allow. Repeated rows are judged
@@ -97,11 +103,12 @@ def op1_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge_urls(table(spark, sf_dir, "pages"))
 
 
-def _sql() -> str:
+def sql() -> str:
     """The same verdicts with one regular expression for each term."""
-    strict = " + ".join(f"(len(regexp_split_to_array(s, '([^\\p{{L}}\\p{{N}}]){t}([^\\p{{L}}\\p{{N}}])')) - 1)" for t, w in VOCABULARY.items() if w >= STRICT)
-    soft = " + ".join(f"CAST(regexp_matches(s, '([^\\p{{L}}\\p{{N}}]){t}([^\\p{{L}}\\p{{N}}])') AS INT)" for t, w in VOCABULARY.items() if w < STRICT)
-    spots = {w: " + ".join(f"{w} * (len(regexp_split_to_array(s, '([^\\p{{L}}\\p{{N}}]){t}([^\\p{{L}}\\p{{N}}])')) - 1)" for t, x in VOCABULARY.items() if x == w) for w in (STRICT, SOFT)}
+    vocabulary = read_vocabulary()
+    strict = " + ".join(f"(len(regexp_split_to_array(s, '([^\\p{{L}}\\p{{N}}]){t}([^\\p{{L}}\\p{{N}}])')) - 1)" for t, w in vocabulary.items() if w >= STRICT)
+    soft = " + ".join(f"CAST(regexp_matches(s, '([^\\p{{L}}\\p{{N}}]){t}([^\\p{{L}}\\p{{N}}])') AS INT)" for t, w in vocabulary.items() if w < STRICT)
+    every = " + ".join(f"{w} * (len(regexp_split_to_array(s, '([^\\p{{L}}\\p{{N}}]){t}([^\\p{{L}}\\p{{N}}])')) - 1)" for t, w in vocabulary.items())
     ordered = sorted(RULES, key=lambda r: -len(r[0]) - len(r[1]))
     fits = lambda h, p: f"(host = '{h}' OR ends_with(host, '.{h}')) AND starts_with(path, '{p}')"
     low = lambda c: f"translate({c}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
@@ -110,10 +117,8 @@ WITH a AS (SELECT page_id, coalesce(url, '') u FROM pages),
 b AS (SELECT *, CASE WHEN strpos(u, '://') > 0 THEN substr(u, strpos(u, '://') + 3) ELSE '' END r FROM a),
 c AS (SELECT *, {low("regexp_extract(r, '^([^/?#]*)', 1)")} host, regexp_extract(r, '^[^/?#]*([^?#]*)', 1) path,
   ' ' || regexp_replace({low("u")}, '([^\\p{{L}}\\p{{N}}])', '\\1\\1', 'g') || ' ' s FROM b),
-d AS (SELECT *, CAST({strict} AS BIGINT) n_strict, CAST({soft} AS BIGINT) n_soft, CAST({spots[STRICT]} + {spots[SOFT]} AS DOUBLE) weight,
+d AS (SELECT *, CAST({strict} AS BIGINT) n_strict, CAST({soft} AS BIGINT) n_soft, CAST({every} AS DOUBLE) weight,
   CASE {" ".join(f"WHEN {fits(h, p)} THEN '{h}{p}'" for h, p, _ in ordered)} END rule,
   CASE {" ".join(f"WHEN {fits(h, p)} THEN '{v}'" for h, p, v in ordered)} END v FROM c)
 SELECT page_id, host, path, rule, coalesce(v, CASE WHEN n_strict > 0 OR n_soft >= 2 THEN 'block' ELSE 'allow' END) verdict, n_strict, n_soft, weight FROM d"""
 
-
-SQL = _sql()

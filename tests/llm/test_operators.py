@@ -36,6 +36,28 @@ def test_url_rules_and_terms(spark):
     assert [(r.host, r.path, r.rule, r.verdict) for r in got] == [("m.example.com", "/en/7", "example.com/en/7", "allow"), ("a.com", "/en/x", "com/en/", "block"), ("", "", None, "allow"), ("", "", None, "allow"), ("x.org", "/a-porn-b", None, "block"), ("x.org", "/pornography", None, "allow"), ("example.net", "/de/8", "example.net/de/8", "block"), ("x.org", "/poker", None, "block"), ("x.org", "/poker", None, "block")]
 
 
+def test_url_vocabulary_and_odd_tables(spark):
+    long = "http://x.org/" + "a" * 100_000 + "/casino"
+    df = spark.createDataFrame([(None, long, 1, "h"), (1, "http://x.org/?utm_source=feed&ref=rss", 2, "h")], "page_id long, url string, _u int, host string")
+    got = {r.page_id: r.verdict for r in url_filter.judge_urls(df).collect()}
+    assert got == {None: "block", 1: "allow"} and url_filter.judge_urls(df.limit(0)).count() == 0
+    terms = url_filter.read_vocabulary()
+    assert len(terms) > 60 and not {"utm", "ref", "feed"} & set(terms) and set(terms.values()) == {1.0, 0.5}
+
+
+def test_clashing_names(spark):
+    df = spark.createDataFrame([(i, f"{LINE}\nown {i}", "s", 1, 2, 3) for i in range(6)], "doc_id long, text string, source string, x long, y long, z long")
+    line = line_dedup.dedup_lines(df.selectExpr("doc_id", "text", "x _doc", "y _lines", "z _text", "x _lost", "y __kept", "z n_lines"))
+    assert line.columns == ["doc_id", "text", "_doc", "_lines", "_text", "_lost", "__kept", "n_lines", "n_dropped"]
+    assert sorted((r.doc_id, r.n_dropped, r._doc) for r in line.collect()) == [(i, int(i < 5), 1) for i in range(6)]
+    mixed = mixing.mix_sources(df.selectExpr("doc_id", "source", "x _source", "y _mark", "z _s", "x _first", "y _rank", "z slot", "x _SLOTS", "y _run"))
+    assert mixed.columns == ["doc_id", "source", "_source", "_mark", "_s", "_first", "_rank", "_SLOTS", "_run", "block", "slot", "place"] and len({(r.slot, r.place) for r in mixed.collect()}) == 6
+    packed = packing.pack_pieces(df.selectExpr("doc_id", "100L length", "x _shard", "y _open", "z offset", "x _Step"))
+    assert packed.columns == ["doc_id", "length", "_shard", "_open", "_Step", "sequence_id", "offset"] and sorted(r.offset for r in packed.collect()) == [0, 100, 200, 300, 400, 500]
+    ordered = packing.pack_pieces(df.selectExpr("doc_id", "0 piece", "100L length", "doc_id _step", "y _row", "z _parts"), order="doc_id")
+    assert ordered.count() == 6 and ordered.columns == ["doc_id", "piece", "length", "_step", "_row", "_parts", "sequence_id", "offset"]
+
+
 def test_line_dedup(docs, empty):
     got = {r.doc_id: r for r in line_dedup.dedup_lines(docs).collect()}
     assert got[1].text == "" and got[1].n_lines == 1
@@ -103,7 +125,6 @@ def test_packing_round_trip(docs, empty):
     pieces = packing.tokenized_pieces(docs)
     got = packing.pack_pieces(pieces).collect()
     tok = Tokenizer.from_file(_tokenizer_assets.path(packing.VOCABULARY))
-    tok.encode_special_tokens = True
     assert sum(r.length for r in got) == sum(len(tok.encode(r.text or "", add_special_tokens=False).ids) + 1 for r in docs.collect())
     by: dict = {}
     for r in got:
@@ -141,6 +162,22 @@ def test_swap_search_empties_bins():
     assert len(bins) == 3 and sorted(i for b in bins for i in b) == list(range(7))
 
 
+def test_swap_search_leaves_no_step():
+    rng = np.random.default_rng(2)
+    for _ in range(12):
+        size, cap = rng.integers(1, 60, 60), 100
+        bins = packing.swap_search(packing.best_fit(size, cap), size, cap)
+        fill = [int(size[b].sum()) for b in bins]
+        assert sorted(i for b in bins for i in b) == list(range(60)) and max(fill) <= cap
+        if len(bins) == -(-int(size.sum()) // cap):
+            continue
+        for a, own in enumerate(bins):
+            takes = [int(size[i]) for i in own] + [int(size[i] + size[j]) for k, i in enumerate(own) for j in own[:k]]
+            for b, other in enumerate(bins):
+                if a != b and fill[a] <= fill[b] < cap and fill[a] < cap:
+                    assert not any(0 < s - g <= cap - fill[b] for s in takes for g in (0, *map(int, size[other])))
+
+
 def test_pfair_deviation_and_whole_mix(docs, empty):
     for u in ([3, 5, 2], [1, 99], [7, 7, 1]):
         seen, total = [0] * len(u), sum(u)
@@ -200,10 +237,31 @@ def test_toxicity_held_out(spark, docs, empty):
     df = spark.createDataFrame(rows, "doc_id long, text string, toxic int")
     model = toxicity.fit_from_tables(df.filter("doc_id < 300").drop("toxic"), df.select("doc_id", "toxic"))
     got = toxicity.score_toxicity(df.filter("doc_id >= 300").drop("toxic"), model).collect()
-    assert all(r.toxic == int(r.doc_id % 4 == 0) for r in got) and (np.diff(model.cuts) > 0).all()
+    assert all(r.toxic == int(r.doc_id % 4 == 0) for r in got) and len(model.cuts) == 1
     assert toxicity.score_toxicity(docs, model).count() == docs.count() and toxicity.score_toxicity(empty, model).count() == 0
     none = toxicity.fit_from_tables(docs, df.select("doc_id", "toxic").limit(0))
     assert toxicity.score_toxicity(docs, none).agg(F.max("toxic")).first()[0] == 0
+    every = toxicity.fit_from_tables(df, df.select("doc_id", F.lit(1).alias("toxic")))
+    assert toxicity.score_toxicity(docs, every).agg(F.min("toxic")).first()[0] == 1
+    odd = df.select("doc_id", "text", F.lit("x").alias("_words"), F.lit(9).alias("grade"), F.lit("y").alias("Words"))
+    kept = toxicity.score_toxicity(odd, model)
+    assert kept.columns == ["doc_id", "text", "_words", "Words", "severity", "grade", "p_toxic", "toxic"] and kept.agg(F.max("grade")).first()[0] == 1
+
+
+def test_ordered_grades_share_weights(spark):
+    rng = np.random.default_rng(4)
+    words = {0: ["fine", "nice"], 1: ["rude", "dull"], 2: ["rude", "vile"], 3: ["vile", "foul"]}
+    rows = []
+    for i in range(1200):
+        g = int(rng.integers(0, 4))
+        rows.append((i, " ".join([*rng.choice(words[g], 3), *(f"w{k}" for k in rng.integers(0, 300, 40))]), g))
+    df = spark.createDataFrame([*rows, (0, "a second text of an id", 0), (None, "no id", 3), (5000, "no grade", None)], "doc_id long, text string, level int")
+    model = toxicity.fit_from_tables(df.filter("doc_id < 900 or doc_id is null"), df.select("doc_id", "level"), grade_col="level")
+    assert len(model.cuts) == 3 and (np.diff(model.cuts) > 0).all()
+    got = toxicity.score_toxicity(df.filter("doc_id between 900 and 1199"), model).collect()
+    mean = [np.mean([r.severity for r in got if r.level == g]) for g in range(4)]
+    assert all(b - a > 0.4 for a, b in zip(mean[:-1], mean[1:], strict=True)), mean
+    assert np.mean([abs(r.grade - r.level) <= 1 for r in got]) > 0.97 and np.mean([r.grade == r.level for r in got]) > 0.7
 
 
 def test_license_scan(docs, empty):
@@ -259,6 +317,41 @@ def test_vectors_against_brute_force(spark):
     assert vector_search.nearest_by_cosine(df.limit(0)).count() == 0 and vector_search.top_products(df.limit(0)).count() == 0
 
 
+def test_vectors_over_many_blocks_and_odd_values(spark):
+    rng = np.random.default_rng(6)
+    rows = [(i % 500, [float(x) for x in rng.normal(size=6)]) for i in range(600)]
+    rows += [(50, rows[0][1])] * 30 + [(700, [float("inf")] * 6), (800, [1.0, None, 0.0, 0.0, 0.0, 0.0]), (850, rng.normal(size=3000).tolist()), (851, rng.normal(size=3000).tolist())]
+    big = [(1000 + 50 * i, [x * 1e200 for x in rows[i][1]]) for i in range(4)]
+    df = spark.createDataFrame(rows + big, "vec_id long, embedding array<double>")
+    old = vector_search.BLOCK_ROWS, vector_search.QUERY_BLOCK, vector_search.TILE_ROWS, vector_search.QUERY_ROWS
+    vector_search.BLOCK_ROWS, vector_search.QUERY_BLOCK, vector_search.TILE_ROWS, vector_search.QUERY_ROWS = 64, 8, 16, 3
+    try:
+        near, top = vector_search.nearest_by_cosine(df).collect(), vector_search.top_products(df).collect()
+    finally:
+        vector_search.BLOCK_ROWS, vector_search.QUERY_BLOCK, vector_search.TILE_ROWS, vector_search.QUERY_ROWS = old
+    part = [(i, np.array(v)) for i, v in rows + big if len(v) == 6 and None not in v and np.isfinite(v).all()]
+    unit = [(i, v / np.abs(v).max()) for i, v in part]
+    cosine = lambda a, b: float(a @ b / np.sqrt(a @ a) / np.sqrt(b @ b))
+    want = sorted((i, k, c) for i, v in unit if i % 50 == 0 for k, (s, c) in enumerate(sorted((-round(cosine(v, w), 9), j) for j, w in unit if j != i)[:5], 1))
+    assert sorted((r.query_id, r.rank, r.vec_id) for r in near if r.query_id != 850) == want
+    assert [(r.query_id, r.vec_id) for r in near if r.query_id == 850] == [(850, 851)]
+    whole = [(i, [int(np.floor(64 * x)) for x in v]) for i, v in part]
+    clip = lambda s: max(-(2**63), min(2**63 - 1, s))
+    want = sorted((i, k, c, -s) for i, v in whole if i % 20 == 0 for k, (s, c) in enumerate(sorted((-clip(sum(a * b for a, b in zip(v, w, strict=True))), j) for j, w in whole if j != i)[:20], 1))
+    assert sorted((r.query_id, r.rank, r.vec_id, r.score) for r in top) == want
+
+
+def test_license_join_against_brute_force(spark):
+    rng = np.random.default_rng(8)
+    templates = {f"t{i}": [" ".join(rng.permutation([f"w{k}" for k in rng.choice(40, rng.integers(3, 12), replace=False)]))] for i in range(12)}
+    rows = [(i, " ".join(f"w{k}" for k in rng.integers(0, 44, rng.integers(1, 30)))) for i in range(400)]
+    got = {r.doc_id: (r.labels, round(r.score, 9)) for r in license_scan.scan_licenses(spark.createDataFrame(rows, "doc_id long, text string"), phrases={}, templates=templates).collect()}
+    for i, t in rows:
+        hits = {lab: len(set(t.split()) & set(x[0].split())) / len(x[0].split()) for lab, x in templates.items()}
+        hits = {lab: c for lab, c in hits.items() if c >= 0.8}
+        assert got[i] == (",".join(sorted(hits)), round(max(hits.values(), default=0), 9))
+
+
 def test_suffix_dedup_against_brute_force(spark, docs, empty):
     rng = np.random.default_rng(7)
     text = lambda n: "".join(rng.choice(list("abcdé "), n))
@@ -317,6 +410,51 @@ def test_pipeline_stage_columns(spark, sf):
     assert kept.columns == docs.columns and 0 < kept.count() <= docs.count()
 
 
+def test_pipeline_stages_on_odd_tables(spark, sf, docs):
+    import corpus_pipeline as p
+
+    own = spark.read.parquet(f"{sf}/documents.parquet").limit(0)
+    odd = docs.selectExpr("doc_id", "text", "lang", "source", "n_chars", "1 toxic", "2 _doc", "3 n_lines", "4 _n", "5 block", "6 _words", "7 grade", "8 `a.b`")
+    for name, stage in p.STAGES[:3]:
+        out = stage(spark, odd, sf)
+        assert out.columns == odd.columns, name
+        assert out.select("`a.b`", "grade", "block").distinct().collect()[0] == (8, 7, 5)
+        assert stage(spark, odd.limit(0), sf).count() == 0 and stage(spark, own, sf).count() == 0
+    assert p.drop_toxic(spark, odd, sf).count() <= odd.count() and p.drop_lines(spark, odd, sf).count() == odd.count()
+    kept = [r.doc_id for r in p.drop_near_duplicates(spark, odd, sf).collect()]
+    # 3 stands in two equal rows, 5 is close to 4; the row without an id stays.
+    assert sorted(kept, key=lambda i: i or 0) == [None, 1, 2, 3, 4, 6, 7, *range(10, 16)]
+    mixed = p.mix(spark, odd, sf)
+    assert mixed.columns == [*odd.columns, "mix_order"] and mixed.count() == odd.count() == mixed.select("mix_order").distinct().count()
+    packed = p.pack(spark, mixed, sf)
+    assert packed.columns == ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"] and packed.count() >= odd.count()
+    assert p.pack(spark, p.mix(spark, own, sf), sf).count() == 0
+
+
+def test_one_id_for_several_texts(spark, sf):
+    import corpus_pipeline
+
+    rows = [(1, BASE), (1, BASE), (1, BASE + " tail"), (2, BASE + " more"), (3, "one text"), (3, "another text"), (3, "one text"), (4, ""), (4, None)]
+    rows += [(9, "one id in most rows")] * 3000
+    got = corpus_pipeline.drop_near_duplicates(spark, spark.createDataFrame(rows, "doc_id int, text string"), sf).collect()
+    assert [r.text for r in got if r.doc_id == 9] == ["one id in most rows"]
+    got = [r for r in got if r.doc_id != 9]
+    assert sorted(r.doc_id for r in got) == [1, 3, 3, 4] and {r.text for r in got if r.doc_id == 3} == {"one text", "another text"}
+
+
+def test_scratch_goes(spark, sf):
+    import os
+
+    from facetgraph.llm import common
+
+    mark = common.scratch()
+    a, b = common.materialise(spark.range(5).toDF("x")), common.materialise(spark.range(0).toDF("x"))
+    folder = lambda d: d.scratch_path.removeprefix("file:").replace("//", "/")
+    assert os.path.isdir(folder(a))
+    common.drop_scratch(mark, keep=b)
+    assert not os.path.isdir(folder(a)) and os.path.isdir(folder(b)) and b.count() == 0
+
+
 def test_pipeline_sequences_follow_the_mix(spark, sf):
     import corpus_pipeline
 
