@@ -335,15 +335,15 @@ def passage_windows(words: np.ndarray, at: np.ndarray, size: int, span: int) ->
     return full[chosen], np.searchsorted(at, chosen, side="right") - 1
 
 
-_TOLD = "bucket int, kind int, hash binary, doc binary, text binary"
+_TOLD = "bucket int, kind int, hash binary, place binary, doc binary, text binary"
 
 
 def _scan_passages(buckets: int, size: int, span: int):
     """Chosen windows as packed rows: what two rows of a chunk share is told at once, and one witness goes on."""
 
     def batch(rows: list) -> pa.RecordBatch:
-        cols = list(zip(*rows, strict=True)) if rows else [[]] * 5
-        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.binary()), strict=True)], names=["bucket", "kind", "hash", "doc", "text"])
+        cols = list(zip(*rows, strict=True)) if rows else [[]] * 6
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int32(), pa.int32(), *[pa.binary()] * 4), strict=True)], names=["bucket", "kind", "hash", "place", "doc", "text"])
 
     def flush(held: list) -> pa.RecordBatch:
         hashes, row, doc, text = (np.concatenate(c) for c in held)
@@ -365,7 +365,11 @@ def _scan_passages(buckets: int, size: int, span: int):
             cut = np.concatenate([[0], np.flatnonzero(np.diff(bucket)) + 1, [len(bucket)]]) if len(bucket) else [0]
             for lo, hi in zip(cut[:-1], cut[1:], strict=True):
                 part = own[lo:hi]
-                rows.append((int(bucket[lo]), kind, planes(hashes[part]), *((planes(doc[part]), planes(text[part])) if kind != _WITNESS else (b"", b""))))
+                if kind == _WITNESS:
+                    rows.append((int(bucket[lo]), kind, planes(hashes[part]), b"", b"", b""))
+                else:  # rows as places in a list of the part's own
+                    _, names, place = np.unique(row[part], return_index=True, return_inverse=True)
+                    rows.append((int(bucket[lo]), kind, planes(hashes[part]), planes(place.astype(np.uint32)), planes(doc[part[names]]), planes(text[part[names]])))
         return batch(rows)
 
     def run(batches):
@@ -390,7 +394,12 @@ def _scan_passages(buckets: int, size: int, span: int):
 def _tell_passages(t: pa.Table) -> pa.Table:
     """doc, text_id of a bucket's rows with a window that stands beside an equal one."""
     kind = t.column("kind").to_pylist()
-    take = lambda c, d, *kinds: np.concatenate([unplanes(x, d) for x, k in zip(t.column(c).to_pylist(), kind, strict=True) if k in kinds] or [np.zeros(0, d)])
+    places = t.column("place").to_pylist()
+
+    def take(c, d, of):
+        parts = [(unplanes(x, d), p) for x, p, k in zip(t.column(c).to_pylist(), places, kind, strict=True) if k == of]
+        return np.concatenate([x if c == "hash" else x[unplanes(p, np.uint32)] for x, p in parts] or [np.zeros(0, d)])
+
     hashes, doc, text = take("hash", np.uint64, _SUFFIX), take("doc", np.int64, _SUFFIX), take("text", np.int64, _SUFFIX)
     order = multikey_quicksort([hashes])
     hashes, doc, text = hashes[order], doc[order], text[order]
