@@ -3,14 +3,13 @@
 from __future__ import annotations
 
 from functools import reduce
-from itertools import combinations
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .operators import discovery, metrics, pages
 from .plans import graph, online
-from .sites import FACETS, SiteConfig, generate_site, hidden_table, truth_pairs
+from .sites import FACETS, SiteConfig, conjunctions, generate_site, hidden_table, truth_pairs
 
 #: Settings of the noise and update table: name, share of late entities, promoted items, how they are shown.
 NOISE = [("clean", 0.0, 0, "none"), ("fixed_5", 0.0, 5, "fixed"), ("fixed_20", 0.0, 20, "fixed"), ("rot_20", 0.0, 20, "rot"), ("late_05", 0.05, 0, "none"), ("late_10", 0.1, 0, "none"), ("late_10_rot_20", 0.1, 20, "rot"), ("late_30", 0.3, 0, "none")]
@@ -22,19 +21,6 @@ def _unit(c, seed: int) -> F.Column:
     return F.pmod(F.xxhash64(c, F.lit(seed)), F.lit(1 << 30)) / float(1 << 30)
 
 
-def conjunctions(hidden: DataFrame, facets: list[str], max_depth: int = 9) -> DataFrame:
-    """preds (sorted attr=value), entity_id: every conjunction with the entities that meet it."""
-    parts = []
-    for k in range(min(len(facets), max_depth) + 1):
-        for chosen in combinations(sorted(facets), k):
-            d = hidden
-            for f in chosen:
-                d = d.withColumn(f"_{f}", F.explode(f))
-            steps = F.array(*[F.concat(F.lit(f"{f}="), F.col(f"_{f}")) for f in chosen]) if chosen else F.array().cast("array<string>")
-            parts.append(d.select(steps.alias("preds"), "entity_id"))
-    return reduce(DataFrame.unionAll, parts)
-
-
 def lattice_edges(queries: DataFrame) -> DataFrame:
     """parent, child (queries as text joined by &), attr, value: one predicate more; queries(preds) are closed under leaving out."""
     e = queries.select("preds", F.explode("preds").alias("p"))
@@ -87,11 +73,10 @@ def noise_and_updates(hidden: DataFrame, facets: list[str], settings=NOISE, gamm
 
 def curve_of_accuracy(spark, sf_dir: str, site: str, config: SiteConfig, ticks: int = 5) -> DataFrame:
     """tick, pages, n_found, precision, recall of the online method, each round cut into ticks by the hash of the address."""
-    link = generate_site(spark, sf_dir, site, config).link
-    r = online.run_online(link)
+    r = online.run_online(generate_site(spark, sf_dir, site, config).link)
     tick = (F.col("round") * ticks + F.pmod(F.xxhash64("url"), F.lit(ticks))).alias("tick")
-    log = graph.cut(r["log"].filter("op = 'fetch'").select("url", tick))
-    shown = link.filter("dst like '/item/%'").select(F.col("src").alias("url"), F.regexp_extract("dst", r"(\d+)$", 1).cast("long").alias("entity_id")).join(log, "url")
+    shown = r["pages"].select("url", tick, F.explode("entities").alias("e")).select("url", "tick", "e.entity_id")
+    log = r["pages"].select("url", tick)
     canon = r["cluster"].join(r["eq"], "node").select("url", F.col("canonical").alias("node"))
     steps = canon.join(r["nodes"], "node").select("url", F.explode("preds").alias("p"))
     found = shown.join(steps, "url").select("entity_id", F.substring_index("p", "=", 1).alias("attr"), F.expr("substring(p, instr(p, '=') + 1)").alias("value"), "tick")
@@ -111,7 +96,7 @@ def online_against_offline(spark, sf_dir: str, site: str, sorts=(1, 2)) -> DataF
 def ablation(spark, sf_dir: str, site: str) -> DataFrame:
     """setting, n_nodes, precision, recall of the offline method when one option changes."""
     link, truth = graph.cut(generate_site(spark, sf_dir, site).link), truth_pairs(spark, sf_dir, site)
-    options = {"default": {}, "tau_80": {"tau": 0.8}, "gamma_100": {"gamma": 1.0}, "no_df_cut": {"df_max": None}, "leader": {"cluster_how": "leader"}, "entities_only": {"rule": "entities"}}
+    options = {"default": {}, "union_over_parents": {"how": "union_over_parents"}, "tau_80": {"tau": 0.8}, "gamma_100": {"gamma": 1.0}, "no_df_cut": {"df_max": None}, "leader": {"cluster_how": "leader"}, "entities_only": {"rule": "entities"}}
     rows = []
     for name, kw in options.items():
         r = discovery.recover_offline(link, **kw)
@@ -121,25 +106,93 @@ def ablation(spark, sf_dir: str, site: str) -> DataFrame:
 
 
 def generality(spark, sf_dir: str) -> DataFrame:
-    """site, status: handled when a root list shows labelled refinements; keyword when lists stand behind a search box
-    only; unsupported when there are no lists or none shows refinements."""
+    """site, status, by running the online method from the root: handled where it recovers pairs; keyword where the root
+    leads nowhere, but addresses made from a dictionary lead to lists; else unsupported. The lists of two facets stand
+    for each generated site; s0 is the crawled pages."""
     rows = []
     for site in FACETS:
-        depth = 0 if site == "s8" else 1  # the stand-in for unsupported sites shows no refinements
-        link = generate_site(spark, sf_dir, site, SiteConfig(max_depth=depth, page_size=100)).link
-        if site == "s7":  # the stand-in for search sites has no root list
-            link = link.filter("src not like '/f?%'")
-        rows.append(_layout(link).select(F.lit(site).alias("site"), "*"))
-    crawled = pages.extract_links(pages_table(spark, sf_dir)).select("src", "dst", F.lit("nav").alias("block"), F.lit(None).cast("string").alias("heading"))
-    rows.append(_layout(crawled).select(F.lit("s0").alias("site"), "*"))
-    status = F.when((F.col("facets") > 0) & (F.col("root") > 0), "handled").when((F.col("root") == 0) & (F.col("items") > 0), "keyword").otherwise("unsupported")
+        config = SiteConfig(max_depth=1, page_size=1000, form_only=site == "s8", search_only=site == "s7")
+        facets = ["keyword", "event_type"] if site == "s7" else FACETS[site][:2]
+        link = generate_site(spark, sf_dir, site, config, facets).link
+        root = spark.createDataFrame([("/f?sort=0&page=1",)], "url string")
+        found = online.run_online(link, root, rollups=False)["recovered"].limit(1).select(F.lit(0).alias("way"))
+        words = truth_pairs(spark, sf_dir, "s7").filter("attr = 'keyword'").select(F.col("value").alias("word")).distinct().orderBy("word").limit(3) if site == "s7" else spark.createDataFrame([], "word string")  # a few words tell that there are lists
+        seeded = online.fetch(online.site_pages(link), online.keyword_seeds(words), 0).filter("is_list").limit(1).select(F.lit(1).alias("way"))
+        rows.append(found.union(seeded).agg(F.min("way").alias("way")).select(F.lit(site).alias("site"), "way"))
+    crawled = pages.extract_links(pages_table(spark, sf_dir)).select("src", "dst", "anchor", F.lit("nav").alias("block"), F.lit(None).cast("string").alias("heading"))
+    rows.append(discovery.recover_offline(crawled)["recovered"].limit(1).select(F.lit(0).alias("way")).agg(F.min("way").alias("way")).select(F.lit("s0").alias("site"), "way"))
+    status = F.when(F.col("way") == 0, "handled").when(F.col("way") == 1, "keyword").otherwise("unsupported")
     return reduce(DataFrame.unionAll, rows).select("site", status.alias("status"))
 
 
-def _layout(link: DataFrame) -> DataFrame:
-    """One row: root (entity links on the root list), items (on any list), facets (labelled refinement links)."""
-    item = F.col("dst").startswith("/item/")
-    return link.agg(F.count(F.when(item & F.col("src").startswith("/f?"), 1)).alias("root"), F.count(F.when(item, 1)).alias("items"), F.count(F.when((F.col("block") == "facet") & F.col("heading").isNotNull(), 1)).alias("facets"))
+#: How each site is crawled for the table of final results: facets, depth, and what disturbs it.
+FINAL = {
+    "s1": ({}, None),
+    "s2": ({}, None),
+    "s3": ({"max_depth": 1, "page_size": 100}, None),
+    "s4": ({"promoted": 7, "promoted_mode": "fixed", "drift_rho": 0.1, "drift_ticks": 4}, None),
+    "s5": ({"max_depth": 1, "page_size": 100, "promoted": 5, "promoted_mode": "fixed", "drift_rho": 0.09, "drift_ticks": 2}, ["brand", "type", "ship_year", "returnflag", "discount"]),
+    "s6": ({"max_depth": 2, "page_size": 100, "promoted": 20, "promoted_mode": "fixed", "drift_rho": 0.05, "drift_ticks": 3}, None),
+}
+
+
+def final_results(spark, sf_dir: str, sites=tuple(FINAL)) -> DataFrame:
+    """site, entities, attributes, attribute_values, pairs (recovered), crawled_pages, page_scans, precision, recall of the
+    online method from the root; S4 to S6 with promoted items and entities that appear while the site is crawled."""
+    rows = []
+    for site in sites:
+        knobs, facets = FINAL[site]
+        link = generate_site(spark, sf_dir, site, SiteConfig(**knobs), facets).link
+        r = online.run_online(link)
+        truth = truth_pairs(spark, sf_dir, site)
+        truth = truth.filter(F.col("attr").isin(facets)) if facets else truth
+        counts, cost = metrics.uncovered_counts(r["recovered"]), metrics.overhead(r["log"])
+        rows.append(counts.join(cost).join(metrics.precision_recall(r["recovered"], truth).select("precision", "recall")).select(F.lit(site).alias("site"), "*"))
+    return reduce(DataFrame.unionAll, rows)
+
+
+def cost_by_share(r: dict, shares=(0.1, 0.25, 0.5, 0.75, 0.9, 1.0)) -> DataFrame:
+    """share, pages, scans: what an online run r had fetched and scanned when it had met that share of the pairs it
+    recovers. A pair is met with the first page of its query that lists the entity."""
+    shown = r["pages"].select("url", "step", F.explode("entities").alias("e")).select("url", "step", "e.entity_id")
+    canon = r["cluster"].join(r["eq"], "node").select("url", F.col("canonical").alias("node"))
+    steps = canon.join(r["nodes"], "node").select("url", F.explode("preds").alias("p"))
+    first = shown.join(steps, "url").groupBy("entity_id", "p").agg(F.min("step").alias("step"))
+    return _cost_of_share(first, r["log"], shares)
+
+
+def _cost_of_share(first: DataFrame, log: DataFrame, shares) -> DataFrame:
+    """first(step) of each pair; windows run over steps only."""
+    cost = log.groupBy("step").agg(F.count(F.when(F.col("op") == "fetch", 1)).alias("p"), F.count(F.when(F.col("op") == "scan", 1)).alias("s"))
+    by = cost.join(first.groupBy("step").agg(F.count("*").alias("k")), "step", "full_outer").na.fill(0)
+    w = Window.orderBy("step")
+    by = by.select(F.sum("k").over(w).alias("found"), F.sum("p").over(w).alias("pages"), F.sum("s").over(w).alias("scans"), F.sum("k").over(Window.partitionBy()).alias("all"))
+    return by.select("*", F.explode(F.array(*map(F.lit, shares))).alias("share")).filter(F.col("found") >= F.col("share") * F.col("all")).groupBy("share").agg(F.min("pages").alias("pages"), F.min("scans").alias("scans"))
+
+
+def cost_curve(spark, sf_dir: str, site: str, config: SiteConfig, facets: list[str] | None = None) -> DataFrame:
+    """method, share, pages, scans on the way to a share of the pairs, online (lazy) and page by page."""
+    g = generate_site(spark, sf_dir, site, config, facets)
+    link = graph.cut(g.link)
+    on = cost_by_share(online.run_online(link)).select(F.lit("online").alias("method"), "*")
+    log = graph.cut(online.crawl_by_url(link))
+    # The page-centric crawler meets a pair with the first page of any of its queries' presentations.
+    steps = g.list_page.select("url", F.explode("path").alias("p"))
+    shown = g.page_entity.select(F.col("src").alias("url"), "entity_id").join(log.filter("op = 'fetch'").select("url", "step"), "url")
+    first = shown.join(steps, "url").groupBy("entity_id", "p").agg(F.min("step").alias("step"))
+    return on.unionAll(_cost_of_share(first, log, (0.1, 0.25, 0.5, 0.75, 0.9, 1.0)).select(F.lit("offline").alias("method"), "*"))
+
+
+def sort_and_facet_grid(spark, sf_dir: str, facets=(2, 3), sorts=(1, 2)) -> DataFrame:
+    """facets, sorts, offline, online (pages): the saving grows with both."""
+    rows = []
+    for k in facets:
+        for n in sorts:
+            link = graph.cut(generate_site(spark, sf_dir, "s4", SiteConfig(sorts=n), FACETS["s4"][:k]).link)
+            off = metrics.overhead(online.crawl_by_url(link)).select(F.col("crawled_pages").alias("offline"))
+            on = metrics.overhead(online.run_online(link)["log"]).select(F.col("crawled_pages").alias("online"))
+            rows.append(off.join(on).select(F.lit(k).alias("facets"), F.lit(n).alias("sorts"), "offline", "online"))
+    return reduce(DataFrame.unionAll, rows)
 
 
 def pages_table(spark, sf_dir: str) -> DataFrame:

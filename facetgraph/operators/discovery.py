@@ -33,7 +33,7 @@ def drill_candidates(cluster: DataFrame, link: DataFrame, member: DataFrame, gam
 
     Only linked pairs are compared."""
     src, dst = cluster.select(F.col("url").alias("src"), F.col("node").alias("parent")), cluster.select(F.col("url").alias("dst"), F.col("node").alias("child"))
-    linked = link.filter("block in ('facet', 'rollup')").select("src", "dst").join(src, "src").join(dst, "dst").filter("parent <> child").select("parent", "child").distinct()
+    linked = link.select("src", "dst").join(src, "src").join(dst, "dst").filter("parent <> child").select("parent", "child").distinct()
     n = member.groupBy("node").agg(F.count("*").alias("child_n"))
     kids = linked.join(member.withColumnRenamed("node", "child"), "child")
     both = kids.join(member.withColumnRenamed("node", "parent"), ["parent", "entity_id"]).groupBy("parent", "child").agg(F.count("*").alias("overlap"))
@@ -45,7 +45,7 @@ def link_labels(link: DataFrame, dictionary: DataFrame | None = None) -> DataFra
     """src, dst, attr, value: the heading above a link and its anchor without a count; without a heading, a value that
     the dictionary(value, attr) knows."""
     value = F.trim(F.regexp_replace("anchor", r"\s*\(\d+\)$", ""))
-    named = link.filter("block = 'facet' and heading is not null").select("src", "dst", F.col("heading").alias("attr"), value.alias("value"))
+    named = link.filter("heading is not null and anchor is not null").select("src", "dst", F.col("heading").alias("attr"), value.alias("value"))
     if dictionary is None:
         return named
     bare = link.filter("heading is null and anchor is not null").select("src", "dst", value.alias("value")).join(dictionary, "value").select("src", "dst", "attr", "value")
@@ -66,24 +66,52 @@ def fingerprints(member: DataFrame) -> DataFrame:
     return member.groupBy("node").agg(F.count("*").alias("n"), F.bit_xor(h).alias("fx"), F.sum(F.pmod(h, F.lit(1 << 40))).alias("fs"))
 
 
-def equivalent_nodes(member: DataFrame, outgoing: DataFrame, rule: str = "evidence") -> DataFrame:
-    """node, canonical: nodes with the same entities and, by the rule evidence, the same outgoing attributes
-    (outgoing(node, attr) from the node's own pages). Rule entities compares entities only."""
+def same_entities(member: DataFrame, pairs: DataFrame) -> DataFrame:
+    """The pairs(node, canonical) whose entities are exactly the same."""
+    n = member.groupBy("node").agg(F.count("*").alias("n"))
+    own = pairs.join(member, "node").join(member.select(F.col("node").alias("canonical"), "entity_id"), ["canonical", "entity_id"])
+    both = own.groupBy("node", "canonical").agg(F.count("*").alias("k"))
+    return both.join(n, "node").join(n.select(F.col("node").alias("canonical"), F.col("n").alias("m")), "canonical").filter("k = n and k = m").select("node", "canonical")
+
+
+def signatures(member: DataFrame, outgoing: DataFrame, rule: str) -> DataFrame:
+    """node, n, fx, fs, out: what nodes must have in common to be one, by the rule entities or evidence."""
     f = fingerprints(member)
-    if rule == "evidence":
-        out = outgoing.groupBy("node").agg(F.array_join(F.array_sort(F.collect_set("attr")), "|").alias("out"))
-        f = f.join(out, "node", "left").withColumn("out", F.coalesce("out", F.lit("")))
-    elif rule == "entities":
-        f = f.withColumn("out", F.lit(""))
-    else:
+    if rule == "entities":
+        return f.withColumn("out", F.lit(""))
+    if rule != "evidence":
         raise ValueError(rule)
-    return f.select("node", F.min("node").over(Window.partitionBy("n", "fx", "fs", "out")).alias("canonical"))
+    out = outgoing.groupBy("node").agg(F.array_join(F.array_sort(F.collect_set("attr")), "|").alias("out"))
+    return f.join(out, "node", "left").withColumn("out", F.coalesce("out", F.lit("")))
 
 
-def merge_nodes(edges: DataFrame, eq: DataFrame) -> DataFrame:
-    """edges(parent, child, attr, value) between canonical nodes; loops go."""
+def equivalent_nodes(member: DataFrame, outgoing: DataFrame, rule: str = "evidence", exact: bool = True) -> DataFrame:
+    """node, canonical: nodes with the same entities and, by the rule evidence, the same outgoing attributes
+    (outgoing(node, attr) from the node's own pages). Rule entities compares entities only.
+
+    Fingerprints say which nodes may be the same; with exact, their entities are then compared, and nodes whose
+    fingerprints only collide stay apart."""
+    f = signatures(member, outgoing, rule).select("node", F.min("node").over(Window.partitionBy("n", "fx", "fs", "out")).alias("canonical"))
+    if not exact:
+        return f
+    f = cut(f)
+    same = same_entities(member, f.filter("node <> canonical")).withColumnRenamed("canonical", "same")
+    return f.join(same, "node", "left").select("node", F.coalesce("same", "node").alias("canonical"))
+
+
+def _canonical_edges(edges: DataFrame, eq: DataFrame) -> DataFrame:
     p, c = eq.select(F.col("node").alias("parent"), F.col("canonical").alias("_p")), eq.select(F.col("node").alias("child"), F.col("canonical").alias("_c"))
-    return edges.join(p, "parent").join(c, "child").filter("_p <> _c").select(F.col("_p").alias("parent"), F.col("_c").alias("child"), "attr", "value").distinct()
+    return edges.join(p, "parent").join(c, "child").select(F.col("_p").alias("parent"), F.col("_c").alias("child"), "attr", "value")
+
+
+def merge_nodes(edges: DataFrame, eq: DataFrame) -> DataFrame:
+    """edges(parent, child, attr, value) between canonical nodes, without loops."""
+    return _canonical_edges(edges, eq).filter("parent <> child").distinct()
+
+
+def loop_labels(edges: DataFrame, eq: DataFrame) -> DataFrame:
+    """node, attr, value: labels of edges that lead back to their own node when equal nodes are merged; they hold there."""
+    return _canonical_edges(edges, eq).filter("parent = child").select(F.col("parent").alias("node"), "attr", "value").distinct()
 
 
 def propagate_predicates(member: DataFrame, nodes: DataFrame) -> DataFrame:
@@ -92,18 +120,20 @@ def propagate_predicates(member: DataFrame, nodes: DataFrame) -> DataFrame:
     return member.join(p, "node").select("entity_id", "attr", "value").distinct()
 
 
-def recover_offline(link: DataFrame, tau: float = 0.6, gamma: float = 0.95, df_max: float | None = 0.5, entity_filter: str = "none", rule: str = "evidence", cluster_how: str = "components", dictionary: DataFrame | None = None) -> dict:
-    """The offline method over a crawled site's links alone: nodes, edges, member and recovered pairs."""
+def recover_offline(link: DataFrame, tau: float = 0.6, gamma: float = 0.95, df_max: float | None = 0.5, entity_filter: str = "none", rule: str = "evidence", cluster_how: str = "components", dictionary: DataFrame | None = None, how: str = "longest", entity_pattern: str = "^/item/") -> dict:
+    """The offline method over a crawled site's links alone: nodes, edges, loops, member and recovered pairs."""
     link = cut(link)
-    sets = cut(link_sets(link, df_max=df_max))
-    pages = link.filter(F.col("dst").rlike("^/item/")).select(F.col("src").alias("url")).distinct()
+    sets = cut(link_sets(link, entity_pattern, df_max=df_max))
+    pages = link.filter(F.col("dst").rlike(entity_pattern)).select(F.col("src").alias("url")).distinct()
     cluster = cut(cluster_pages(pages, jaccard_pairs(sets, tau), cluster_how))
-    member = cut(cluster_entities(cluster, link, entity_filter))
+    member = cut(cluster_entities(cluster, link, entity_filter, entity_pattern))
     labels = link_labels(link, dictionary)
     outgoing = labels.join(cluster.withColumnRenamed("url", "src"), "src").select("node", "attr").distinct()
     labelled = label_edges(drill_candidates(cluster, link, member, gamma), cluster, labels)
     eq = cut(equivalent_nodes(member, outgoing, rule))
+    labelled = cut(labelled)
     edges = cut(merge_nodes(labelled, eq))
     own = cut(member.join(eq, "node").select(F.col("canonical").alias("node"), "entity_id").distinct())
-    nodes = cut(recover_queries(reduce_transitive(edges), eq.select(F.col("canonical").alias("node")).distinct()))
-    return {"cluster": cluster, "member": own, "edges": edges, "nodes": nodes, "eq": eq, "recovered": propagate_predicates(own, nodes)}
+    loops = cut(loop_labels(labelled, eq))
+    nodes = cut(recover_queries(reduce_transitive(edges), eq.select(F.col("canonical").alias("node")).distinct(), loops, how))
+    return {"cluster": cluster, "member": own, "edges": edges, "loops": loops, "nodes": nodes, "eq": eq, "recovered": propagate_predicates(own, nodes)}

@@ -46,6 +46,29 @@ def drill_downs(pairs: DataFrame, preds: list[tuple[str, str]]) -> DataFrame:
     return (rest.filter(~F.col("attr").isin(used)) if used else rest).groupBy("attr", "value").agg(F.count("*").alias("n"))
 
 
+def drill_downs_of_all(pairs: DataFrame) -> DataFrame:
+    """parent (attr=value), attr, value, n: the refinements of every query of one predicate, by other attributes."""
+    p = pairs.distinct()
+    a = p.select("entity_id", F.col("attr").alias("_a"), F.concat("attr", F.lit("="), "value").alias("parent"))
+    return a.join(p, "entity_id").filter("_a <> attr").groupBy("parent", "attr", "value").agg(F.count("*").alias("n"))
+
+
+def inclusions(pairs: DataFrame, member: DataFrame) -> DataFrame:
+    """child, parent, included for each of pairs(child, parent): whether all entities of the child are the parent's, in one join."""
+    n = member.groupBy(F.col("node").alias("child")).agg(F.count("*").alias("n"))
+    both = pairs.join(member.withColumnRenamed("node", "child"), "child").join(member.withColumnRenamed("node", "parent"), ["parent", "entity_id"]).groupBy("parent", "child").agg(F.count("*").alias("k"))
+    return pairs.join(n, "child", "left").join(both, ["parent", "child"], "left").select("child", "parent", (F.coalesce("n", F.lit(0)) == F.coalesce("k", F.lit(0))).alias("included"))
+
+
+def path_explosion(met: DataFrame, page_size: int = 20) -> DataFrame:
+    """One row from conjunctions met(preds, entity_id): conjunctions, click_paths (k! orders of k predicates), and list
+    pages when each conjunction is crawled once (ideal), once from each parent (online), in each order (offline)."""
+    size = met.groupBy("preds").agg(F.count("*").alias("n"))
+    k, n_pages = F.size("preds"), F.ceil(F.col("n") / page_size)
+    total = lambda c: F.sum(c).cast("long")
+    return size.agg(F.count("*").alias("conjunctions"), total(F.factorial(k)).alias("click_paths"), total(n_pages).alias("ideal_pages"), total(n_pages * F.greatest(k, F.lit(1))).alias("online_pages"), total(F.factorial(k) * n_pages).alias("offline_pages"))
+
+
 def roll_ups(preds: list[tuple[str, str]]) -> list[list[tuple[str, str]]]:
     return [preds[:i] + preds[i + 1 :] for i in range(len(preds))]
 

@@ -5,9 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.graph import components
+from ..plans.graph import components, cut
 
-ANCHOR = r'(?is)<a\s[^>]*?href\s*=\s*"([^"]*)"[^>]*>(.*?)</a>'
+ANCHOR = r"""(?is)<a\s(?:[^>]*?\s)?href\s*=\s*("[^"]*"|'[^']*'|[^\s>"']+)[^>]*>(.*?)</a>"""
 HIDDEN = r"(?is)<script\b.*?</script>|<!--.*?-->"
 
 
@@ -15,7 +15,7 @@ def extract_links(pages: DataFrame, url: str = "url", html: str = "html") -> Dat
     """src, pos, dst, anchor: every anchor of the html in order; scripts and comments don't count. Stays in the JVM."""
     body = F.regexp_replace(F.coalesce(F.col(html), F.lit("")), HIDDEN, "")
     found = F.arrays_zip(F.regexp_extract_all(body, F.lit(ANCHOR), F.lit(1)).alias("h"), F.regexp_extract_all(body, F.lit(ANCHOR), F.lit(2)).alias("t"))
-    return pages.select(F.col(url).alias("src"), F.posexplode(found).alias("pos", "x")).select("src", "pos", F.col("x.h").alias("dst"), F.trim(F.regexp_replace("x.t", "<[^>]*>", "")).alias("anchor"))
+    return pages.select(F.col(url).alias("src"), F.posexplode(found).alias("pos", "x")).select("src", "pos", F.btrim(F.col("x.h"), F.lit("\"'")).alias("dst"), F.trim(F.regexp_replace("x.t", "<[^>]*>", "")).alias("anchor"))
 
 
 def classify_pages(link: DataFrame, entity_pattern: str = "^/item/") -> DataFrame:
@@ -26,6 +26,19 @@ def classify_pages(link: DataFrame, entity_pattern: str = "^/item/") -> DataFram
     return every.select("url", kind.alias("kind"))
 
 
+def entity_pages(pages: DataFrame, pattern: str | None = None, marker: str | None = None, listed: DataFrame | None = None, url: str = "url", html: str = "html") -> DataFrame:
+    """url of the entity pages: addresses that fit a pattern, pages that show a marker (a button to buy, say), or those
+    in a list made by hand, listed(url). Rules given together all count."""
+    hit = F.lit(False)
+    if pattern is not None:
+        hit = hit | F.col("url").rlike(pattern)
+    if marker is not None:
+        hit = hit | F.coalesce(F.col("html").rlike(marker), F.lit(False))
+    own = pages.select(F.col(url).alias("url"), F.col(html).alias("html"))
+    found = own.filter(hit).select("url")
+    return (found.union(own.select("url").join(listed.select("url"), "url", "left_semi")) if listed is not None else found).distinct()
+
+
 def link_sets(link: DataFrame, entity_pattern: str = "^/item/", mode: str = "offline", df_max: float | None = 0.5) -> DataFrame:
     """src, dst: the links of list pages that pages are compared by.
 
@@ -63,11 +76,28 @@ def jaccard_pairs(sets: DataFrame, tau: float, prefix: bool = True) -> DataFrame
     return both.withColumn("j", F.col("both") / (F.col("nx") + F.col("ny") - F.col("both"))).filter(F.col("j") >= tau).select("x", "y", "both", "j")
 
 
+def leaders(pairs: DataFrame, max_rounds: int = 64) -> DataFrame:
+    """url, node over pairs(x, y), x < y: each round, pages without an undecided smaller page or a leader beside them lead."""
+    pairs = cut(pairs)
+    lead = cut(pairs.select(F.col("x").alias("url")).limit(0))
+    left = cut(pairs.select(F.col("x").alias("url")).union(pairs.select("y")).distinct())
+    for _ in range(max_rounds):
+        waits = pairs.join(left.select(F.col("url").alias("x")), "x", "left_semi").select(F.col("y").alias("url")).distinct()
+        new = cut(left.join(waits, "url", "left_anti"))
+        lead = cut(lead.union(new))
+        followers = pairs.join(new.select(F.col("url").alias("x")), "x", "left_semi").select(F.col("y").alias("url"))
+        left = cut(left.join(new.union(followers), "url", "left_anti"))
+        if left.isEmpty():
+            follow = pairs.join(lead.select(F.col("url").alias("x")), "x", "left_semi").groupBy(F.col("y").alias("url")).agg(F.min("x").alias("node"))
+            return lead.select("url", F.col("url").alias("node")).union(follow)
+    raise RuntimeError(f"pages stay undecided after {max_rounds} rounds")
+
+
 def cluster_pages(pages: DataFrame, pairs: DataFrame, how: str = "components") -> DataFrame:
-    """url, node: node is the smallest url of the page's cluster. pages(url); how: components, or leader (each page goes
-    to its smallest similar page, once)."""
+    """url, node: node is the smallest url of the page's cluster. pages(url); how: components, or leader: in the order of
+    their addresses, a page that is similar to no leader becomes one, others go to the smallest leader they are similar to."""
     if how == "leader":
-        lead = pairs.groupBy(F.col("y").alias("url")).agg(F.min("x").alias("node"))
+        lead = leaders(pairs.select("x", "y"))
     else:
         lead = components(pairs.select(F.col("x").alias("a"), F.col("y").alias("b"))).select(F.col("id").alias("url"), F.col("comp").alias("node"))
     return pages.select("url").join(lead, "url", "left").select("url", F.coalesce("node", "url").alias("node"))

@@ -10,9 +10,9 @@ from .pages import classify_pages
 
 def validate_site(link: DataFrame, page_query: DataFrame) -> DataFrame:
     """rule, url: list pages that serve several queries (shared_page), links to list pages that don't exist
-    (dangling, told by a link block that leads to lists), and pages that list a link twice in a block (twice)."""
+    (dangling: links under a heading, and those of a pager, lead to lists), and pages that list a link twice in a block (twice)."""
     shared = page_query.groupBy("url").agg(F.count_distinct("query").alias("n")).filter("n > 1").select(F.lit("shared_page").alias("rule"), "url")
-    to_list = link.filter("block in ('facet', 'pager', 'sort', 'rollup')").select(F.col("dst").alias("url")).distinct()
+    to_list = link.filter(F.col("heading").isNotNull() | F.col("anchor").rlike(r"^\d+$")).select(F.col("dst").alias("url")).distinct()
     dangling = to_list.join(page_query.select("url"), "url", "left_anti").select(F.lit("dangling").alias("rule"), "url")
     twice = link.groupBy("src", "dst", "block").agg(F.count("*").alias("n")).filter("n > 1").select(F.lit("twice").alias("rule"), F.col("src").alias("url"))
     return shared.unionByName(dangling).unionByName(twice)

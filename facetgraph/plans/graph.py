@@ -48,24 +48,43 @@ def reduce_transitive(edges: DataFrame) -> DataFrame:
     return edges.join(two, ["parent", "child"], "left_anti")
 
 
-def recover_queries(edges: DataFrame, nodes: DataFrame, max_rounds: int = 16) -> DataFrame:
-    """(node, preds): the sorted set of attr=value labels gathered along the longest paths from a source; nodes(node).
-
-    Several longest paths to one query carry the same labels. A node that stands for several queries with equal
-    entities gets the labels of all: each is true of every entity there."""
+def recover_queries(edges: DataFrame, nodes: DataFrame, loops: DataFrame | None = None, how: str = "longest", max_rounds: int = 64) -> DataFrame:
+    """(node, preds): the sorted set of attr=value labels gathered on the way from a source; nodes(node).
+
+    longest: on longest paths; several to one query carry the same labels. union_over_parents: on all paths. A node that
+    stands for several queries with equal entities gets the labels of all, and those of loops(node, attr, value): each
+    is true of every entity there."""
+    none = F.array().cast("array<string>")
+    own = nodes.select("node").withColumn("own", none)
+    if loops is not None:
+        kept = loops.groupBy("node").agg(F.array_sort(F.collect_set(F.concat("attr", F.lit("="), "value"))).alias("own"))
+        own = nodes.select("node").join(kept, "node", "left").select("node", F.coalesce("own", none).alias("own"))
+    own = cut(own)
     has_parent = edges.select(F.col("child").alias("node")).distinct()
-    level = nodes.select("node").join(has_parent, "node", "left_anti").select("node", F.array().cast("array<string>").alias("preds"))
+    level = own.join(has_parent, "node", "left_anti").select("node", F.col("own").alias("preds"))
     found = level.withColumn("depth", F.lit(0))
     steps = edges.select("parent", F.col("child").alias("node"), F.concat("attr", F.lit("="), "value").alias("step")).distinct()
     for depth in range(1, max_rounds + 1):
-        level = cut(level.withColumnRenamed("node", "parent").join(steps, "parent").select("node", F.array_sort(F.array_union("preds", F.array("step"))).alias("preds")).groupBy("node").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_set("preds")))).alias("preds")))
+        reached = level.withColumnRenamed("node", "parent").join(steps, "parent").select("node", F.array_union("preds", F.array("step")).alias("preds"))
+        level = reached.groupBy("node").agg(F.flatten(F.collect_set("preds")).alias("preds"))
+        level = cut(level.join(own, "node").select("node", F.array_sort(F.array_union("preds", "own")).alias("preds")))
         if level.isEmpty():
-            best = found.groupBy("node").agg(F.max_by("preds", "depth").alias("preds"))
-            return best
+            if how == "union_over_parents":
+                return found.groupBy("node").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_set("preds")))).alias("preds"))
+            return found.groupBy("node").agg(F.max_by("preds", "depth").alias("preds"))
         found = cut(found.unionByName(level.withColumn("depth", F.lit(depth))))
     raise RuntimeError("the graph has a cycle or is too deep")
 
 
+def conflicting_parents(edges: DataFrame, nodes: DataFrame) -> DataFrame:
+    """node, parent, lacking: parents whose labels and edge a node's predicates lack; nodes(node, preds). Empty where all
+    paths to a node say the same."""
+    p = nodes.select(F.col("node").alias("parent"), F.col("preds").alias("_p"))
+    e = edges.join(p, "parent").join(nodes.select(F.col("node").alias("child"), "preds"), "child")
+    lacking = F.array_except(F.array_union("_p", F.array(F.concat("attr", F.lit("="), "value"))), "preds")
+    return e.select(F.col("child").alias("node"), "parent", lacking.alias("lacking")).filter(F.size("lacking") > 0)
+
+
 def longest_paths(edges: DataFrame, max_rounds: int = 16) -> DataFrame:
     """(node, depth): edges on a longest path from a source."""
     e = edges.select("parent", "child").distinct()

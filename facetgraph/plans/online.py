@@ -1,20 +1,28 @@
 """The online method: clusters, queries and equivalences are found while crawling; below equivalent queries only one is crawled.
 
-The web is a link table; fetching a page is a join with it. Each round takes the whole frontier (bulk synchronous):
-grow clusters, summarise, relate, merge, prune."""
+The site is a table of pages that only fetch() reads, as of a tick. A round takes the whole frontier (bulk synchronous):
+fetch, grow clusters, summarise them, relate them to what is known, merge equal nodes, extend the forest, prune."""
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..operators.discovery import cluster_entities, equivalent_nodes, fingerprints, link_labels, propagate_predicates
-from .graph import components, cut, recover_queries, reduce_transitive
+from ..operators.discovery import propagate_predicates, same_entities, signatures
+from .graph import components, cut
+
+LISTS = "^/item/"
 
 
 def seed_pages(link: DataFrame, strategy: str = "root", k: int = 1) -> DataFrame:
-    """url: the list page with the shortest address, or k pages by the hash of their address."""
-    pages = link.filter(F.col("dst").rlike("^/item/")).select(F.col("src").alias("url")).distinct()
+    """url: the list page with the shortest address, k pages by the hash of their address, or (all_hosts) the shortest
+    address of each host."""
+    pages = link.filter(F.col("dst").rlike(LISTS)).select(F.col("src").alias("url")).distinct()
+    if strategy == "all_hosts":
+        host = F.regexp_extract("url", r"^[a-zA-Z]+://([^/?#]*)", 1)
+        return pages.groupBy(host.alias("_h")).agg(F.min_by("url", F.struct(F.length("url"), F.col("url"))).alias("url")).select("url")
     order = [F.length("url"), F.col("url")] if strategy == "root" else [F.md5("url"), F.col("url")]
     return pages.orderBy(*order).limit(1 if strategy == "root" else k)
 
@@ -25,86 +33,289 @@ def keyword_seeds(dictionary: DataFrame, template: str = "/f/keyword={}?sort=0&p
     return dictionary.select(F.concat(F.lit(head), "word", F.lit(tail)).alias("url"))
 
 
-def grow_clusters(link: DataFrame, starts: DataFrame, tau: float = 0.6, lookahead: str = "lazy", max_rounds: int = 64):
-    """(url, node) of the clusters of the start pages, and looked(url): every page fetched on the way.
-
-    A page joins the cluster of a page that links to it if their sets of links to list pages have Jaccard tau or more;
-    joined pages go on. lazy follows pager links only, fetch_all every link to a list page."""
-    lists = link.filter(F.col("dst").rlike("^/item/")).select(F.col("src").alias("dst")).distinct()
-    sets = cut(link.select("src", "dst").distinct().join(lists, "dst", "left_semi").select("src", "dst"))
-    size = sets.groupBy("src").agg(F.count("*").alias("n"))
-    ways = link if lookahead == "fetch_all" else link.filter("block = 'pager'")
-    ways = cut(ways.select("src", "dst").distinct().join(lists, "dst", "left_semi").select("src", "dst"))
-    found = cut(starts.select("url").distinct())
-    ties, new, looked = None, found, found
-    for _ in range(max_rounds):
-        step = ways.join(new.withColumnRenamed("url", "src"), "src")
-        pair = step.join(size.withColumnRenamed("n", "nx"), "src").join(size.select(F.col("src").alias("dst"), F.col("n").alias("ny")), "dst")
-        both = pair.join(sets.select("src", F.col("dst").alias("t")), "src").join(sets.select(F.col("src").alias("dst"), F.col("dst").alias("t")), ["dst", "t"]).groupBy("src", "dst", "nx", "ny").agg(F.count("*").alias("b"))
-        ok = cut(both.filter(F.col("b") >= tau * (F.col("nx") + F.col("ny") - F.col("b"))).select(F.col("src").alias("a"), F.col("dst").alias("b")))
-        looked = looked.union(step.select(F.col("dst").alias("url")))
-        ties = ok if ties is None else ties.union(ok)
-        new = cut(ok.select(F.col("b").alias("url")).distinct().join(found, "url", "left_anti"))
-        if new.isEmpty():
-            break
-        found = cut(found.union(new))
-    else:
-        raise RuntimeError(f"clusters still grow after {max_rounds} rounds")
-    comp = components(ties)
-    grown = found.join(comp.withColumnRenamed("id", "url"), "url", "left").select("url", F.coalesce("comp", "url").alias("node"))
-    return cut(grown), cut(looked.distinct())
-
-
-def run_online(link: DataFrame, seeds: DataFrame | None = None, tau: float = 0.6, gamma: float = 0.95, lookahead: str = "lazy", rule: str = "evidence", entity_filter: str = "none", max_rounds: int = 16, max_pages: int | None = None, rollups: bool = True) -> dict:
-    """Nodes, edges, member and recovered pairs, and crawl_log(url, op, round). rule none prunes nothing.
-
-    With rollups, links to shorter queries are crawled too, so one list page anywhere reaches the whole site."""
-    link = cut(link)
-    labels = cut(link_labels(link).filter("attr is not null"))
-    ways = labels.select("src", "dst")
-    if rollups:
-        ways = cut(ways.union(link.filter("block = 'rollup'").select("src", "dst")).distinct())
-    frontier = cut(seeds if seeds is not None else seed_pages(link))
-    state: dict = {"cluster": None, "member": None, "eq": None, "log": None}
-    add = lambda k, df: df if state[k] is None else state[k].unionByName(df)
+def site_pages(link: DataFrame) -> DataFrame:
+    """url, links: the site as its server has it, one row a page, partitioned by address."""
+    born = F.col("born") if "born" in link.columns else F.lit(0)
+    row = F.struct("dst", "anchor", "heading", "block", born.cast("int").alias("born"))
+    return cut(link.groupBy(F.col("src").alias("url")).agg(F.collect_set(row).alias("links")))
+
+
+def fetch(site: DataFrame, urls: DataFrame, tick: int, entity_pattern: str = LISTS) -> DataFrame:
+    """url, is_list, entities, ways, labels, pager: what the pages at urls(url) show at a tick.
+
+    ways: links that don't lead to entities; labels (dst, attr, value): those under a heading, without the count in the
+    anchor; pager: those whose anchor is a number. A page that doesn't exist shows nothing."""
+    shown = urls.select("url").join(site, "url", "left")
+    live = F.filter(F.coalesce("links", F.array().cast(site.schema["links"].dataType)), lambda x: x["born"] <= tick)
+    shown = shown.select("url", live.alias("l"))
+    item = F.filter("l", lambda x: x["dst"].rlike(entity_pattern))
+    rest = shown.select("url", item.alias("e"), F.filter("l", lambda x: ~x["dst"].rlike(entity_pattern)).alias("o"))
+    entity = F.transform("e", lambda x: F.struct(F.regexp_extract(x["dst"], r"(\d+)$", 1).cast("long").alias("entity_id"), x["block"].alias("block")))
+    label = F.filter("o", lambda x: x["heading"].isNotNull() & x["anchor"].isNotNull())
+    named = F.transform(label, lambda x: F.struct(x["dst"].alias("dst"), x["heading"].alias("attr"), F.trim(F.regexp_replace(x["anchor"], r"\s*\(\d+\)$", "")).alias("value")))
+    number = F.filter("o", lambda x: x["heading"].isNull() & x["anchor"].rlike(r"^\d+$"))
+    return rest.select("url", (F.size("e") > 0).alias("is_list"), F.array_distinct(entity).alias("entities"), F.array_distinct(F.transform("o", lambda x: x["dst"])).alias("ways"), F.array_distinct(named).alias("labels"), F.array_distinct(F.transform(number, lambda x: x["dst"])).alias("pager"))
+
+
+class Rows:
+    """A table that grows by written parts; many parts are written together again."""
+
+    def __init__(self, spark, schema: str, most: int = 4):
+        self.none, self.parts, self.most = spark.createDataFrame([], schema), [], most
+
+    @property
+    def df(self) -> DataFrame:
+        return reduce(DataFrame.unionByName, self.parts, self.none) if self.parts else self.none
+
+    def add(self, df: DataFrame) -> DataFrame:
+        """df must be written already, or a projection of what is."""
+        self.parts.append(df.select(*self.none.columns))
+        if len(self.parts) > self.most:
+            self.parts = [cut(self.df)]
+        return df
+
+    def replace(self, df: DataFrame) -> None:
+        self.parts = [cut(df.select(*self.none.columns))]
+
+
+PAGE = "url string, is_list boolean, entities array<struct<entity_id: bigint, block: string>>, ways array<string>, labels array<struct<dst: string, attr: string, value: string>>, pager array<string>, round int, step int"
+
+
+class Crawl:
+    """What a crawler knows: pages fetched, clusters, nodes and the forest of queries; grows round by round."""
+
+    def __init__(self, site: DataFrame, tau: float, gamma: float, lookahead: str, rule: str, entity_filter: str, rollups: bool):
+        rows = lambda schema: Rows(site.sparkSession, schema)
+        self.site, self.tau, self.gamma, self.lookahead, self.rule, self.entity_filter, self.rollups = site, tau, gamma, lookahead, rule, entity_filter, rollups
+        self.step = 0
+        self.pages = rows(PAGE)
+        self.scans = rows("url string, round int, step int")
+        self.cluster = rows("url string, node string")
+        self.alias = rows("url string, rep string")  # pages not fetched: known to show the query of another page
+        self.member = rows("node string, entity_id long")
+        self.label = rows("node string, dst string, attr string, value string")
+        self.sign = rows("node string, n long, fx long, fs long, out string, round int")
+        self.eq = rows("node string, canonical string")
+        self.edges = rows("parent string, child string, attr string, value string")
+        self.loops = rows("node string, attr string, value string")
+        self.forest = rows("node string, tree string, preds array<string>")
+
+    @property
+    def log(self) -> DataFrame:
+        """crawl_log(url, op, round, step)"""
+        line = lambda df, op: df.select("url", F.lit(op).alias("op"), "round", "step")
+        return line(self.pages.df, "fetch").union(line(self.scans.df, "scan"))
+
+    # Fetching.
+    def fetch(self, urls: DataFrame, rnd: int) -> DataFrame:
+        """Pages not fetched before are fetched; all of them are given back."""
+        urls = urls.select("url").distinct()
+        new = urls.join(self.pages.df.select("url"), "url", "left_anti")
+        self.pages.add(cut(fetch(self.site, new, rnd).withColumn("round", F.lit(rnd)).withColumn("step", F.lit(self.step))))
+        return self.pages.df.join(urls, "url", "left_semi")
+
+    def _scan(self, urls: DataFrame, rnd: int) -> None:
+        self.scans.add(urls.select("url", F.lit(rnd).alias("round"), F.lit(self.step).alias("step")))
+
+    # Clusters.
+    def grow(self, starts: DataFrame, rnd: int, max_steps: int = 4096) -> tuple[DataFrame, bool]:
+        """(url, node) of the new clusters around the start pages that turn out to be lists, and whether clusters merged.
+
+        A page joins the cluster of a page that links to it if their link sets (links but those to entities and to
+        pages known to be no lists) have Jaccard tau or more; joined pages go on. lazy looks at pages behind numbers
+        only, fetch_all at every linked page. Each page that a cluster looks at is scanned, once for each cluster."""
+        spark = starts.sparkSession
+        self.step += 1
+        first = cut(self.fetch(starts, rnd).select("url", "is_list"))
+        self._scan(first, rnd)
+        new = cut(first.filter("is_list").select("url", F.col("url").alias("node")).join(self.cluster.df.select("url"), "url", "left_anti"))
+        grown, ties, looked = Rows(spark, "url string, node string"), Rows(spark, "a string, b string"), Rows(spark, "url string, node string")
+        grown.add(new)
+        looked.add(new)
+        for _ in range(max_steps):
+            self.step += 1
+            pages = self.pages.df
+            way = F.col("pager" if self.lookahead == "lazy" else "ways")
+            look = pages.join(new, "url").select("node", F.col("url").alias("x"), F.explode(way).alias("y")).filter("x <> y")
+            look = cut(look.join(looked.df.withColumnRenamed("url", "y"), ["node", "y"], "left_anti"))
+            if look.isEmpty():
+                break
+            fresh = cut(look.select(F.col("y").alias("url"), "node").distinct())
+            self.fetch(fresh, rnd)
+            self._scan(fresh, rnd)
+            looked.add(fresh)
+            pages = self.pages.df
+            other = pages.filter("not is_list").select(F.col("url").alias("d"))
+            ends = look.select(F.col("x").alias("url")).union(look.select("y")).distinct()
+            sets = pages.filter("is_list").join(ends, "url", "left_semi").select("url", F.explode("ways").alias("d")).join(other, "d", "left_anti").groupBy("url").agg(F.collect_set(F.xxhash64("d")).alias("s"))
+            a, b = sets.select(F.col("url").alias("x"), F.col("s").alias("sx")), sets.select(F.col("url").alias("y"), F.col("s").alias("sy"))
+            both = F.size(F.array_intersect("sx", "sy"))
+            ok = look.join(a, "x").join(b, "y").filter(both >= self.tau * (F.size("sx") + F.size("sy") - both)).select("node", F.col("y").alias("url")).distinct()
+            known = self.cluster.df.union(grown.df).withColumnRenamed("node", "old")
+            hit = cut(ok.join(known, "url", "left").withColumn("best", F.coalesce("old", F.min("node").over(Window.partitionBy("url")))))
+            ties.add(hit.filter("node <> best").select(F.col("node").alias("a"), F.col("best").alias("b")))
+            new = cut(hit.filter("old is null").select("url", F.col("best").alias("node")).distinct())
+            if new.isEmpty():
+                break
+            grown.add(new)
+        else:
+            raise RuntimeError(f"clusters still grow after {max_steps} steps")
+        out, merged = grown.df, not ties.df.isEmpty()
+        if merged:  # several starts in one cluster
+            comp = cut(components(ties.df.select("a", "b").distinct()).withColumnRenamed("id", "node"))
+            one = lambda d: d.join(comp, "node", "left").select("url", F.coalesce("comp", "node").alias("node"))
+            touched = one(out).select("node").distinct()
+            old = self.cluster.df.join(comp, "node").select("url", F.col("comp").alias("node"))
+            out = one(out).union(old.join(touched, "node", "left_semi"))  # earlier pages of these clusters are summarised again
+            out = cut(out.distinct())
+            gone = comp.select("node").union(comp.select("comp")).distinct()
+            for t in (self.cluster, self.member, self.label, self.sign, self.eq, self.forest):
+                t.replace(t.df.join(gone, "node", "left_anti"))
+        return cut(out) if not merged else out, merged
+
+    # Nodes.
+    def summarise(self, grown: DataFrame, rnd: int) -> None:
+        """Entities, labelled links and signature of the new clusters."""
+        held = self.pages.df.join(grown, "url").select("url", "node", "entities", "labels")
+        seen = held.select("node", F.explode("entities").alias("e")).select("node", "e.entity_id", "e.block")
+        if self.entity_filter == "block":
+            count = seen.groupBy("node", "block").agg(F.count("*").alias("c"))
+            main = count.groupBy("node").agg(F.max(F.struct("c", "block"))["block"].alias("block"))
+            seen = seen.join(main, ["node", "block"], "left_semi")
+        member = self.member.add(cut(seen.select("node", "entity_id").distinct()))
+        label = self.label.add(cut(held.select("node", F.explode("labels").alias("l")).select("node", "l.dst", "l.attr", "l.value").distinct()))
+        self.cluster.add(grown)
+        by = "entities" if self.rule == "entities" else "evidence"
+        self.sign.add(cut(signatures(member, label, by).withColumn("round", F.lit(rnd))))
+
+    def merge(self, grown: DataFrame) -> DataFrame:
+        """Canonical nodes of the new ones: the earliest node with the same entities and outgoing attributes."""
+        new = grown.select("node").distinct()
+        if self.rule in ("none", "labels"):
+            found = new.select("node", F.col("node").alias("canonical"))
+        else:
+            old = self.sign.df.join(self.eq.df.filter("node <> canonical"), "node", "left_anti")
+            first = F.min(F.struct("round", "node")).over(Window.partitionBy("n", "fx", "fs", "out"))["node"]
+            guess = cut(old.select("node", first.alias("canonical")).join(new, "node", "left_semi"))
+            same = same_entities(self.member.df, guess.filter("node <> canonical")).withColumnRenamed("canonical", "same")
+            found = guess.join(same, "node", "left").select("node", F.coalesce("same", "node").alias("canonical"))
+        return self.eq.add(cut(found))
+
+    def relate(self, found: DataFrame) -> DataFrame:
+        """New edges (parent, child, attr, value): between nodes that a labelled link joins, of which one is new, where the
+        child's entities lie in the parent's to gamma or more. Links inside a node leave their label as a loop."""
+        place = self.cluster.df
+        if self.alias.parts:
+            place = place.union(self.alias.df.join(place.withColumnRenamed("url", "rep"), "rep").select("url", "node"))
+        canon = self.eq.df.join(found.select("node", F.lit(1).alias("is_new")), "node", "left")
+        child = place.join(canon, "node").select(F.col("url").alias("dst"), F.col("canonical").alias("child"), F.col("is_new").alias("c_new"))
+        ends = self.label.df.join(canon, "node").select(F.col("canonical").alias("parent"), "dst", "attr", "value", F.col("is_new").alias("p_new"))
+        votes = cut(ends.join(child, "dst").filter("p_new = 1 or c_new = 1").groupBy("parent", "child", "attr", "value").agg(F.count("*").alias("v")))
+        self.loops.add(votes.filter("parent = child").select(F.col("parent").alias("node"), "attr", "value"))
+        best = votes.filter("parent <> child").withColumn("r", F.row_number().over(Window.partitionBy("parent", "child").orderBy(F.desc("v"), "attr", "value"))).filter("r = 1")
+        best = best.join(self.edges.df.select("parent", "child"), ["parent", "child"], "left_anti")
+        kid = best.join(self.member.df.withColumnRenamed("node", "child"), "child")
+        both = kid.join(self.member.df.withColumnRenamed("node", "parent"), ["parent", "entity_id"]).groupBy("parent", "child", "attr", "value").agg(F.count("*").alias("overlap"))
+        n = self.sign.df.select(F.col("node").alias("child"), "n")
+        return self.edges.add(cut(both.join(n, "child").filter(F.col("overlap") >= self.gamma * F.col("n")).select("parent", "child", "attr", "value")))
+
+    # Forest.
+    def extend_forest(self, found: DataFrame, edges: DataFrame, max_rounds: int = 64) -> None:
+        """tree and predicates, relative to the tree's root, of each canonical node; trees that an edge joins become one.
+
+        A new node stands in its parents' smallest tree, or is the root of its own. New labels go down from where they
+        are found, changed nodes only; so when a root gets a parent, its tree's predicates are resolved by the parent's."""
+        empty = F.array().cast("array<string>")
+        step = F.concat("attr", F.lit("="), "value")
+        loop = self.loops.df.groupBy("node").agg(F.collect_set(step).alias("own"))
+        start = found.filter("node = canonical").select("node", F.lit(None).cast("string").alias("tree"), empty.alias("preds"))
+        told = self.forest.df.unionByName(start).join(loop, "node", "left").withColumn("after", F.array_sort(F.array_union("preds", F.coalesce("own", empty))))
+        told = cut(told.select("node", "tree", "preds", "after"))
+        say = edges.select("parent", "child", step.alias("step")).union(self.edges.df.join(told.filter("size(preds) <> size(after)").select(F.col("node").alias("parent")), "parent", "left_semi").select("parent", "child", step)).distinct()
+        for _ in range(max_rounds):
+            say = cut(say)
+            if say.isEmpty():
+                break
+            forest = told.select("node", "tree", F.col("after").alias("preds"))
+            heard = say.join(forest.withColumnRenamed("node", "parent"), "parent").select(F.col("child").alias("node"), F.col("tree").alias("t"), F.array_union("preds", F.array("step")).alias("p"))
+            heard = heard.groupBy("node").agg(F.flatten(F.collect_set("p")).alias("more"), F.min("t").alias("t"))
+            told = cut(forest.join(heard, "node", "left").select("node", F.coalesce("tree", "t").alias("tree"), "preds", F.array_sort(F.array_union("preds", F.coalesce("more", empty))).alias("after"), (F.col("tree").isNull() & F.col("t").isNotNull()).alias("placed")))
+            moved = told.filter("placed or size(preds) <> size(after)").select(F.col("node").alias("parent"))
+            say = self.edges.df.join(moved, "parent", "left_semi").select("parent", "child", step.alias("step"))
+        else:
+            raise RuntimeError(f"predicates still change after {max_rounds} rounds")
+        forest = told.select("node", F.coalesce("tree", "node").alias("tree"), F.col("after").alias("preds"))
+        tree = forest.select("node", "tree")
+        joined = cut(edges.join(tree.select(F.col("node").alias("parent"), F.col("tree").alias("a")), "parent").join(tree.select(F.col("node").alias("child"), F.col("tree").alias("b")), "child").filter("a <> b").select("a", "b").distinct())
+        if not joined.isEmpty():
+            comp = components(joined).select(F.col("id").alias("tree"), "comp")
+            forest = forest.join(comp, "tree", "left").select("node", F.coalesce("comp", "tree").alias("tree"), "preds")
+        self.forest.replace(forest)
+
+    # Frontier.
+    def next_frontier(self, grown: DataFrame, found: DataFrame) -> DataFrame:
+        """Addresses to start from: linked from new nodes that stand for themselves, not clustered yet. By the rules with
+        labels, pages that must show a query known in the same tree are not fetched: they become aliases."""
+        alive = found.filter("node = canonical").select("node") if self.rule != "none" else found.select("node")
+        own = self.pages.df.join(grown.join(alive, "node", "left_semi"), "url").select("node", "ways", "labels", "pager")
+        past = self.cluster.df.select("url").union(self.alias.df.select("url")).union(self.pages.df.filter("not is_list").select("url"))
+        to = own.select("node", F.explode("labels").alias("l")).select("node", F.col("l.dst").alias("url"), F.concat("l.attr", F.lit("="), "l.value").alias("step"))
+        to = to.distinct().join(past, "url", "left_anti")
+        if "labels" in self.rule:
+            tell = to.join(self.forest.df, "node").select("url", "tree", F.array_sort(F.array_union("preds", F.array("step"))).alias("preds"))
+            tell = tell.groupBy("url", "tree").agg(F.min("preds").alias("preds"))
+            # Trees start at roots of their own, so sets of labels are compared inside a tree only.
+            place = self.eq.df.join(self.cluster.df, "node").groupBy(F.col("canonical").alias("node")).agg(F.min("url").alias("rep"))
+            known = self.forest.df.join(place, "node").groupBy("tree", "preds").agg(F.min("rep").alias("known"))
+            tell = cut(tell.join(known, ["tree", "preds"], "left").withColumn("rep", F.coalesce("known", F.min("url").over(Window.partitionBy("tree", "preds")))))
+            self.alias.add(tell.filter("url <> rep").select("url", "rep"))
+        front = to.select("url")
+        if self.rollups:
+            # Links without a heading and a number in the anchor: to shorter queries, other orders, or no lists at all.
+            rest = F.array_except(F.array_except("ways", F.transform("labels", lambda x: x["dst"])), F.col("pager"))
+            front = front.union(own.select(F.explode(rest).alias("url")).distinct().join(past, "url", "left_anti"))
+        return cut(front.distinct().join(self.alias.df.select("url"), "url", "left_anti"))
+
+
+def run_online(link: DataFrame, seeds: DataFrame | None = None, tau: float = 0.6, gamma: float = 0.95, lookahead: str = "lazy", rule: str = "evidence", entity_filter: str = "none", max_rounds: int = 64, max_pages: int | None = None, rollups: bool | None = None) -> dict:
+    """Nodes, edges, loops, forest (node, tree, preds), member and recovered pairs, crawl_log(url, op, round, step), and
+    complete: False if max_pages ended the crawl. A crawl that has not ended after max_rounds is an error.
+
+    rule: evidence (entities and outgoing attributes), entities, labels (before crawling), evidence_or_labels, none
+    (nothing is pruned). With rollups (left out: with seeds given), unlabelled links are followed too, so one list page
+    anywhere reaches the whole site; from the root, labelled links and pagers do."""
+    rollups = seeds is not None if rollups is None else rollups
+    crawl = Crawl(site_pages(link), tau, gamma, lookahead, rule, entity_filter, rollups)
+    frontier = cut((seeds if seeds is not None else seed_pages(link)).select("url").distinct())
+    complete = True
     for rnd in range(max_rounds):
-        grown, looked = grow_clusters(link, frontier, tau, lookahead)
-        if state["cluster"] is not None:
-            grown = cut(grown.join(state["cluster"].select("url"), "url", "left_anti").select("url", "node"))
-        state["cluster"] = cut(add("cluster", grown))
-        member = cluster_entities(grown, link, entity_filter)
-        state["member"] = cut(add("member", member))
-        fetches = looked if state["log"] is None else looked.join(state["log"].filter("op = 'fetch'").select("url"), "url", "left_anti")
-        log = fetches.select("url", F.lit("fetch").alias("op"), F.lit(rnd).alias("round")).union(looked.select("url", F.lit("scan").alias("op"), F.lit(rnd).alias("round")))
-        state["log"] = cut(add("log", log))
-        outgoing = labels.join(state["cluster"].withColumnRenamed("url", "src"), "src").select("node", "attr").distinct()
-        eq = equivalent_nodes(state["member"], outgoing, rule) if rule != "none" else state["member"].select("node", F.col("node").alias("canonical")).distinct()
-        state["eq"] = cut(eq)
-        alive = state["eq"].filter("node = canonical").select("node").join(grown.select("node").distinct(), "node", "left_semi")
-        pages = grown.join(alive, "node", "left_semi").select(F.col("url").alias("src"))
-        frontier = cut(ways.join(pages, "src", "left_semi").select(F.col("dst").alias("url")).distinct().join(state["cluster"].select("url"), "url", "left_anti"))
-        if frontier.isEmpty() or (max_pages and state["log"].filter("op = 'fetch'").count() >= max_pages):
+        grown, merged = crawl.grow(frontier, rnd)
+        crawl.summarise(grown, rnd)
+        found = crawl.merge(grown)
+        crawl.extend_forest(found, crawl.relate(found))
+        frontier = crawl.next_frontier(grown, found)
+        if frontier.isEmpty():
+            break
+        if max_pages and crawl.pages.df.count() >= max_pages:
+            complete = False
             break
-    canon = state["cluster"].join(state["eq"], "node").select("url", F.col("canonical").alias("node"))
-    p, c = canon.select(F.col("url").alias("src"), F.col("node").alias("parent")), canon.select(F.col("url").alias("dst"), F.col("node").alias("child"))
-    votes = labels.join(p, "src").join(c, "dst").filter("parent <> child").groupBy("parent", "child", "attr", "value").agg(F.count("*").alias("_v"))
-    best = votes.withColumn("_r", F.row_number().over(Window.partitionBy("parent", "child").orderBy(F.desc("_v"), "attr", "value"))).filter("_r = 1")
-    own = cut(state["member"].join(state["eq"], "node").select(F.col("canonical").alias("node"), "entity_id").distinct())
-    n = fingerprints(own).select(F.col("node").alias("child"), "n")
-    both = best.select("parent", "child").join(own.withColumnRenamed("node", "child"), "child").join(own.withColumnRenamed("node", "parent"), ["parent", "entity_id"]).groupBy("parent", "child").agg(F.count("*").alias("o")).join(n, "child").filter(F.col("o") >= gamma * F.col("n"))
-    edges = cut(best.join(both.select("parent", "child"), ["parent", "child"]).select("parent", "child", "attr", "value"))
-    nodes = cut(recover_queries(reduce_transitive(edges), own.select("node").distinct()))
-    return {"cluster": state["cluster"], "member": own, "edges": edges, "nodes": nodes, "eq": state["eq"], "log": state["log"], "recovered": propagate_predicates(own, nodes)}
+    else:
+        raise RuntimeError(f"the crawl has not ended after {max_rounds} rounds")
+    eq, nodes = crawl.eq.df, crawl.forest.df.select("node", "preds")
+    own = cut(crawl.member.df.join(eq, "node").select(F.col("canonical").alias("node"), "entity_id").distinct())
+    return {"cluster": crawl.cluster.df, "member": own, "edges": crawl.edges.df, "loops": crawl.loops.df.distinct(), "forest": crawl.forest.df, "nodes": nodes, "eq": eq, "log": crawl.log, "pages": crawl.pages.df, "complete": complete, "recovered": propagate_predicates(own, nodes)}
 
 
 def crawl_by_url(link: DataFrame, seeds: DataFrame | None = None, max_rounds: int = 64) -> DataFrame:
-    """The page-centric crawler: crawl_log(url, op, round) of every list page reached, each new address fetched once."""
-    lists = link.filter(F.col("dst").rlike("^/item/")).select(F.col("src").alias("dst")).distinct()
-    ways = cut(link.select("src", "dst").distinct().join(lists, "dst", "left_semi").select("src", "dst"))
-    seen = cut((seeds if seeds is not None else seed_pages(link)).select("url", F.lit(0).alias("round")))
-    for rnd in range(1, max_rounds + 1):
-        new = cut(ways.join(seen.filter(F.col("round") == rnd - 1).select(F.col("url").alias("src")), "src", "left_semi").select(F.col("dst").alias("url")).distinct().join(seen, "url", "left_anti").withColumn("round", F.lit(rnd)))
-        if new.isEmpty():
-            return seen.select("url", F.explode(F.array(F.lit("fetch"), F.lit("scan"))).alias("op"), "round")
-        seen = cut(seen.union(new))
+    """The page-centric crawler: crawl_log(url, op, round, step) of every page reached but entity pages, each new address
+    fetched and scanned once."""
+    site = site_pages(link)
+    front = cut((seeds if seeds is not None else seed_pages(link)).select("url").distinct())
+    seen = None
+    for rnd in range(max_rounds):
+        got = cut(fetch(site, front, rnd).select("url", "is_list", F.lit(rnd).alias("round"), "ways"))
+        seen = got.drop("ways") if seen is None else cut(seen.union(got.drop("ways")))
+        front = cut(got.filter("is_list").select(F.explode("ways").alias("url")).distinct().join(seen.select("url"), "url", "left_anti"))
+        if front.isEmpty():
+            return seen.select("url", F.explode(F.array(F.lit("fetch"), F.lit("scan"))).alias("op"), "round", F.col("round").alias("step"))
     raise RuntimeError("the crawl did not end")

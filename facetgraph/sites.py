@@ -1,11 +1,13 @@
 """Generated exploratory sites over the given tables: hidden tables, click paths, list pages and links.
 
 All formulas are integer arithmetic, so every relation has a closed form. A list page is a click path (predicates in
-the order chosen), a sort order and a page number. Links carry the block and heading they stand under."""
+the order chosen), a sort order and a page number. Links carry the block and heading they stand under; blocks have
+opaque names, as the places in a page's layout have, so methods can't read a link's role from them."""
 
 from __future__ import annotations
 
 from dataclasses import dataclass
+from hashlib import md5
 from itertools import permutations
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -14,7 +16,7 @@ from pyspark.sql import functions as F
 FACETS = {
     "s1": ["nation", "region", "acctbal_ge_5000"],
     "s2": ["brand", "type", "band"],
-    "s3": ["segment", "priority", "year", "status"],
+    "s3": ["segment", "nation", "priority", "year", "status"],
     "s4": ["brand", "type", "band", "price_ge_median"],
     "s5": ["brand", "type", "supplier", "ship_year", "returnflag", "discount"],
     "s6": ["lang", "source", "len_ge_1000", "quality", "toxic"],
@@ -33,11 +35,22 @@ class SiteConfig:
     promoted: int = 0
     promoted_mode: str = "none"  # none, fixed, rot
     promoted_block: str = "results"
-    drift_rho: float = 0.0
+    drift_rho: float = 0.0  # share of entities that appear while the site is crawled
+    drift_ticks: int = 6  # they appear at ticks 1 to drift_ticks
     template_links: int = 8
     opaque: bool = False
     hide_single_value_facets: bool = False
     max_depth: int = 9
+    form_only: bool = False  # refinements stand in a form, not in links
+    search_only: bool = False  # the root shows a search box and no list
+
+
+ROLES = ("results", "promo", "facet", "pager", "sort", "rollup", "template")
+
+
+def block_of(site: str, role: str) -> str:
+    """The opaque name of a role's place in the pages of a site: what only a hand-made template of the site knows."""
+    return "d" + md5(f"{site}/{role}".encode()).hexdigest()[:6]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -73,8 +86,8 @@ def hidden_table(spark: SparkSession, sf_dir: str, site: str) -> DataFrame:
         return p.select(*cols)
     if site == "s3":
         o = t("orders").groupBy("o_custkey").agg(F.collect_set("o_orderpriority").alias("priority"), F.collect_set(F.year("o_orderdate").cast("string")).alias("year"), F.collect_set("o_orderstatus").alias("status"))
-        c = t("customer").join(o, F.col("c_custkey") == F.col("o_custkey"), "left")
-        return c.select(F.col("c_custkey").alias("entity_id"), one(F.col("c_mktsegment")).alias("segment"), *[F.coalesce(x, F.array().cast("array<string>")).alias(x) for x in ("priority", "year", "status")])
+        c = t("customer").join(o, F.col("c_custkey") == F.col("o_custkey"), "left").join(t("nation"), F.col("c_nationkey") == F.col("n_nationkey"), "left")
+        return c.select(F.col("c_custkey").alias("entity_id"), one(F.col("c_mktsegment")).alias("segment"), one(F.col("n_name")).alias("nation"), *[F.coalesce(x, F.array().cast("array<string>")).alias(x) for x in ("priority", "year", "status")])
     if site == "s5":
         li = t("lineitem").groupBy("l_partkey").agg(F.collect_set(F.col("l_suppkey").cast("string")).alias("supplier"), F.collect_set(F.year("l_shipdate").cast("string")).alias("ship_year"), F.collect_set("l_returnflag").alias("returnflag"), F.collect_set(F.round(F.col("l_discount") * 100).cast("int").cast("string")).alias("discount"))
         p = t("part").join(li, F.col("p_partkey") == F.col("l_partkey"), "left")
@@ -97,30 +110,57 @@ def truth_pairs(spark: SparkSession, sf_dir: str, site: str) -> DataFrame:
     return h.select("entity_id", tall).select("entity_id", "x.attr", F.explode("x.values").alias("value"))
 
 
-def click_paths(hidden: DataFrame, facets: list[str], max_depth: int = 9) -> DataFrame:
-    """path (array of attr=value in click order), entity_id: every ordered choice of facets; facet names are enumerated
-    on the driver (at most six), values by the data."""
-    out = None
-    for k in range(min(len(facets), max_depth) + 1):
-        for chosen in permutations(facets, k):
-            d = hidden
-            for f in chosen:
-                d = d.withColumn(f"_{f}", F.explode(f))
-            steps = F.array(*[F.concat(F.lit(f"{f}="), F.col(f"_{f}")) for f in chosen]) if chosen else F.array().cast("array<string>")
-            d = d.select(steps.alias("path"), "entity_id")
-            out = d if out is None else out.unionAll(d)
+def _step(facet: str):
+    """A value as attr=value."""
+    return lambda v: F.concat(F.lit(f"{facet}="), v)
+
+
+def conjunctions(hidden: DataFrame, facets: list[str], max_depth: int = 9) -> DataFrame:
+    """preds (sorted attr=value), entity_id: every conjunction with the entities that meet it, by one explode for each facet."""
+    d = hidden.select("entity_id", *facets, F.array().cast("array<string>").alias("preds"))
+    for f in sorted(facets):
+        more = F.transform(F.transform(F.col(f), _step(f)), lambda p: F.concat("preds", F.array(p)))
+        deeper = F.when(F.size("preds") < max_depth, more).otherwise(F.array().cast("array<array<string>>"))
+        d = d.withColumn("preds", F.explode(F.concat(F.array("preds"), deeper)))
+    return d.select("preds", "entity_id")
+
+
+def click_orders(preds, depth: int) -> F.Column:
+    """All orders of the predicates, at most `depth` of them; the orders of k places are a literal."""
+    out = F.array(F.array().cast("array<string>"))
+    for k in range(1, depth + 1):
+        orders = F.array(*[F.array(*[F.lit(i) for i in o]) for o in permutations(range(1, k + 1))])
+        out = F.when(F.size(preds) == k, F.transform(orders, lambda o: F.transform(o, lambda i: F.element_at(preds, i)))).otherwise(out)
     return out
 
 
+def click_paths(hidden: DataFrame, facets: list[str], max_depth: int = 9) -> DataFrame:
+    """path (array of attr=value in click order), entity_id: every ordered choice of facets."""
+    depth = min(len(facets), max_depth)
+    return conjunctions(hidden, facets, depth).select(F.explode(click_orders(F.col("preds"), depth)).alias("path"), "entity_id")
+
+
 def _url(path, sort, page) -> F.Column:
     return F.concat(F.lit("/f"), F.when(F.size(path) > 0, F.concat(F.lit("/"), F.array_join(F.transform(path, lambda p: F.regexp_replace(p, "#", "%23")), "/"))).otherwise(F.lit("")), F.lit("?sort="), sort.cast("string"), F.lit("&page="), page.cast("string"))
 
 
+def _born(entity, config: SiteConfig) -> F.Column:
+    """The tick from which an entity stands in the lists: 0, or for a share drift_rho one of the ticks, by hash."""
+    unit = lambda seed: F.pmod(F.xxhash64(entity, F.lit(seed)), F.lit(1 << 20)) / float(1 << 20)
+    if not config.drift_rho:
+        return F.lit(0)
+    return F.when(unit(11) < config.drift_rho, 1 + F.floor(unit(12) * config.drift_ticks).cast("int")).otherwise(0)
+
+
+#: Ranges of a list's order that are ranked apart.
+RANGE_ROWS = 100_000
+
+
 @dataclass
 class Site:
     """What a crawler can see of a site, and for tests what it cannot."""
 
-    link: DataFrame  # src, dst, anchor, block, heading
+    link: DataFrame  # src, dst, anchor, block, heading; with updates also born, the tick from which the link is there
     page_entity: DataFrame  # src, entity_id, block (a part of link, by entity)
     list_page: DataFrame  # url, path, sort, page_no: truth
     facets: list
@@ -129,39 +169,52 @@ class Site:
 def generate_site(spark: SparkSession, sf_dir: str, site: str, config: SiteConfig | None = None, facets: list[str] | None = None) -> Site:
     config = config or SiteConfig()
     facets = facets or FACETS[site]
+    block = {r: F.lit(block_of(site, r)) for r in ROLES}
     member = click_paths(hidden_table(spark, sf_dir, site), facets, config.max_depth)
-    member = member.withColumn("sort", F.explode(F.sequence(F.lit(0), F.lit(config.sorts - 1))))
+    member = member.withColumn("sort", F.explode(F.sequence(F.lit(0), F.lit(config.sorts - 1)))).withColumn("born", _born(F.col("entity_id"), config))
     key = F.when(F.col("sort") == 0, F.col("entity_id")).when(F.col("sort") == 1, -F.col("entity_id")).otherwise(F.pmod(F.col("entity_id") * 7919, F.lit(10007)))
-    w = Window.partitionBy("path", "sort").orderBy(key, "entity_id")
-    placed = member.withColumn("page_no", F.ceil(F.row_number().over(w) / config.page_size).cast("int"))
-    pages = placed.groupBy("path", "sort").agg(F.max("page_no").alias("n_pages"), F.count("*").alias("n"))
+    # The root's list and those of one predicate are ranked in ranges of the order, not in one task each.
+    member = member.withColumn("key", key).withColumn("part", F.when(F.size("path") <= 1, F.floor(F.col("key") / RANGE_ROWS)).otherwise(F.lit(0)))
+    parts = member.groupBy("path", "sort", "part").agg(F.count("*").alias("c"), F.min("born").alias("born"))
+    whole = Window.partitionBy("path", "sort")
+    parts = parts.select("path", "sort", "part", (F.sum("c").over(whole.orderBy("part")) - F.col("c")).alias("before"), F.sum("c").over(whole).alias("n"), F.min("born").over(whole).alias("from"))
+    w = Window.partitionBy("path", "sort", "part").orderBy("key", "entity_id")
+    placed = member.withColumn("rank", F.row_number().over(w)).join(parts.select("path", "sort", "part", "before"), ["path", "sort", "part"])
+    placed = placed.withColumn("page_no", F.ceil((F.col("before") + F.col("rank")) / config.page_size).cast("int"))
+    pages = parts.groupBy("path", "sort").agg(F.max("n").alias("n"), F.min("from").alias("born")).withColumn("n_pages", F.ceil(F.col("n") / config.page_size).cast("int"))
     name = (lambda c: F.md5(c)) if config.opaque else (lambda c: c)
     url = lambda path, sort, no: name(_url(path, sort, no))
     lists = pages.select("path", "sort", "n_pages", "n", F.explode(F.sequence(F.lit(1), F.col("n_pages"))).alias("page_no"))
     lists = lists.withColumn("src", url(F.col("path"), F.col("sort"), F.col("page_no")))
     entity_url = lambda e: F.concat(F.lit("/item/"), e.cast("string"))
     none = F.lit(None).cast("string")
-    results = placed.select(url(F.col("path"), F.col("sort"), F.col("page_no")).alias("src"), "entity_id", F.lit("results").alias("block"))
+    results = placed.select(url(F.col("path"), F.col("sort"), F.col("page_no")).alias("src"), "entity_id", block["results"].alias("block"), "born")
     if config.promoted and config.promoted_mode != "none":
         ids = hidden_table(spark, sf_dir, site).select("entity_id").orderBy(F.pmod(F.col("entity_id") * 31337, F.lit(100003)), "entity_id").limit(config.promoted).select(F.array_sort(F.collect_list("entity_id")).alias("ids"))
         shown = F.col("ids") if config.promoted_mode == "fixed" else F.array(F.get("ids", F.pmod(F.xxhash64("path"), F.size("ids")).cast("int")))
-        results = results.union(lists.join(F.broadcast(ids)).select("src", F.explode(shown).alias("entity_id"), F.lit(config.promoted_block).alias("block")))
-    entity_links = results.select("src", entity_url(F.col("entity_id")).alias("dst"), none.alias("anchor"), "block", none.alias("heading"))
+        results = results.union(lists.join(F.broadcast(ids)).select("src", F.explode(shown).alias("entity_id"), block[config.promoted_block].alias("block"), F.lit(0).alias("born")))
+    entity_links = results.select("src", entity_url(F.col("entity_id")).alias("dst"), none.alias("anchor"), "block", none.alias("heading"), "born")
     # Facet links: one for each value that refines the path's result, with the count in the anchor.
-    deep = pages.filter((F.col("sort") == 0) & (F.size("path") > 0)).select("path", "n", F.slice("path", 1, F.greatest(F.size("path") - 1, F.lit(0))).alias("parent"), F.try_element_at("path", F.lit(-1)).alias("last"))
+    deep = pages.filter((F.col("sort") == 0) & (F.size("path") > 0)).select("path", "n", "born", F.slice("path", 1, F.greatest(F.size("path") - 1, F.lit(0))).alias("parent"), F.try_element_at("path", F.lit(-1)).alias("last"))
     deep = deep.withColumn("heading", F.substring_index("last", "=", 1)).withColumn("value", F.expr("substring(last, instr(last, '=') + 1)"))
     if config.hide_single_value_facets:
         deep = deep.withColumn("_k", F.count("*").over(Window.partitionBy("parent", "heading"))).filter("_k > 1")
-    child = deep.select(F.col("parent").alias("path"), F.col("path").alias("child"), "heading", F.concat("value", F.lit(" ("), F.col("n").cast("string"), F.lit(")")).alias("anchor"))
-    facet_links = lists.select("src", "path", "sort").join(child, "path").select("src", url(F.col("child"), F.col("sort"), F.lit(1)).alias("dst"), "anchor", F.lit("facet").alias("block"), "heading")
+    child = deep.select(F.col("parent").alias("path"), F.col("path").alias("child"), "born", "heading", F.concat("value", F.lit(" ("), F.col("n").cast("string"), F.lit(")")).alias("anchor"))
+    facet_links = lists.select("src", "path", "sort").join(child, "path").select("src", url(F.col("child"), F.col("sort"), F.lit(1)).alias("dst"), "anchor", block["facet"].alias("block"), "heading", "born")
+    if config.form_only:
+        facet_links = facet_links.limit(0)
     # The pager links the page itself too, so the two pages of a short list share their links.
     near = F.array_distinct(F.concat(F.array(F.lit(1), F.col("n_pages")), F.sequence(F.greatest(F.lit(1), F.col("page_no") - config.pager_window), F.least("n_pages", F.col("page_no") + config.pager_window))))
-    pager = lists.filter("n_pages > 1").select("src", "path", "sort", "page_no", F.explode(near).alias("to")).select("src", url(F.col("path"), F.col("sort"), F.col("to")).alias("dst"), F.col("to").cast("string").alias("anchor"), F.lit("pager").alias("block"), none.alias("heading"))
+    pager = lists.filter("n_pages > 1").select("src", "path", "sort", "page_no", F.explode(near).alias("to")).select("src", url(F.col("path"), F.col("sort"), F.col("to")).alias("dst"), F.col("to").cast("string").alias("anchor"), block["pager"].alias("block"), none.alias("heading"), F.lit(0).alias("born"))
     others = F.filter(F.sequence(F.lit(0), F.lit(config.sorts - 1)), lambda s: s != F.col("sort"))
-    sorts = lists.select("src", "path", F.explode(others).alias("to")).select("src", url(F.col("path"), F.col("to"), F.lit(1)).alias("dst"), F.concat(F.lit("sort "), F.col("to").cast("string")).alias("anchor"), F.lit("sort").alias("block"), none.alias("heading"))
+    sorts = lists.select("src", "path", F.explode(others).alias("to")).select("src", url(F.col("path"), F.col("to"), F.lit(1)).alias("dst"), F.concat(F.lit("sort "), F.col("to").cast("string")).alias("anchor"), block["sort"].alias("block"), none.alias("heading"), F.lit(0).alias("born"))
     up = lists.filter(F.size("path") > 0).select("src", "path", "sort", F.explode(F.sequence(F.lit(1), F.size("path"))).alias("k"))
     shorter = F.filter(F.transform("path", lambda p, i: F.struct(p.alias("p"), i.alias("i"))), lambda x: x["i"] != F.col("k") - 1)
-    rollup = up.select("src", url(F.transform(shorter, lambda x: x["p"]), F.col("sort"), F.lit(1)).alias("dst"), F.element_at("path", F.col("k")).alias("anchor"), F.lit("rollup").alias("block"), none.alias("heading"))
-    template = lists.select("src", F.explode(F.sequence(F.lit(1), F.lit(max(1, config.template_links)))).alias("k")).select("src", F.concat(F.lit("/about/"), F.col("k").cast("string")).alias("dst"), F.concat(F.lit("about "), F.col("k").cast("string")).alias("anchor"), F.lit("template").alias("block"), none.alias("heading"))
+    rollup = up.select("src", url(F.transform(shorter, lambda x: x["p"]), F.col("sort"), F.lit(1)).alias("dst"), F.element_at("path", F.col("k")).alias("anchor"), block["rollup"].alias("block"), none.alias("heading"), F.lit(0).alias("born"))
+    template = lists.select("src", F.explode(F.sequence(F.lit(1), F.lit(max(1, config.template_links)))).alias("k")).select("src", F.concat(F.lit("/about/"), F.col("k").cast("string")).alias("dst"), F.concat(F.lit("about "), F.col("k").cast("string")).alias("anchor"), block["template"].alias("block"), none.alias("heading"), F.lit(0).alias("born"))
     link = entity_links.unionAll(facet_links).unionAll(pager).unionAll(sorts).unionAll(rollup).unionAll(template)
-    return Site(link, results, lists.select(F.col("src").alias("url"), "path", "sort", "page_no", "n_pages"), facets)
+    if config.search_only:
+        link = link.filter(~F.col("src").startswith("/f?"))
+    if not config.drift_rho:
+        link = link.drop("born")
+    return Site(link, results.select("src", "entity_id", "block"), lists.select(F.col("src").alias("url"), "path", "sort", "page_no", "n_pages"), facets)

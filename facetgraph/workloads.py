@@ -11,7 +11,7 @@ from .catalogue import PAIRS, WIDE, _conj_sql, _paths_sql
 from .operators import discovery, metrics, minhash, pages, site_checks
 from .plans import graph, online
 from .relational import replay
-from .sites import FACETS, SiteConfig, generate_site, hidden_table, table, truth_pairs
+from .sites import FACETS, SiteConfig, conjunctions, generate_site, hidden_table, table, truth_pairs
 from .sources import explore_site
 from .streaming import events, forest
 
@@ -41,11 +41,20 @@ def _edges_sql(site: str) -> str:
     return f"WITH w AS ({WIDE[site]}) " + " UNION ALL ".join(parts)
 
 
-# Recovery on the larger sites; depth 1 or 2 reaches every pair.
-for _site, _depth in (("s3", 2), ("s5", 1), ("s6", 2)):
+# Recovery on the larger sites; S4 whole, the others from lists of one or two predicates, which reach every pair.
+for _site, _depth in (("s3", 1), ("s5", 1), ("s6", 2)):
     query(f"recovered_offline_{_site}", PAIRS[_site])(lambda s, d, site=_site, depth=_depth: discovery.recover_offline(generate_site(s, d, site, SiteConfig(max_depth=depth, page_size=100)).link)["recovered"])
 
 
+query("recovered_offline_s4", PAIRS["s4"])(lambda s, d: discovery.recover_offline(generate_site(s, d, "s4", SiteConfig(opaque=True)).link)["recovered"])
+query("recovered_online_s4", PAIRS["s4"])(lambda s, d: online.run_online(generate_site(s, d, "s4", SiteConfig(sorts=2)).link)["recovered"])
+
+
+# The four facets of S3 that several values make hard, at full depth: merged nodes keep the labels of all their queries.
+_FOUR = ["segment", "priority", "year", "status"]
+query("recovered_offline_s3_lattice", f"SELECT * FROM ({PAIRS['s3']}) WHERE attr <> 'nation'")(lambda s, d: discovery.recover_offline(generate_site(s, d, "s3", SiteConfig(max_depth=2, page_size=100), _FOUR).link)["recovered"])
+
+
 @query("recovered_online_s3", PAIRS["s3"])
 def _online_s3(s, d):
     return online.run_online(generate_site(s, d, "s3", SiteConfig(max_depth=1, page_size=100)).link)["recovered"]
@@ -70,19 +79,19 @@ def _split(s, d):
 
 
 query("reduced_edges_s2", _edges_sql("s2"))(lambda s, d: experiments.recovered_edges(s, d, "s2").distinct())
-query("lattice_edges_s4", _edges_sql("s4"))(lambda s, d: experiments.lattice_edges(experiments.conjunctions(hidden_table(s, d, "s4"), FACETS["s4"]).select("preds").distinct()))
+query("lattice_edges_s4", _edges_sql("s4"))(lambda s, d: experiments.lattice_edges(conjunctions(hidden_table(s, d, "s4"), FACETS["s4"]).select("preds").distinct()))
 
 
 @query("edge_quality_s1")
 def _edge_quality(s, d):
-    truth = experiments.lattice_edges(experiments.conjunctions(hidden_table(s, d, "s1"), FACETS["s1"]).select("preds").distinct())
+    truth = experiments.lattice_edges(conjunctions(hidden_table(s, d, "s1"), FACETS["s1"]).select("preds").distinct())
     return metrics.edge_quality(experiments.recovered_edges(s, d, "s1"), truth)
 
 
 @query("dag_vs_tree_counts", f"SELECT (SELECT CAST(count(*) AS BIGINT) FROM ({_conj_sql('s4')})) dag_nodes, (SELECT CAST(count(*) AS BIGINT) FROM ({_paths_sql('s4')})) tree_nodes, (SELECT CAST(sum(ceil(n / 20.0)) AS BIGINT) FROM ({_conj_sql('s4')})) dag_pages, (SELECT CAST(sum(ceil(n / 20.0)) AS BIGINT) FROM ({_paths_sql('s4')})) tree_pages")
 def _dag_tree(s, d):
     """A conjunction of k predicates is one node of the DAG and k! of the tree."""
-    size = experiments.conjunctions(hidden_table(s, d, "s4"), FACETS["s4"]).groupBy("preds").agg(F.count("*").alias("n"))
+    size = conjunctions(hidden_table(s, d, "s4"), FACETS["s4"]).groupBy("preds").agg(F.count("*").alias("n"))
     ways, n_pages = F.factorial(F.size("preds")), F.ceil(F.col("n") / 20)
     return size.agg(F.count("*").alias("dag_nodes"), F.sum(ways).alias("tree_nodes"), F.sum(n_pages).alias("dag_pages"), F.sum(ways * n_pages).alias("tree_pages"))
 
@@ -102,6 +111,55 @@ def _minhash(s, d):
     return both.agg((F.count(F.col("e") + F.col("m")) >= 0.9 * F.count("e")).alias("recall_ok"), (F.count("m") == F.count(F.col("e") + F.col("m"))).alias("exact"))
 
 
+def _parents_sql(site: str, cols: str) -> str:
+    """The click paths but the root, with the path without the last step."""
+    return f"SELECT {cols} FROM (SELECT path, n, CASE WHEN strpos(path, '/') > 0 THEN regexp_replace(path, '/[^/]*$', '') ELSE '' END parent, regexp_extract(path, '([^/]*)$', 1) last FROM ({_paths_sql(site)}) WHERE path <> '')"
+
+
+def _clusters(s, d, site):
+    """The clusters of a site's list pages, links and, for comparison only, the path of each cluster's pages."""
+    g = generate_site(s, d, site)
+    link = graph.cut(g.link)
+    lists = link.filter("dst like '/item/%'").select(F.col("src").alias("url")).distinct()
+    cluster = graph.cut(pages.cluster_pages(lists, pages.jaccard_pairs(graph.cut(pages.link_sets(link)), 0.6)))
+    return link, cluster, graph.cut(g.list_page.select(F.col("url").alias("node"), F.array_join("path", "/").alias("path")))
+
+
+@query("list_page_links_s2", _parents_sql("s2", "parent path, CAST(count(*) AS BIGINT) refinements") + " GROUP BY 1")
+def _refinements(s, d):
+    """How many refinements the first page of each list shows."""
+    g = generate_site(s, d, "s2")
+    first = g.list_page.filter("page_no = 1").select(F.col("url").alias("src"), F.array_join("path", "/").alias("path"))
+    return discovery.link_labels(g.link).join(first, "src").groupBy("path").agg(F.count("*").alias("refinements"))
+
+
+@query("jaccard_list_pages_s1", f"SELECT path, CAST(ceil(n / 20.0) * (ceil(n / 20.0) - 1) / 2 AS BIGINT) pairs FROM ({_paths_sql('s1')}) WHERE n > 20")
+def _list_pairs(s, d):
+    """Pairs of similar list pages: all of one list and none of two."""
+    g = generate_site(s, d, "s1")
+    of = g.list_page.select("url", F.array_join("path", "/").alias("path"))
+    pairs = pages.jaccard_pairs(graph.cut(pages.link_sets(g.link)), 0.6)
+    both = pairs.join(of.withColumnRenamed("url", "x"), "x").join(of.select(F.col("url").alias("y"), F.col("path").alias("py")), "y")
+    return both.groupBy(F.when(F.col("path") == F.col("py"), F.col("path")).alias("path")).agg(F.count("*").alias("pairs"))
+
+
+@query("cluster_entities_s2", f"SELECT path, CAST(n AS BIGINT) n FROM ({_paths_sql('s2')})")
+def _entities(s, d):
+    link, cluster, of = _clusters(s, d, "s2")
+    return discovery.cluster_entities(cluster, link).groupBy("node").agg(F.count("*").alias("n")).join(of, "node").select("path", "n")
+
+
+def _drilled(s, d, labelled: bool):
+    link, cluster, of = _clusters(s, d, "s2")
+    found = discovery.drill_candidates(cluster, link, graph.cut(discovery.cluster_entities(cluster, link)), 1.0)
+    found = discovery.label_edges(found, cluster, discovery.link_labels(link)) if labelled else found
+    return found.join(of.select(F.col("node").alias("parent"), F.col("path").alias("pp")), "parent").join(of.select(F.col("node").alias("child"), F.col("path").alias("cp")), "child")
+
+
+query("drill_candidates_s2", _parents_sql("s2", "parent, path child, CAST(n AS BIGINT) overlap"))(lambda s, d: _drilled(s, d, False).select(F.col("pp").alias("parent"), F.col("cp").alias("child"), "overlap"))
+query("edge_labels_s2", _parents_sql("s2", "parent, path child, split_part(last, '=', 1) attr, split_part(last, '=', 2) \"value\""))(lambda s, d: _drilled(s, d, True).select(F.col("pp").alias("parent"), F.col("cp").alias("child"), "attr", "value"))
+
+
 # Graph operators on small known graphs: nations of a region; the total order of the regions.
 NATIONS = "SELECT n_nationkey id, min(n_nationkey) OVER (PARTITION BY n_regionkey) comp FROM nation"
 
@@ -152,6 +210,10 @@ def _forest(s, d):
 # Workloads.
 query("generality_table", "SELECT * FROM (VALUES ('s0', 'unsupported'), ('s1', 'handled'), ('s2', 'handled'), ('s3', 'handled'), ('s4', 'handled'), ('s5', 'handled'), ('s6', 'handled'), ('s7', 'keyword'), ('s8', 'unsupported')) v(site, status)")(experiments.generality)
 query("precision_recall_drift")(lambda s, d: experiments.noise_and_updates(hidden_table(s, d, "s4"), FACETS["s4"]))
+query("final_results")(experiments.final_results)
+query("accuracy_curve_s4")(lambda s, d: experiments.curve_of_accuracy(s, d, "s4", SiteConfig(promoted=7, promoted_mode="fixed", drift_rho=0.1, drift_ticks=4)))
+query("cost_curve_s4")(lambda s, d: experiments.cost_curve(s, d, "s4", SiteConfig(sorts=2)))
+query("sort_and_facet_grid")(experiments.sort_and_facet_grid)
 query("accuracy_curve_s2")(lambda s, d: experiments.curve_of_accuracy(s, d, "s2", SiteConfig()))
 query("accuracy_curve_promoted_s1")(lambda s, d: experiments.curve_of_accuracy(s, d, "s1", SiteConfig(promoted=5, promoted_mode="fixed")))
 query("online_against_offline_s1")(lambda s, d: experiments.online_against_offline(s, d, "s1"))
