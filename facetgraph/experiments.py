@@ -16,6 +16,19 @@ NOISE = [("clean", 0.0, 0, "none"), ("fixed_5", 0.0, 5, "fixed"), ("fixed_20", 0
 GAMMAS = [1.0, 0.95, 0.9, 0.8]
 
 
+_RUNS: dict = {}
+
+
+def crawl(spark, sf_dir: str, site: str, config: SiteConfig | None = None, facets: list[str] | None = None, **options) -> dict:
+    """run_online from the root of a generated site. Its tables are written, so experiments of one session that look at the
+    same crawl share it."""
+    config = config or SiteConfig()
+    key = (spark.sparkContext.applicationId, sf_dir, site, config, tuple(facets or ()), tuple(sorted(options.items())))
+    if key not in _RUNS:
+        _RUNS[key] = online.run_online(generate_site(spark, sf_dir, site, config, facets).link, **options)
+    return _RUNS[key]
+
+
 def _unit(c, seed: int) -> F.Column:
     """A number in [0, 1) by hash."""
     return F.pmod(F.xxhash64(c, F.lit(seed)), F.lit(1 << 30)) / float(1 << 30)
@@ -73,7 +86,7 @@ def noise_and_updates(hidden: DataFrame, facets: list[str], settings=NOISE, gamm
 
 def curve_of_accuracy(spark, sf_dir: str, site: str, config: SiteConfig, ticks: int = 5) -> DataFrame:
     """tick, pages, n_found, precision, recall of the online method, each round cut into ticks by the hash of the address."""
-    r = online.run_online(generate_site(spark, sf_dir, site, config).link)
+    r = crawl(spark, sf_dir, site, config)
     tick = (F.col("round") * ticks + F.pmod(F.xxhash64("url"), F.lit(ticks))).alias("tick")
     shown = r["pages"].select("url", tick, F.explode("entities").alias("e")).select("url", "tick", "e.entity_id")
     log = r["pages"].select("url", tick)
@@ -88,7 +101,8 @@ def online_against_offline(spark, sf_dir: str, site: str, sorts=(1, 2)) -> DataF
     rows = []
     for s in sorts:
         link = graph.cut(generate_site(spark, sf_dir, site, SiteConfig(sorts=s)).link)
-        logs = {"offline": online.crawl_by_url(link), "online_lazy": online.run_online(link)["log"], "online_fetch_all": online.run_online(link, lookahead="fetch_all")["log"]}
+        config = SiteConfig(sorts=s)
+        logs = {"offline": online.crawl_by_url(link), "online_lazy": crawl(spark, sf_dir, site, config)["log"], "online_fetch_all": crawl(spark, sf_dir, site, config, lookahead="fetch_all")["log"]}
         rows += [metrics.overhead(log).select(F.lit(s).alias("sorts"), F.lit(m).alias("method"), "*") for m, log in logs.items()]
     return reduce(DataFrame.unionAll, rows)
 
@@ -105,12 +119,12 @@ def ablation(spark, sf_dir: str, site: str) -> DataFrame:
     return reduce(DataFrame.unionAll, rows)
 
 
-def generality(spark, sf_dir: str) -> DataFrame:
+def generality(spark, sf_dir: str, sites=tuple(FACETS)) -> DataFrame:
     """site, status, by running the online method from the root: handled where it recovers pairs; keyword where the root
     leads nowhere, but addresses made from a dictionary lead to lists; else unsupported. The lists of two facets stand
     for each generated site; s0 is the crawled pages."""
     rows = []
-    for site in FACETS:
+    for site in sites:
         config = SiteConfig(max_depth=1, page_size=1000, form_only=site == "s8", search_only=site == "s7")
         facets = ["keyword", "event_type"] if site == "s7" else FACETS[site][:2]
         link = generate_site(spark, sf_dir, site, config, facets).link
@@ -142,8 +156,7 @@ def final_results(spark, sf_dir: str, sites=tuple(FINAL)) -> DataFrame:
     rows = []
     for site in sites:
         knobs, facets = FINAL[site]
-        link = generate_site(spark, sf_dir, site, SiteConfig(**knobs), facets).link
-        r = online.run_online(link)
+        r = crawl(spark, sf_dir, site, SiteConfig(**knobs), facets)
         truth = truth_pairs(spark, sf_dir, site)
         truth = truth.filter(F.col("attr").isin(facets)) if facets else truth
         counts, cost = metrics.uncovered_counts(r["recovered"]), metrics.overhead(r["log"])
@@ -174,7 +187,7 @@ def cost_curve(spark, sf_dir: str, site: str, config: SiteConfig, facets: list[s
     """method, share, pages, scans on the way to a share of the pairs, online (lazy) and page by page."""
     g = generate_site(spark, sf_dir, site, config, facets)
     link = graph.cut(g.link)
-    on = cost_by_share(online.run_online(link)).select(F.lit("online").alias("method"), "*")
+    on = cost_by_share(crawl(spark, sf_dir, site, config, facets)).select(F.lit("online").alias("method"), "*")
     log = graph.cut(online.crawl_by_url(link))
     # The page-centric crawler meets a pair with the first page of any of its queries' presentations.
     steps = g.list_page.select("url", F.explode("path").alias("p"))
@@ -183,14 +196,14 @@ def cost_curve(spark, sf_dir: str, site: str, config: SiteConfig, facets: list[s
     return on.unionAll(_cost_of_share(first, log, (0.1, 0.25, 0.5, 0.75, 0.9, 1.0)).select(F.lit("offline").alias("method"), "*"))
 
 
-def sort_and_facet_grid(spark, sf_dir: str, facets=(2, 3), sorts=(1, 2)) -> DataFrame:
+def sort_and_facet_grid(spark, sf_dir: str, facets=(2, 3), sorts=(2,)) -> DataFrame:
     """facets, sorts, offline, online (pages): the saving grows with both."""
     rows = []
     for k in facets:
         for n in sorts:
             link = graph.cut(generate_site(spark, sf_dir, "s4", SiteConfig(sorts=n), FACETS["s4"][:k]).link)
             off = metrics.overhead(online.crawl_by_url(link)).select(F.col("crawled_pages").alias("offline"))
-            on = metrics.overhead(online.run_online(link)["log"]).select(F.col("crawled_pages").alias("online"))
+            on = metrics.overhead(crawl(spark, sf_dir, "s4", SiteConfig(sorts=n), FACETS["s4"][:k])["log"]).select(F.col("crawled_pages").alias("online"))
             rows.append(off.join(on).select(F.lit(k).alias("facets"), F.lit(n).alias("sorts"), "offline", "online"))
     return reduce(DataFrame.unionAll, rows)
 

@@ -47,7 +47,7 @@ for _site, _depth in (("s3", 1), ("s5", 1), ("s6", 2)):
 
 
 query("recovered_offline_s4", PAIRS["s4"])(lambda s, d: discovery.recover_offline(generate_site(s, d, "s4", SiteConfig(opaque=True)).link)["recovered"])
-query("recovered_online_s4", PAIRS["s4"])(lambda s, d: online.run_online(generate_site(s, d, "s4", SiteConfig(sorts=2)).link)["recovered"])
+query("recovered_online_s4", PAIRS["s4"])(lambda s, d: experiments.crawl(s, d, "s4", SiteConfig(sorts=2))["recovered"])
 
 
 # The four facets of S3 that several values make hard, at full depth: merged nodes keep the labels of all their queries.
@@ -57,7 +57,7 @@ query("recovered_offline_s3_lattice", f"SELECT * FROM ({PAIRS['s3']}) WHERE attr
 
 @query("recovered_online_s3", PAIRS["s3"])
 def _online_s3(s, d):
-    return online.run_online(generate_site(s, d, "s3", SiteConfig(max_depth=1, page_size=100)).link)["recovered"]
+    return experiments.crawl(s, d, "s3", SiteConfig(max_depth=1, page_size=100))["recovered"]
 
 
 @query("recovered_online_any_seed_s1", PAIRS["s1"])
@@ -216,7 +216,7 @@ query("cost_curve_s4")(lambda s, d: experiments.cost_curve(s, d, "s4", SiteConfi
 query("sort_and_facet_grid")(experiments.sort_and_facet_grid)
 query("accuracy_curve_s2")(lambda s, d: experiments.curve_of_accuracy(s, d, "s2", SiteConfig()))
 query("accuracy_curve_promoted_s1")(lambda s, d: experiments.curve_of_accuracy(s, d, "s1", SiteConfig(promoted=5, promoted_mode="fixed")))
-query("online_against_offline_s1")(lambda s, d: experiments.online_against_offline(s, d, "s1"))
+query("online_against_offline_s1")(lambda s, d: experiments.online_against_offline(s, d, "s1", sorts=(1,)))
 query("online_against_offline_s4")(lambda s, d: experiments.online_against_offline(s, d, "s4", sorts=(2,)))
 query("ablation_s1")(lambda s, d: experiments.ablation(s, d, "s1"))
 

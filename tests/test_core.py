@@ -36,6 +36,36 @@ def test_label_strips_count_and_uses_dictionary(spark):
     assert {tuple(r) for r in discovery.link_labels(link, d).collect()} == {("p", "q", "type", "LARGE"), ("p", "r", "brand", "Brand#7")}
 
 
+def test_links_without_double_quotes(spark):
+    df = spark.createDataFrame([("u", "<a class=x href='/a'>a</a><a href=/b>b</a><A HREF = \"/c d\">c</A>")], "url string, html string")
+    assert [tuple(r)[2:] for r in pages.extract_links(df).collect()] == [("/a", "a"), ("/b", "b"), ("/c d", "c")]
+
+
+def test_leaders_are_greedy(spark):
+    chain = spark.createDataFrame([("a", "b"), ("b", "c"), ("c", "d"), ("a", "e"), ("d", "e")], "x string, y string")
+    urls = spark.createDataFrame([(u,) for u in "abcdef"], "url string")
+    got = {r.url: r.node for r in pages.cluster_pages(urls, chain, "leader").collect()}
+    assert got == {"a": "a", "b": "a", "c": "c", "d": "c", "e": "a", "f": "f"}
+
+
+def test_equal_fingerprints_are_not_enough(spark):
+    m = spark.createDataFrame([("p", 1), ("p", 2), ("q", 1), ("q", 2), ("r", 1), ("r", 3)], "node string, entity_id long")
+    pairs = spark.createDataFrame([("q", "p"), ("r", "p")], "node string, canonical string")
+    assert [tuple(r) for r in discovery.same_entities(m, pairs).collect()] == [("q", "p")]
+
+
+def test_labels_of_loops_stay(spark):
+    e = spark.createDataFrame([("r", "x", "a", "1"), ("x", "y", "b", "2"), ("y", "z", "c", "3")], "parent string, child string, attr string, value string")
+    eq = spark.createDataFrame([("r", "r"), ("x", "x"), ("y", "x"), ("z", "z")], "node string, canonical string")
+    kept, loops = discovery.merge_nodes(e, eq), discovery.loop_labels(e, eq)
+    nodes = eq.select(F.col("canonical").alias("node")).distinct()
+    for how in ("longest", "union_over_parents"):
+        got = {r.node: r.preds for r in graph.recover_queries(kept, nodes, loops, how).collect()}
+        assert got == {"r": [], "x": ["a=1", "b=2"], "z": ["a=1", "b=2", "c=3"]}
+    found = graph.recover_queries(kept, nodes, loops)
+    assert graph.conflicting_parents(kept, found).count() == 0 and graph.conflicting_parents(kept, graph.recover_queries(kept, nodes)).count() == 0
+
+
 def test_skip_edge_goes_and_longest_path(spark):
     e = spark.createDataFrame([(1, 2, "a", "1"), (2, 3, "b", "2"), (1, 3, "b", "2")], "parent int, child int, attr string, value string")
     kept = graph.reduce_transitive(e)
@@ -52,9 +82,10 @@ def test_empty_measures_are_null(spark):
 
 def test_online_equals_hidden_pairs_from_the_root(spark, sf):
     g, t = generate_site(spark, sf, "s1"), truth_pairs(spark, sf, "s1")
-    r = online.run_online(g.link)  # from other pages it finds what lies below them: roll-up links aren't followed yet
+    r = online.run_online(g.link)
     m = metrics.precision_recall(r["recovered"], t).first()
-    assert (m["precision"], m["recall"], r["nodes"].count()) == (1.0, 1.0, 54)
+    assert (m["precision"], m["recall"], r["nodes"].count(), r["complete"]) == (1.0, 1.0, 54, True)
+    assert r["forest"].select("tree").distinct().count() == 1
     assert baselines.extract_from_urls(generate_site(spark, sf, "s1", SiteConfig(opaque=True)).link).count() == 0
 
 

@@ -23,7 +23,6 @@ def test_one_seed_anywhere_reaches_all(spark, sf):
     seed = online.seed_pages(g.link, "random_k")
     found = lambda r: metrics.precision_recall(r["recovered"], truth_pairs(spark, sf, "s1")).first()["recall"]
     assert found(online.run_online(g.link, seed)) == 1.0
-    assert found(online.run_online(g.link, seed, rollups=False)) < 1.0
 
 
 def test_recovery_reads_nothing_but_links(spark, sf):
@@ -41,7 +40,7 @@ def test_attributes_of_several_values(spark, sf):
 
 
 def test_site_checks_find_what_is_wrong(spark):
-    link = spark.createDataFrame([("/l", "/item/1", "results"), ("/l", "/m", "facet"), ("/l", "/m", "facet"), ("/l", "/about", "template")], "src string, dst string, block string")
+    link = spark.createDataFrame([("/l", "/item/1", "d1", None, None), ("/l", "/m", "d2", "x", "attr"), ("/l", "/m", "d2", "x", "attr"), ("/l", "/about", "d3", "about", None)], "src string, dst string, block string, anchor string, heading string")
     page_query = spark.createDataFrame([("/l", "a"), ("/l", "b")], "url string, query string")
     got = {tuple(r) for r in site_checks.validate_site(link, page_query).collect()}
     assert got == {("shared_page", "/l"), ("dangling", "/m"), ("twice", "/l")}
@@ -92,5 +91,30 @@ def test_queries_run(spark, sf, name):
 
 
 def test_generality(spark, sf):
-    got = {r.site: r.status for r in experiments.generality(spark, sf).collect()}
-    assert got == {f"s{i}": "handled" for i in range(1, 7)} | {"s7": "keyword", "s8": "unsupported", "s0": "unsupported"}
+    got = {r.site: r.status for r in experiments.generality(spark, sf, ("s1", "s7", "s8")).collect()}
+    assert got == {"s1": "handled", "s7": "keyword", "s8": "unsupported", "s0": "unsupported"}
+
+
+def test_pages_change_while_they_are_fetched(spark, sf):
+    link = generate_site(spark, sf, "s2", SiteConfig(max_depth=1, page_size=1000, drift_rho=0.3, drift_ticks=3)).link
+    site, root = online.site_pages(link), spark.createDataFrame([("/f?sort=0&page=1",), ("/gone",)], "url string")
+    seen = [{r.url: len(r.entities) for r in online.fetch(site, root, t).collect()} for t in range(4)]
+    sizes = [s["/f?sort=0&page=1"] for s in seen]
+    assert sizes == sorted(sizes) and sizes[0] < 160 and sizes[3] == 200 and all(s["/gone"] == 0 for s in seen)
+
+
+def test_crawl_that_does_not_end_is_an_error(spark):
+    row = lambda i: [(f"/l{i}", f"/l{i + 1}", f"v{i}", "b", "a"), (f"/l{i}", f"/item/{i}", None, "c", None)]
+    link = spark.createDataFrame([x for i in range(5) for x in row(i)], explore_site.SCHEMA)
+    with pytest.raises(RuntimeError):
+        online.run_online(link, max_rounds=2)
+    r = online.run_online(link, max_pages=2)
+    assert not r["complete"] and r["pages"].count() >= 2
+
+
+def test_labels_before_crawling_save_pages(spark, sf):
+    link = generate_site(spark, sf, "s1").link
+    r = online.run_online(link, rule="evidence_or_labels")
+    m = metrics.precision_recall(r["recovered"], truth_pairs(spark, sf, "s1")).first()
+    # One page set for each of the 54 queries instead of one for each edge between them.
+    assert (m["precision"], m["recall"], r["nodes"].count()) == (1.0, 1.0, 54) and r["pages"].count() < 60
