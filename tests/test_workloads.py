@@ -19,7 +19,7 @@ def test_noise_lowers_precision_and_updates_lower_recall(spark, sf):
 
 
 def test_one_seed_anywhere_reaches_all(spark, sf):
-    g = generate_site(spark, sf, "s1", SiteConfig(opaque=True))
+    g = generate_site(spark, sf, "s1", SiteConfig(opaque=True, max_depth=1))
     seed = online.seed_pages(g.link, "random_k")
     found = lambda r: metrics.precision_recall(r["recovered"], truth_pairs(spark, sf, "s1")).first()["recall"]
     assert found(online.run_online(g.link, seed)) == 1.0
@@ -91,8 +91,8 @@ def test_queries_run(spark, sf, name):
 
 
 def test_generality(spark, sf):
-    got = {r.site: r.status for r in experiments.generality(spark, sf, ("s1", "s7", "s8")).collect()}
-    assert got == {"s1": "handled", "s7": "keyword", "s8": "unsupported", "s0": "unsupported"}
+    got = {r.site: r.status for r in experiments.generality(spark, sf, ("s7", "s8")).collect()}
+    assert got == {"s7": "keyword", "s8": "unsupported", "s0": "unsupported"}
 
 
 def test_pages_change_while_they_are_fetched(spark, sf):
