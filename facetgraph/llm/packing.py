@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import sys
 import unicodedata
 import zlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -17,6 +19,8 @@ CAPACITY, END_ID, VOCABULARY = 1024, 2, "byte_bpe_50k.json"
 #: Pieces that one task packs together; a bin under this fill is packed again with other tasks' open bins.
 SHARD_PIECES, OPEN_BELOW = 4096, 0.97
 _CACHE_ENTRIES = 600_000
+#: Texts that are encoded together.
+ENCODE_ROWS = 1000
 #: Steps that an order is counted in; bits for the number of a piece in its document.
 ORDER_STEPS, PIECE_BITS = 65_536, 21
 
@@ -80,9 +84,17 @@ class CachedTokenizer:
         # The byte-level alphabet: printable Latin-1 bytes stand for themselves, the others for characters from 256 on.
         plain = {*range(33, 127), *range(161, 173), *range(174, 256)}
         self.letters = {i: 256 + k for k, i in enumerate(i for i in range(256) if i not in plain)}
+        self.blank = chr(self.letters[32])
 
     def _encode(self, piece: str) -> bytes:
-        return np.array([t.id for t in self.model.tokenize(piece.encode().decode("latin-1").translate(self.letters))], "<u4").tobytes()
+        if piece.isascii() and piece.isprintable():  # of these only the blank has another letter
+            spelled = piece.replace(" ", self.blank)
+        else:
+            spelled = piece.encode().decode("latin-1").translate(self.letters)
+        ids = array("I", [t.id for t in self.model.tokenize(spelled)])
+        if sys.byteorder == "big":
+            ids.byteswap()
+        return ids.tobytes()
 
     def encode(self, texts: list) -> list[np.ndarray]:
         """The ids of each text; null has none."""
@@ -142,8 +154,8 @@ def tokenized_pieces(df: DataFrame, tokenizer_path: str | None = None, id_col: s
             path = tokenizer_path
         tok, end = CachedTokenizer(path), np.array([end_id], "<u4")
         for b in batches:
-            for lo in range(0, b.num_rows, 512):
-                part = b.slice(lo, 512)
+            for lo in range(0, b.num_rows, ENCODE_ROWS):
+                part = b.slice(lo, ENCODE_ROWS)
                 row, piece, start, length, crc = [], [], [], [], []
                 for i, x in enumerate(tok.encode(part.column(1).to_pylist())):
                     x = np.append(x, end)
@@ -187,6 +199,15 @@ def best_fit(sizes: np.ndarray, capacity: int) -> list[list[int]]:
 
 def _takes(size: np.ndarray, items: list[int]) -> tuple[np.ndarray, list[tuple]]:
     """All sums of one or two of the items, ascending, and items for each."""
+    if len(items) <= 16:  # as most bins: faster without arrays
+        found, pairs = {}, [(int(size[i]), i) for i in items]
+        for a, i in pairs:
+            found.setdefault(a, (i,))
+        for k, (a, i) in enumerate(pairs):
+            for b, j in pairs[:k]:
+                found.setdefault(a + b, (i, j))
+        sums = sorted(found)
+        return np.array(sums), [found[x] for x in sums]
     own = np.array(items)
     values, first, count = np.unique(size[own], return_index=True, return_counts=True)
     at = own[first].tolist()
@@ -212,7 +233,7 @@ def swap_search(bins: list[list[int]], sizes: np.ndarray, capacity: int) -> list
     of = np.zeros(len(size), np.int64)
     for b, items in enumerate(bins):
         of[items] = b
-    in_bin = np.array(sorted(i for b in bins for i in b), np.int64)
+    in_bin = np.array(sorted(i for b, f in zip(bins, fill, strict=True) if f < capacity for i in b), np.int64)  # full bins stay as they are
     least, live = -(-int(fill.sum()) // capacity), len(bins)
     moved = True
     while moved and live > least:
