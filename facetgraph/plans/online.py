@@ -137,10 +137,11 @@ class Crawl:
             pages = self.pages.df
             way = F.col("pager" if self.lookahead == "lazy" else "ways")
             look = pages.join(new, "url").select("node", F.col("url").alias("x"), F.explode(way).alias("y")).filter("x <> y")
-            look = cut(look.join(looked.df.withColumnRenamed("url", "y"), ["node", "y"], "left_anti"))
+            # A page that one neighbour didn't take in may still be like another; it is not scanned again for that.
+            look = cut(look.join(grown.df.withColumnRenamed("url", "y"), ["node", "y"], "left_anti"))
             if look.isEmpty():
                 break
-            fresh = cut(look.select(F.col("y").alias("url"), "node").distinct())
+            fresh = cut(look.select(F.col("y").alias("url"), "node").distinct().join(looked.df, ["url", "node"], "left_anti"))
             self.fetch(fresh, rnd)
             self._scan(fresh, rnd)
             looked.add(fresh)
