@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -20,10 +22,31 @@ def shared_dir(spark: SparkSession) -> str:
     return (named or context.getCheckpointDir().get()).rstrip("/")
 
 
+def _drop(spark: SparkSession, path: str) -> None:
+    try:
+        p = spark._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+    except Exception:  # noqa: BLE001  the session may be gone when the interpreter ends
+        pass
+
+
+#: Folders of the applications of this interpreter, dropped at its end.
+_FOLDERS: set[str] = set()
+
+
 def cut(df: DataFrame) -> DataFrame:
-    """Ends df's lineage by a reliable checkpoint in the session's shared folder."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint()
+    """Ends df's lineage: written as Parquet in the session's shared folder and read again.
+
+    Written once (a checkpoint computes its last stage twice), read by column, and of known size, so that joins with small
+    tables need no sort. Lost executors cost nothing that is written; the files go when the driver's interpreter ends."""
+    spark = df.sparkSession
+    folder = f"{shared_dir(spark)}/facetgraph-{spark.sparkContext.applicationId}"
+    if folder not in _FOLDERS:
+        _FOLDERS.add(folder)
+        atexit.register(_drop, spark, folder)
+    path = f"{folder}/{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def components(edges: DataFrame, max_rounds: int = 64) -> DataFrame:
