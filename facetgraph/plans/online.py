@@ -33,11 +33,21 @@ def keyword_seeds(dictionary: DataFrame, template: str = "/f/keyword={}?sort=0&p
     return dictionary.select(F.concat(F.lit(head), "word", F.lit(tail)).alias("url"))
 
 
+LINKS = "array<struct<dst: string, anchor: string, heading: string, block: string, born: int>>"
+
+
 def site_pages(link: DataFrame) -> DataFrame:
-    """url, links: the site as its server has it, one row a page, partitioned by address."""
+    """url, page: the site as its server has it, one row a page, its links as one JSON text that only fetch reads; so a scan
+    for a few pages decodes no links of the others."""
     born = F.col("born") if "born" in link.columns else F.lit(0)
     row = F.struct("dst", "anchor", "heading", "block", born.cast("int").alias("born"))
-    return cut(link.groupBy(F.col("src").alias("url")).agg(F.collect_set(row).alias("links")))
+    return cut(link.groupBy(F.col("src").alias("url")).agg(F.to_json(F.collect_set(row)).alias("page")))
+
+
+def root_page(site: DataFrame) -> DataFrame:
+    """url: the list page with the shortest address, as seed_pages gives it, from the pages as the server has them."""
+    lists = site.filter(F.exists(F.from_json("page", LINKS), lambda x: x["dst"].rlike(LISTS))).select("url")
+    return lists.orderBy(F.length("url"), "url").limit(1)
 
 
 def fetch(site: DataFrame, urls: DataFrame, tick: int, entity_pattern: str = LISTS) -> DataFrame:
@@ -45,8 +55,10 @@ def fetch(site: DataFrame, urls: DataFrame, tick: int, entity_pattern: str = LIS
 
     ways: links that don't lead to entities; labels (dst, attr, value): those under a heading, without the count in the
     anchor; pager: those whose anchor is a number. A page that doesn't exist shows nothing."""
-    shown = urls.select("url").join(site, "url", "left")
-    live = F.filter(F.coalesce("links", F.array().cast(site.schema["links"].dataType)), lambda x: x["born"] <= tick)
+    urls = urls.select("url")
+    held = urls.join(site, "url")  # inner, so that a few addresses are broadcast and the site is neither shuffled nor sorted
+    shown = urls.join(held, "url", "left")
+    live = F.filter(F.coalesce(F.from_json("page", LINKS), F.array().cast(LINKS)), lambda x: x["born"] <= tick)
     shown = shown.select("url", live.alias("l"))
     item = F.filter("l", lambda x: x["dst"].rlike(entity_pattern))
     rest = shown.select("url", item.alias("e"), F.filter("l", lambda x: ~x["dst"].rlike(entity_pattern)).alias("o"))
@@ -110,7 +122,7 @@ class Crawl:
     def fetch(self, urls: DataFrame, rnd: int) -> DataFrame:
         """Pages not fetched before are fetched; all of them are given back."""
         urls = urls.select("url").distinct()
-        new = urls.join(self.pages.df.select("url"), "url", "left_anti")
+        new = cut(urls.join(self.pages.df.select("url"), "url", "left_anti"))
         self.pages.add(cut(fetch(self.site, new, rnd).withColumn("round", F.lit(rnd)).withColumn("step", F.lit(self.step))))
         return self.pages.df.join(urls, "url", "left_semi")
 
@@ -204,17 +216,20 @@ class Crawl:
 
     def relate(self, found: DataFrame) -> DataFrame:
         """New edges (parent, child, attr, value): between nodes that a labelled link joins, of which one is new, where the
-        child's entities lie in the parent's to gamma or more. Links inside a node leave their label as a loop."""
+        child's entities lie in the parent's to gamma or more. Links inside a node leave their label as a loop.
+
+        Links vote before clusters merge: a node that stands for several queries gets an edge for the label of each."""
         place = self.cluster.df
         if self.alias.parts:
             place = place.union(self.alias.df.join(place.withColumnRenamed("url", "rep"), "rep").select("url", "node"))
         canon = self.eq.df.join(found.select("node", F.lit(1).alias("is_new")), "node", "left")
-        child = place.join(canon, "node").select(F.col("url").alias("dst"), F.col("canonical").alias("child"), F.col("is_new").alias("c_new"))
-        ends = self.label.df.join(canon, "node").select(F.col("canonical").alias("parent"), "dst", "attr", "value", F.col("is_new").alias("p_new"))
-        votes = cut(ends.join(child, "dst").filter("p_new = 1 or c_new = 1").groupBy("parent", "child", "attr", "value").agg(F.count("*").alias("v")))
-        self.loops.add(votes.filter("parent = child").select(F.col("parent").alias("node"), "attr", "value"))
-        best = votes.filter("parent <> child").withColumn("r", F.row_number().over(Window.partitionBy("parent", "child").orderBy(F.desc("v"), "attr", "value"))).filter("r = 1")
-        best = best.join(self.edges.df.select("parent", "child"), ["parent", "child"], "left_anti")
+        child = place.join(canon, "node").select(F.col("url").alias("dst"), F.col("node").alias("to"), F.col("canonical").alias("child"), F.col("is_new").alias("c_new"))
+        ends = self.label.df.join(canon, "node").select(F.col("node").alias("of"), F.col("canonical").alias("parent"), "dst", "attr", "value", F.col("is_new").alias("p_new"))
+        votes = cut(ends.join(child, "dst").filter("p_new = 1 or c_new = 1").groupBy("of", "to", "parent", "child", "attr", "value").agg(F.count("*").alias("v")))
+        self.loops.add(votes.filter("parent = child").select(F.col("parent").alias("node"), "attr", "value").distinct())
+        best = votes.filter("parent <> child").withColumn("r", F.row_number().over(Window.partitionBy("of", "to").orderBy(F.desc("v"), "attr", "value"))).filter("r = 1")
+        edge = ["parent", "child", "attr", "value"]
+        best = best.select(*edge).distinct().join(self.edges.df, edge, "left_anti")
         kid = best.join(self.member.df.withColumnRenamed("node", "child"), "child")
         both = kid.join(self.member.df.withColumnRenamed("node", "parent"), ["parent", "entity_id"]).groupBy("parent", "child", "attr", "value").agg(F.count("*").alias("overlap"))
         n = self.sign.df.select(F.col("node").alias("child"), "n")
@@ -286,8 +301,9 @@ def run_online(link: DataFrame, seeds: DataFrame | None = None, tau: float = 0.6
     (nothing is pruned). With rollups (left out: with seeds given), unlabelled links are followed too, so one list page
     anywhere reaches the whole site; from the root, labelled links and pagers do."""
     rollups = seeds is not None if rollups is None else rollups
-    crawl = Crawl(site_pages(link), tau, gamma, lookahead, rule, entity_filter, rollups)
-    frontier = cut((seeds if seeds is not None else seed_pages(link)).select("url").distinct())
+    site = site_pages(link)
+    crawl = Crawl(site, tau, gamma, lookahead, rule, entity_filter, rollups)
+    frontier = cut((seeds if seeds is not None else root_page(site)).select("url").distinct())
     complete = True
     for rnd in range(max_rounds):
         grown, merged = crawl.grow(frontier, rnd)
@@ -311,7 +327,7 @@ def crawl_by_url(link: DataFrame, seeds: DataFrame | None = None, max_rounds: in
     """The page-centric crawler: crawl_log(url, op, round, step) of every page reached but entity pages, each new address
     fetched and scanned once."""
     site = site_pages(link)
-    front = cut((seeds if seeds is not None else seed_pages(link)).select("url").distinct())
+    front = cut((seeds if seeds is not None else root_page(site)).select("url").distinct())
     seen = None
     for rnd in range(max_rounds):
         got = cut(fetch(site, front, rnd).select("url", "is_list", F.lit(rnd).alias("round"), "ways"))
