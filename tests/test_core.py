@@ -93,3 +93,10 @@ def test_evaluation(spark):
     p = spark.createDataFrame([(1, "a", "x"), (1, "b", "y"), (2, "a", "x")], "entity_id int, attr string, value string")
     assert [r.entity_id for r in model.evaluate_query(p, [("a", "x"), ("b", "y")]).collect()] == [1]
     assert {tuple(r) for r in model.drill_downs(p, [("a", "x")]).collect()} == {("b", "y", 1)}
+
+
+def test_copies_are_paired_with_one_page_each(spark):
+    s = spark.createDataFrame([(u, k) for u in "abcd" for k in range(5)] + [("e", k) for k in range(6)] + [("f", 9)], "src string, dst int")
+    for prefix in (True, False):
+        got = sorted(tuple(r) for r in pages.jaccard_classes(s, 0.6, prefix).collect())
+        assert got == [("a", "b", 5), ("a", "c", 5), ("a", "d", 5), ("a", "e", 5)]
