@@ -100,3 +100,15 @@ def test_copies_are_paired_with_one_page_each(spark):
     for prefix in (True, False):
         got = sorted(tuple(r) for r in pages.jaccard_classes(s, 0.6, prefix).collect())
         assert got == [("a", "b", 5), ("a", "c", 5), ("a", "d", 5), ("a", "e", 5)]
+
+
+def test_joined_pairs_have_the_components_of_all_pairs(spark):
+    window = [(f"p{i:03d}", k) for i in range(60) for k in range(i // 2, i // 2 + 9)]  # overlapping windows
+    odd = [("q", k) for k in range(4)] + [("r", k) for k in range(5)] + [("zz", k) for k in range(34, 40)] + [(c, 70) for c in "stu"] + [("t", 71)]
+    sets = spark.createDataFrame(window + odd, "src string, dst int")
+    urls = sets.select("src").distinct().withColumnRenamed("src", "url")
+    for tau in (0.6, 0.8, 0.95):
+        every, few = pages.jaccard_pairs(sets, tau), pages.joined_pairs(sets, tau)
+        assert {tuple(r) for r in pages.cluster_pages(urls, every).collect()} == {tuple(r) for r in pages.cluster_pages(urls, few).collect()}
+    lists = spark.createDataFrame([(f"m{i}", k) for i in range(200) for k in range(10)], "src string, dst int")
+    assert pages.joined_pairs(lists, 0.6).count() == 199  # of 19,900 pairs
