@@ -112,3 +112,14 @@ def test_joined_pairs_have_the_components_of_all_pairs(spark):
         assert {tuple(r) for r in pages.cluster_pages(urls, every).collect()} == {tuple(r) for r in pages.cluster_pages(urls, few).collect()}
     lists = spark.createDataFrame([(f"m{i}", k) for i in range(200) for k in range(10)], "src string, dst int")
     assert pages.joined_pairs(lists, 0.6).count() == 199  # of 19,900 pairs
+
+
+def test_parents_too_small_are_not_compared(spark, monkeypatch):
+    cluster = spark.createDataFrame([("/p", "/p"), ("/c", "/c")], "url string, node string")
+    link = spark.createDataFrame([("/p", "/c"), ("/c", "/p")], "src string, dst string")
+    member = spark.createDataFrame([("/p", i) for i in range(10)] + [("/c", i) for i in range(3)], "node string, entity_id long")
+    written, keep = [], discovery.cut
+    monkeypatch.setattr(discovery, "cut", lambda df: written.append(df.columns) or keep(df))
+    assert [tuple(r) for r in discovery.drill_candidates(cluster, link, member, 1.0).collect()] == [("/p", "/c", 3, 3, 1.0)]
+    assert written[-1] == ["parent", "child"]
+    assert discovery.drill_candidates(cluster, link, member, 0.3).count() == 2
