@@ -123,3 +123,8 @@ def test_parents_too_small_are_not_compared(spark, monkeypatch):
     assert [tuple(r) for r in discovery.drill_candidates(cluster, link, member, 1.0).collect()] == [("/p", "/c", 3, 3, 1.0)]
     assert written[-1] == ["parent", "child"]
     assert discovery.drill_candidates(cluster, link, member, 0.3).count() == 2
+
+
+def test_degree_of_each_page(spark):
+    df = spark.createDataFrame([("u", '<a href="/a">a</a><a href="/b">b</a>'), ("u", '<a href="/a">a</a>'), ("v", None)], "url string, html string")
+    assert sorted(tuple(r) for r in pages.link_degree(df).collect()) == [("u", 1), ("u", 2), ("v", 0)]
