@@ -128,3 +128,9 @@ def test_parents_too_small_are_not_compared(spark, monkeypatch):
 def test_degree_of_each_page(spark):
     df = spark.createDataFrame([("u", '<a href="/a">a</a><a href="/b">b</a>'), ("u", '<a href="/a">a</a>'), ("v", None)], "url string, html string")
     assert sorted(tuple(r) for r in pages.link_degree(df).collect()) == [("u", 1), ("u", 2), ("v", 0)]
+
+
+def test_template_holds_on_all_pages_of_a_list(spark):
+    rows = [("/r", "/b1", "x (3)", "f", "brand"), ("/b1", "/b2", "2", "p", None), ("/b2", "/b3", "3", "p", None), ("/r", "/r2", "2", "p", None), ("/r2", "/item/9", None, "e", None)]
+    link = spark.createDataFrame(rows + [(f"/b{i}", f"/item/{i}", None, "e", None) for i in (1, 2, 3)], "src string, dst string, anchor string, block string, heading string")
+    assert sorted(tuple(r) for r in baselines.template_extract(link, "f", "p").collect()) == [(i, "brand", "x") for i in (1, 2, 3)]
