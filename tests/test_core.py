@@ -134,3 +134,15 @@ def test_template_holds_on_all_pages_of_a_list(spark):
     rows = [("/r", "/b1", "x (3)", "f", "brand"), ("/b1", "/b2", "2", "p", None), ("/b2", "/b3", "3", "p", None), ("/r", "/r2", "2", "p", None), ("/r2", "/item/9", None, "e", None)]
     link = spark.createDataFrame(rows + [(f"/b{i}", f"/item/{i}", None, "e", None) for i in (1, 2, 3)], "src string, dst string, anchor string, block string, heading string")
     assert sorted(tuple(r) for r in baselines.template_extract(link, "f", "p").collect()) == [(i, "brand", "x") for i in (1, 2, 3)]
+
+
+def test_pairs_of_long_lists(spark, monkeypatch):
+    from facetgraph import workloads
+
+    lists = {"a": 40, "b": 3, "c": 1}
+    link = [(f"/{k}{i}", f"/{k}{j}", None, "p", None) for k, n in lists.items() for i in range(n) for j in range(max(0, i - 5), min(n, i + 6))]
+    link += [(f"/{k}{i}", f"/item/{i}", None, "e", None) for k, n in lists.items() for i in range(n)]
+    page = [(f"/{k}{i}", [k]) for k, n in lists.items() for i in range(n)]
+    site = type("G", (), {"link": spark.createDataFrame(link, "src string, dst string, anchor string, block string, heading string"), "list_page": spark.createDataFrame(page, "url string, path array<string>")})
+    monkeypatch.setattr(workloads, "generate_site", lambda *_: site)
+    assert {tuple(r) for r in workloads.Q["jaccard_list_pages_s1"](spark, "").collect()} == {("a", 780), ("b", 3)}
