@@ -118,3 +118,17 @@ def test_labels_before_crawling_save_pages(spark, sf):
     m = metrics.precision_recall(r["recovered"], truth_pairs(spark, sf, "s1")).first()
     # One page set for each of the 54 queries instead of one for each edge between them.
     assert (m["precision"], m["recall"], r["nodes"].count()) == (1.0, 1.0, 54) and r["pages"].count() < 60
+
+
+def test_kinds_and_surveys_read_given_tables(spark, tmp_path):
+    from facetgraph import catalogue
+
+    part = [(1, "b1", "t1", 5), (2, "b1", "t2", 5)]
+    spark.createDataFrame(part, "p_partkey long, p_brand string, p_type string, p_size int").write.parquet(f"{tmp_path}/part.parquet")
+    kinds = {r.kind: r.n for r in catalogue.Q["relation_kinds"](spark, str(tmp_path)).collect()}
+    # Of 2 x 64 pairs, the 16 without a type are the same for both parts.
+    assert kinds == {"same": 12, "drill_down": 20, "roll_up": 20, "skip": 26, "sideways": 34}
+    page = [("http://a.x.com/1", '<a href="/y">y</a>'), ("http://a.x.com/1?p=1", None), ("http://b.x.net/2?p=1", '<a href="/y">y</a>'), ("http://c.x.net/3", "")]
+    spark.createDataFrame(page, "url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    assert {tuple(r) for r in catalogue.Q["survey_table1"](spark, str(tmp_path)).collect()} == {(None, 1, 1, 1), ("com", 1, 0, 0), ("net", 0, 1, 1)}
+    assert tuple(catalogue.Q["survey_shares"](spark, str(tmp_path)).first()) == (66.7, 33.3)
