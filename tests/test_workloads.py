@@ -132,3 +132,20 @@ def test_kinds_and_surveys_read_given_tables(spark, tmp_path):
     spark.createDataFrame(page, "url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
     assert {tuple(r) for r in catalogue.Q["survey_table1"](spark, str(tmp_path)).collect()} == {(None, 1, 1, 1), ("com", 1, 0, 0), ("net", 0, 1, 1)}
     assert tuple(catalogue.Q["survey_shares"](spark, str(tmp_path)).first()) == (66.7, 33.3)
+
+
+def test_settings_share_rows(spark, sf, monkeypatch):
+    """Tables of entities don't grow with the settings; more settings than bits are cut into several runs."""
+    hidden, counts, keep = hidden_table(spark, sf, "s4"), [], experiments.graph.cut
+
+    def cut(df):
+        out = keep(df)
+        counts.append(out.count() if "entity_id" in out.columns else 0)
+        return out
+
+    monkeypatch.setattr(experiments.graph, "cut", cut)
+    settings = [(f"late_{i}", i / 100, 0, "none") for i in range(40)]
+    many = experiments.noise_and_updates(hidden, FACETS["s4"][:2], settings, [1.0, 0.9])
+    assert many.count() == 80 and max(counts) == hidden.count()
+    one = experiments.noise_and_updates(hidden, FACETS["s4"][:2], settings[35:36], [0.9]).first()
+    assert one in many.collect()
