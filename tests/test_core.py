@@ -66,6 +66,13 @@ def test_labels_of_loops_stay(spark):
     assert graph.conflicting_parents(kept, found).count() == 0 and graph.conflicting_parents(kept, graph.recover_queries(kept, nodes)).count() == 0
 
 
+def test_components_of_paths_in_no_order(spark):
+    mixed = [i * 7919 % 3001 for i in range(3001)]  # 3000 pages of a list with opaque addresses
+    edges = list(zip(mixed, mixed[1:])) + [(5000 + i, 5001 + i) for i in range(500)] + [(9001 + i % 7, 9000) for i in range(1, 7)]
+    got = {r.id: r.comp for r in graph.components(spark.createDataFrame(edges, "a int, b int"), max_rounds=16).collect()}
+    assert len(got) == 3001 + 501 + 7 and all(c == (0 if i < 5000 else 5000 if i < 9000 else 9000) for i, c in got.items())
+
+
 def test_skip_edge_goes_and_longest_path(spark):
     e = spark.createDataFrame([(1, 2, "a", "1"), (2, 3, "b", "2"), (1, 3, "b", "2")], "parent int, child int, attr string, value string")
     kept = graph.reduce_transitive(e)
