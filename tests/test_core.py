@@ -96,6 +96,22 @@ def test_online_equals_hidden_pairs_from_the_root(spark, sf):
     assert baselines.extract_from_urls(generate_site(spark, sf, "s1", SiteConfig(opaque=True)).link).count() == 0
 
 
+def test_pagers_are_walked_as_by_rings(spark, monkeypatch):
+    n, way = 60, lambda i, j: (f"/l{i}", f"/l{j}", str(j), "p", None)
+    rows = [way(i, j) for i in range(1, n + 1) for j in sorted({1, n, *range(max(1, i - 3), min(n, i + 3) + 1)})]
+    rows += [(f"/l{i}", f"/item/{i}", None, "e", None) for i in range(1, n + 1)]
+    rows += [(f"/l{i}", f"/about/{k}", "t", "t", None) for i in range(1, n + 1) for k in range(8 if i != 30 else 1)]  # page 30 is unlike its neighbours
+    rows += [(f"/l{i}", "/lists/x", "x", "f", "a") for i in range(1, n + 1)] + [("/lists/x", "/item/1", None, "e", None), ("/lists/x", "/lists/y", "2", "p", None)]  # /y is no list
+    site = spark.createDataFrame(rows, "src string, dst string, anchor string, block string, heading string")
+    steps, keep = [], online.Crawl.fetch
+    monkeypatch.setattr(online.Crawl, "fetch", lambda self, urls, rnd: steps.append(rnd) or keep(self, urls, rnd))
+    look = lambda r: (sorted(map(tuple, r["log"].collect())), sorted(map(tuple, r["cluster"].collect())))
+    fast = look(online.run_online(site))
+    few = len(steps)
+    monkeypatch.setattr(online.Crawl, "walk", lambda *_: None)
+    assert look(online.run_online(site)) == fast and few <= 5 and len(steps) - few > 10
+
+
 def test_evaluation(spark):
     p = spark.createDataFrame([(1, "a", "x"), (1, "b", "y"), (2, "a", "x")], "entity_id int, attr string, value string")
     assert [r.entity_id for r in model.evaluate_query(p, [("a", "x"), ("b", "y")]).collect()] == [1]
