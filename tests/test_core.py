@@ -96,6 +96,21 @@ def test_online_equals_hidden_pairs_from_the_root(spark, sf):
     assert baselines.extract_from_urls(generate_site(spark, sf, "s1", SiteConfig(opaque=True)).link).count() == 0
 
 
+def test_page_centric_crawl_of_long_lists(spark):
+    """A list of 900 pages whose pager shows one page on each side, the first and the last; more rounds than 64."""
+    n, way = 900, lambda i, j: (f"/l{i}", f"/l{j}", str(j), "p", None)
+    rows = [way(i, j) for i in range(1, n + 1) for j in sorted({1, n, max(1, i - 1), i, min(n, i + 1)})]
+    rows += [(f"/l{i}", f"/item/{i}", None, "e", None) for i in range(1, n + 1)]
+    rows += [("/l200", "/lists/x", "x", "f", "a"), ("/lists/x", "/item/1", None, "e", None), ("/lists/x", "/l300", "back", "r", None), ("/lists/x", "/lists/gone", "g", "t", None)]
+    site = spark.createDataFrame(rows, "src string, dst string, anchor string, block string, heading string")
+    log = online.crawl_by_url(site)
+    got = {r.url: r.round for r in log.filter("op = 'fetch'").collect()}
+    want = {f"/l{i}": min(i - 1, n - i + 1) for i in range(1, n + 1)} | {"/lists/x": 200, "/lists/gone": 201}
+    for i in range(1, n + 1):
+        want[f"/l{i}"] = min(want[f"/l{i}"], 201 + abs(i - 300))
+    assert got == want and log.count() == 2 * len(want)
+
+
 def test_pagers_are_walked_as_by_rings(spark, monkeypatch):
     n, way = 60, lambda i, j: (f"/l{i}", f"/l{j}", str(j), "p", None)
     rows = [way(i, j) for i in range(1, n + 1) for j in sorted({1, n, *range(max(1, i - 3), min(n, i + 3) + 1)})]
