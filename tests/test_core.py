@@ -48,6 +48,25 @@ def test_leaders_are_greedy(spark):
     assert got == {"a": "a", "b": "a", "c": "c", "d": "c", "e": "a", "f": "f"}
 
 
+def test_leaders_without_all_pairs(spark):
+    window = [(f"p{i * 37 % 60:03d}", k) for i in range(60) for k in range(i // 2, i // 2 + 9)]
+    sets = spark.createDataFrame(window + [("q", k) for k in range(4)] + [("zz", 900)], "src string, dst int")
+    urls = sets.select("src").distinct().withColumnRenamed("src", "url")
+    for tau in (0.6, 0.8):
+        want = {tuple(r) for r in pages.cluster_pages(urls, pages.jaccard_pairs(sets, tau), "leader").collect()}
+        whole = pages.cluster_pages(urls, pages.joined_pairs(sets, tau))
+        assert {tuple(r) for r in pages.split_by_leaders(whole, sets, tau).collect()} == want
+
+
+def test_settings_share_steps(spark, monkeypatch):
+    rows = [("/r", "/b", "x (2)", "f", "a"), ("/r", "/c", "y (1)", "f", "a")] + [(f"/{p}", f"/item/{i}", None, "e", None) for p, es in (("r", (1, 2, 3)), ("b", (1, 2)), ("c", (3,))) for i in es]
+    link = spark.createDataFrame(rows, "src string, dst string, anchor string, block string, heading string")
+    made, keep = [], discovery.joined_pairs
+    monkeypatch.setattr(discovery, "joined_pairs", lambda *a: made.append(1) or keep(*a))
+    got = discovery.recover_all(link, {"a": {}, "b": {"gamma": 1.0}, "c": {"cluster_how": "leader"}, "d": {"tau": 0.8}})
+    assert len(made) == 2 and all({tuple(r) for r in g["recovered"].collect()} == {(1, "a", "x"), (2, "a", "x"), (3, "a", "y")} for g in got.values())
+
+
 def test_equal_fingerprints_are_not_enough(spark):
     m = spark.createDataFrame([("p", 1), ("p", 2), ("q", 1), ("q", 2), ("r", 1), ("r", 3)], "node string, entity_id long")
     pairs = spark.createDataFrame([("q", "p"), ("r", "p")], "node string, canonical string")
