@@ -32,3 +32,14 @@ def test_crawl_of_a_server_is_the_crawl_of_its_links(spark, sf):
     look = lambda r: [sorted(map(tuple, r[k].collect())) for k in ("log", "cluster", "eq", "recovered")]
     one = online.run_online(SiteServer(spark, sf, "s1", config))
     assert look(one) == look(online.run_online(generate_site(spark, sf, "s1", config).link)) and one["pages"].count() > 10
+
+
+def test_runs_walked_in_one_call_stay_apart():
+    import pandas as pd
+
+    own = lambda run, i, way, s: {"run": run, "u": 100 * run + i, "is_list": True, "pager": [100 * run + j for j in way], "s": s, "start": i == 0}
+    rows = [own(1, 0, [0, 1], [1, 2, 3]), own(1, 1, [0, 1, 2], [1, 2, 3]), own(1, 2, [1, 2], [9])]  # its third page is unlike
+    rows += [own(2, 0, [0, 1], [1, 2, 3]), own(2, 1, [0, 7], [1, 2, 3])]  # its pager leads out
+    rows += [own(3, 0, [0], [1])]
+    got = online.walk_runs(0.6)(pd.DataFrame(rows).sample(frac=1, random_state=1))
+    assert sorted(map(tuple, got.values.tolist())) == [(1, 100, 0, True, 2), (1, 101, 1, True, 2), (1, 102, 2, False, 2), (3, 300, 0, True, 1)]
