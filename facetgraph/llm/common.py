@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import tempfile
 import uuid
 
@@ -104,6 +105,16 @@ def materialise(df: DataFrame) -> DataFrame:
     return out
 
 
+def give_back() -> None:
+    """Returns what this process has freed to the system. Python workers go on to other stages, beside a JVM that keeps its
+    heap, so what one stage took counts in the next."""
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+        libc.malloc_trim(0)
+
+
 def shuffle_count(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import heavy_split_join, materialise, mix, planes, shuffle_count, table, unplanes, word_hashes
+from .common import give_back, heavy_split_join, materialise, mix, planes, shuffle_count, table, unplanes, word_hashes
 from .components import connected_components
 
 WORDS, PERCENT = 5, 80
@@ -133,6 +133,8 @@ def _scan(buckets: int, words: int):
                     yield flush(sets, ids, ns, nodes, null)
                     sets, ids, ns, nodes, null, held = {}, [], [], [], [], 0
         yield flush(sets, ids, ns, nodes, null)
+        sets = {}
+        give_back()
 
     return run
 
@@ -156,6 +158,7 @@ def _count_nodes(buckets: int):
     def run(t: pa.Table) -> pa.Table:
         import pyarrow.compute  # noqa: F401
 
+        give_back()
         posted = t.filter(pa.compute.equal(t.column("kind"), _POSTINGS))
         (tok,) = _of(t, _POSTINGS, ("a", np.uint64))
         node = [unplanes(c, np.int64)[unplanes(b, np.uint32)] for b, c in zip(posted.column("b").to_pylist(), posted.column("c").to_pylist(), strict=True)]
@@ -180,6 +183,7 @@ def _order_shingles(percent: int):
     def run(t: pa.Table) -> pa.Table:
         import pyarrow.compute  # noqa: F401
 
+        give_back()
         a, at, ac = _of(t, _SHARED, ("a", np.int64), ("b", np.uint64), ("c", np.uint16))
         b, bt = _of(t, _DIRECT, ("a", np.int64), ("b", np.uint64))
         node, tok, df = _distinct(np.append(a, b), np.append(at, bt), np.append(ac, np.full(len(b), FREQUENT, np.uint16)))
@@ -303,6 +307,7 @@ def verify(n: np.ndarray, sets: list[np.ndarray], percent: int = PERCENT) -> np.
 
 def _join_clusters(percent: int):
     def run(t: pa.Table) -> pa.Table:
+        give_back()
         t = t.sort_by([("cluster", "ascending"), ("node", "ascending")])
         cluster, node, n = (t.column(c).to_numpy() for c in ("cluster", "node", "n"))
         sets = [np.frombuffer(s, np.uint64) for s in t.column("shingles").to_pylist()]

@@ -13,14 +13,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import _powers, fresh, materialise, mix, table
+from .common import _powers, fresh, give_back, materialise, mix, table
 
 CAPACITY, END_ID, VOCABULARY = 1024, 2, "byte_bpe_50k.json"
 #: Pieces that one task packs together; a bin under this fill is packed again with other tasks' open bins.
 SHARD_PIECES, OPEN_BELOW = 4096, 0.97
-_CACHE_ENTRIES = 600_000
-#: Texts that are encoded together.
-ENCODE_ROWS = 1000
+#: Pre-tokens that a worker knows, about 30 bytes each, and how many of them wait to be sorted in with the others.
+_CACHE_ENTRIES, _LATE_ENTRIES = 800_000, 32_768
+#: Texts that are encoded together: so many rows, and characters unless one text alone has more.
+ENCODE_ROWS, ENCODE_CHARS = 1000, 1 << 19
 #: Steps that an order is counted in; bits for the number of a piece in its document.
 ORDER_STEPS, PIECE_BITS = 65_536, 21
 
@@ -79,13 +80,17 @@ class CachedTokenizer:
         self.whole = Tokenizer.from_file(path)
         self.model = self.whole.model
         self.added = [t.content for t in self.whole.get_added_tokens_decoder().values()]
-        self.known: dict[int, int] = {}
-        self.ids: list[bytes] = []
+        self._forget()
         # The byte-level alphabet: printable Latin-1 bytes stand for themselves, the others for characters from 256 on.
         plain = {*range(33, 127), *range(161, 173), *range(174, 256)}
         self.letters = {i: 256 + k for k, i in enumerate(i for i in range(256) if i not in plain)}
         self.blank = chr(self.letters[32])
 
+    def _forget(self) -> None:
+        # Hashes of known pre-tokens, ascending, and where their ids stand: a large table and one of those found lately.
+        self.tables = [(np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64))] * 2
+        self.ids = bytearray()
+
     def _encode(self, piece: str) -> bytes:
         if piece.isascii() and piece.isprintable():  # of these only the blank has another letter
             spelled = piece.replace(" ", self.blank)
@@ -98,12 +103,50 @@ class CachedTokenizer:
 
     def encode(self, texts: list) -> list[np.ndarray]:
         """The ids of each text; null has none."""
+        out, lo, chars = [], 0, 0
+        for i, t in enumerate(texts):  # a bounded number of characters at once, but whole texts
+            if chars and chars + len(t or "") > ENCODE_CHARS:
+                out += self._encode_some(texts[lo:i])
+                lo, chars = i, 0
+            chars += len(t or "")
+        return out + self._encode_some(texts[lo:])
+
+    def _encode_some(self, texts: list) -> list[np.ndarray]:
         texts = [t or "" for t in texts]
         marked = [i for i, t in enumerate(texts) if any(a in t for a in self.added)]
         apart = {i: np.array(self.whole.encode(texts[i], add_special_tokens=False).ids, "<u4") for i in marked}
         out = self._encode_plain(["" if i in apart else t for i, t in enumerate(texts)])
         return [apart.get(i, x) for i, x in enumerate(out)]
 
+    def _places(self, hashes: np.ndarray, piece) -> tuple[np.ndarray, np.ndarray]:
+        """Where the ids of the pre-tokens with these hashes (ascending) begin, and how many they are; piece(k) is the k-th."""
+        if sum(len(t[0]) for t in self.tables) > _CACHE_ENTRIES:
+            self._forget()
+        begin, length = np.full(len(hashes), -1, np.int64), np.zeros(len(hashes), np.int64)
+        for keys, at, n in self.tables:
+            if len(keys):
+                spot = np.minimum(np.searchsorted(keys, hashes), len(keys) - 1)
+                hit = keys[spot] == hashes
+                begin[hit], length[hit] = at[spot[hit]], n[spot[hit]]
+        new = np.flatnonzero(begin < 0)
+        for k in new.tolist():
+            own = self._encode(piece(k))
+            begin[k], length[k] = len(self.ids) // 4, len(own) // 4
+            self.ids += own
+        large, late = self.tables
+        late = self._merged(late, (hashes[new], begin[new], length[new]))
+        if len(late[0]) > _LATE_ENTRIES:
+            large, late = self._merged(large, late), tuple(x[:0] for x in late)
+        self.tables = [large, late]
+        return begin, length
+
+    @staticmethod
+    def _merged(a: tuple, b: tuple) -> tuple:
+        if not len(b[0]):
+            return a
+        order = np.argsort(np.concatenate([a[0], b[0]]), kind="stable")
+        return tuple(np.concatenate([x, y])[order] for x, y in zip(a, b, strict=True))
+
     def _encode_plain(self, texts: list[str]) -> list[np.ndarray]:
         size = np.array([len(t) for t in texts], np.int64)
         off = np.concatenate([[0], np.cumsum(size)])
@@ -116,20 +159,8 @@ class CachedTokenizer:
         h = np.zeros(len(text) + 1, np.uint64)
         np.cumsum(mix(text + np.uint64(1)) * up[: len(text)], out=h[1:])
         one, first, inverse = np.unique(mix((h[hi] - h[lo]) * down[lo]), return_index=True, return_inverse=True)
-        if len(self.known) > _CACHE_ENTRIES:
-            self.known, self.ids = {}, []
-        known, ids, place = self.known, self.ids, []
-        for k, x in enumerate(one.tolist()):
-            at = known.get(x)
-            if at is None:
-                at = known[x] = len(ids)
-                f = first[k]
-                ids.append(self._encode(text[lo[f] : hi[f]].tobytes().decode("utf-32-le")))
-            place.append(at)
-        parts = [ids[i] for i in place]
-        flat = np.frombuffer(b"".join(parts), "<u4")
-        length = np.array([len(x) // 4 for x in parts], np.int64)
-        begin = np.cumsum(length) - length
+        begin, length = self._places(one, lambda k: text[lo[first[k]] : hi[first[k]]].tobytes().decode("utf-32-le"))
+        flat = np.frombuffer(self.ids, "<u4")
         n = length[inverse]
         end = np.cumsum(n)
         out = flat[np.repeat(begin[inverse] - (end - n), n) + np.arange(end[-1])]
@@ -146,6 +177,7 @@ def tokenized_pieces(df: DataFrame, tokenizer_path: str | None = None, id_col: s
     text: one piece with the end id alone."""
 
     def run(batches):
+        give_back()
         if tokenizer_path is None:
             from facetgraph import _tokenizer_assets
 
@@ -169,6 +201,8 @@ def tokenized_pieces(df: DataFrame, tokenizer_path: str | None = None, id_col: s
                         crc.append(zlib.crc32(x[at : at + size].tobytes()))
                         at, k = at + size, k + 1
                 yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(row, pa.int64())), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64()), *[part.column(2 + k).take(pa.array(row, pa.int64())) for k in range(len(keep))]], names=["doc_id", "piece", "start", "length", "ids_crc32", *keep])
+        del tok
+        give_back()
 
     return df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), *[F.col(c).cast("long").alias(c) for c in keep]).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long" + "".join(f", {c} long" for c in keep))
 

@@ -474,3 +474,29 @@ def test_pipeline_sequences_follow_the_mix(spark, sf):
     for lo in (0, 200, 400):
         assert 35 <= sum(rare[lo : lo + 200]) <= 65
     assert sum(rare[1100:]) <= 10
+
+
+def test_tokenizer_holds_little_and_forgets_rightly(monkeypatch):
+    import tracemalloc
+
+    from facetgraph import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path(packing.VOCABULARY)
+    rng = np.random.default_rng(5)
+    letters = np.array(list("abcdefgh  é9"))
+    texts = ["".join(letters[rng.integers(0, len(letters), n)]) for n in rng.integers(0, 300, 200)] + [None, "", "x" * 700]
+    monkeypatch.setattr(packing, "_CACHE_ENTRIES", 900)
+    monkeypatch.setattr(packing, "_LATE_ENTRIES", 50, raising=False)
+    monkeypatch.setattr(packing, "ENCODE_CHARS", 500, raising=False)
+    tok, whole = packing.CachedTokenizer(path), Tokenizer.from_file(path)
+    for _ in range(2):
+        assert [x.tolist() for x in tok.encode(texts)] == [whole.encode(t or "", add_special_tokens=False).ids for t in texts]
+    monkeypatch.undo()
+    tok, long = packing.CachedTokenizer(path), ["word " * 800] * 1000
+    tok.encode(long[:1])
+    tracemalloc.start()
+    ids = tok.encode(long)
+    most = tracemalloc.get_traced_memory()[1] - sum(x.nbytes for x in ids)
+    tracemalloc.stop()
+    assert most < 100e6  # 1000 texts at once took several times that
