@@ -203,3 +203,17 @@ def test_pairs_of_long_lists(spark, monkeypatch):
     site = type("G", (), {"link": spark.createDataFrame(link, "src string, dst string, anchor string, block string, heading string"), "list_page": spark.createDataFrame(page, "url string, path array<string>")})
     monkeypatch.setattr(workloads, "generate_site", lambda *_: site)
     assert {tuple(r) for r in workloads.Q["jaccard_list_pages_s1"](spark, "").collect()} == {("a", 780), ("b", 3)}
+
+
+def test_only_returned_tables_stay_on_disk(spark, sf):
+    import os
+
+    folder = lambda: f"{graph.shared_dir(spark)}/facetgraph-{spark.sparkContext.applicationId}".removeprefix("file:")
+    graph.cut(spark.range(1))
+    before = set(os.listdir(folder()))
+    r = discovery.recover_offline(generate_site(spark, sf, "s1", SiteConfig(max_depth=1)).link)
+    assert len(set(os.listdir(folder())) - before) <= 6  # several dozens before
+    assert all(r[k].count() > 0 for k in ("cluster", "member", "edges", "nodes", "eq", "recovered")) and r["loops"].count() >= 0
+    left = set(os.listdir(folder()))
+    two = graph.only(lambda: (graph.cut(spark.range(2)), graph.cut(graph.cut(spark.range(5)).filter("id > 1"))))
+    assert [t.count() for t in two] == [2, 3] and len(set(os.listdir(folder())) - left) == 2
