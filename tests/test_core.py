@@ -212,7 +212,7 @@ def test_only_returned_tables_stay_on_disk(spark, sf):
     graph.cut(spark.range(1))
     before = set(os.listdir(folder()))
     r = discovery.recover_offline(generate_site(spark, sf, "s1", SiteConfig(max_depth=1)).link)
-    assert len(set(os.listdir(folder())) - before) <= 6  # several dozens before
+    assert len(set(os.listdir(folder())) - before) <= 6  # one for each table given back
     assert all(r[k].count() > 0 for k in ("cluster", "member", "edges", "nodes", "eq", "recovered")) and r["loops"].count() >= 0
     left = set(os.listdir(folder()))
     two = graph.only(lambda: (graph.cut(spark.range(2)), graph.cut(graph.cut(spark.range(5)).filter("id > 1"))))
