@@ -149,3 +149,18 @@ def test_settings_share_rows(spark, sf, monkeypatch):
     assert many.count() == 80 and max(counts) == hidden.count()
     one = experiments.noise_and_updates(hidden, FACETS["s4"][:2], settings[35:36], [0.9]).first()
     assert one in many.collect()
+
+
+def test_final_results_take_whole_sites(spark, sf, monkeypatch):
+    """Every site is crawled over all facets to full depth, and measured against all its pairs."""
+    asked = {}
+
+    def crawl(spark, sf_dir, site, config=None, facets=None, **options):
+        asked[site] = (config.max_depth, facets or FACETS[site])
+        log = spark.createDataFrame([("/f", "fetch"), ("/f", "scan")], "url string, op string")
+        return {"recovered": truth_pairs(spark, sf_dir, site).distinct(), "log": log}
+
+    monkeypatch.setattr(experiments, "crawl", crawl)
+    got = experiments.final_results(spark, sf).collect()
+    assert {r.site: (r.precision, r.recall) for r in got} == {s: (1.0, 1.0) for s in ("s1", "s2", "s3", "s4", "s5", "s6")}
+    assert all(depth >= len(FACETS[s]) and facets == FACETS[s] for s, (depth, facets) in asked.items()), asked
