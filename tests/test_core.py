@@ -217,3 +217,10 @@ def test_only_returned_tables_stay_on_disk(spark, sf):
     left = set(os.listdir(folder()))
     two = graph.only(lambda: (graph.cut(spark.range(2)), graph.cut(graph.cut(spark.range(5)).filter("id > 1"))))
     assert [t.count() for t in two] == [2, 3] and len(set(os.listdir(folder())) - left) == 2
+
+
+def test_plans_know_that_written_tables_are_packed(spark):
+    """A few MB of files with millions of rows are not taken for a table to broadcast."""
+    rows = graph.cut(spark.range(2_000_000, numPartitions=4).select(F.concat(F.lit("/f/segment=MACHINERY?sort=0&page="), F.col("id") % 50).alias("node"), F.col("id").alias("entity_id")))
+    size = int(str(rows._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    assert size > 10 << 20
