@@ -224,3 +224,16 @@ def test_plans_know_that_written_tables_are_packed(spark):
     rows = graph.cut(spark.range(2_000_000, numPartitions=4).select(F.concat(F.lit("/f/segment=MACHINERY?sort=0&page="), F.col("id") % 50).alias("node"), F.col("id").alias("entity_id")))
     size = int(str(rows._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     assert size > 10 << 20
+
+
+def test_pages_of_lists_are_told_apart_after_joins(spark, sf):
+    """Spark takes what lists are exploded into for as small as the lists, so no join may hold the pages of all lists."""
+    plan = generate_site(spark, sf, "s4", SiteConfig(opaque=True)).link._jdf.queryExecution().optimizedPlan()
+
+    def joins(node):
+        own = [node] if node.nodeName() == "Join" else []
+        kids = node.children()
+        return own + [j for i in range(kids.size()) for j in joins(kids.apply(i))]
+
+    found = [j.toString() for j in joins(plan)]
+    assert found and not any("sequence(1, n_pages" in j for j in found)
