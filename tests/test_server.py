@@ -43,3 +43,22 @@ def test_runs_walked_in_one_call_stay_apart():
     rows += [own(3, 0, [0], [1])]
     got = online.walk_runs(0.6)(pd.DataFrame(rows).sample(frac=1, random_state=1))
     assert sorted(map(tuple, got.values.tolist())) == [(1, 100, 0, True, 2), (1, 101, 1, True, 2), (1, 102, 2, False, 2), (3, 300, 0, True, 1)]
+
+
+def test_all_links_are_looked_at_in_one_walk(spark, sf, monkeypatch):
+    """By fetch_all a list is walked in one task, not in a few jobs for each ring, with the log and clusters of rings."""
+    config = SiteConfig(max_depth=1, page_size=1, pager_window=1)
+    look = lambda r: [sorted(map(tuple, r[k].drop("step").collect())) for k in ("log", "cluster", "eq", "recovered")]
+    crawl = lambda: online.run_online(SiteServer(spark, sf, "s1", config, ["acctbal_ge_5000"]), lookahead="fetch_all")
+    calls, walk = [], online.Crawl.walk
+
+    def seen(self, new, rnd):
+        out = walk(self, new, rnd)
+        calls.append(0 if out is None else out.select("node").distinct().count())
+        return out
+
+    monkeypatch.setattr(online.Crawl, "walk", seen)
+    one = look(crawl())
+    assert calls[0] == 1 and max(calls[1:]) > 1
+    monkeypatch.setattr(online.Crawl, "walk", lambda *a: None)
+    assert one == look(crawl()) and len(one[0]) > 20
