@@ -164,3 +164,16 @@ def test_final_results_take_whole_sites(spark, sf, monkeypatch):
     got = experiments.final_results(spark, sf).collect()
     assert {r.site: (r.precision, r.recall) for r in got} == {s: (1.0, 1.0) for s in ("s1", "s2", "s3", "s4", "s5", "s6")}
     assert all(depth >= len(FACETS[s]) and facets == FACETS[s] for s, (depth, facets) in asked.items()), asked
+
+
+def test_crawls_of_a_cost_curve_run_beside_each_other(spark, sf, monkeypatch):
+    """Each of the two waits until the other has begun; the session's settings are as before."""
+    import threading
+
+    both, before = threading.Barrier(2), spark.conf.get(experiments.graph.FREE_SHUFFLES)
+    meet = lambda f: lambda *a, **kw: (both.wait(60), f(*a, **kw))[1]
+    monkeypatch.setattr(experiments, "crawl", meet(experiments.crawl))
+    monkeypatch.setattr(experiments.online, "crawl_by_url", meet(online.crawl_by_url))
+    rows = experiments.cost_curve(spark, sf, "s1", SiteConfig(max_depth=1, page_size=2), ["acctbal_ge_5000"]).collect()
+    assert sorted((r.method, r.share) for r in rows) == [(m, x) for m in ("offline", "online") for x in (0.1, 0.25, 0.5, 0.75, 0.9, 1.0)]
+    assert spark.conf.get(experiments.graph.FREE_SHUFFLES) == before
